@@ -1,10 +1,10 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import quality
+from strfac.llm import packing, quality
 
 
 def queries():
-    return {"op1_line_quality": quality.op1_line_quality}
+    return {"op1_line_quality": quality.op1_line_quality, "op2_pack_sequences": packing.op2_pack_sequences}
 
 
 def oracle_sql():
