@@ -1,10 +1,10 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import packing, quality
+from strfac.llm import packing, quality, secret_scan
 
 
 def queries():
-    return {"op1_line_quality": quality.op1_line_quality, "op2_pack_sequences": packing.op2_pack_sequences}
+    return {"op1_line_quality": quality.op1_line_quality, "op2_pack_sequences": packing.op2_pack_sequences, "op5_secret_scan": secret_scan.op5_secret_scan}
 
 
 def oracle_sql():
