@@ -1,11 +1,17 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import packing, quality, secret_scan
+from strfac.llm import minhash_dedup, packing, pii, quality, secret_scan
 
 
 def queries():
-    return {"op1_line_quality": quality.op1_line_quality, "op2_pack_sequences": packing.op2_pack_sequences, "op5_secret_scan": secret_scan.op5_secret_scan}
+    return {
+        "op1_line_quality": quality.op1_line_quality,
+        "op2_pack_sequences": packing.op2_pack_sequences,
+        "op5_secret_scan": secret_scan.op5_secret_scan,
+        "op8_pii_scan": pii.op8_pii_scan,
+        "op9_near_duplicates": minhash_dedup.op9_near_duplicates,
+    }
 
 
 def oracle_sql():
-    return {"op1_line_quality": quality.OP1_SQL}
+    return {"op1_line_quality": quality.OP1_SQL, "op9_near_duplicates": minhash_dedup.OP9_SQL}
