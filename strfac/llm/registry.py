@@ -1,6 +1,6 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import minhash_dedup, packing, pii, quality, secret_scan
+from strfac.llm import lattice_dedup, minhash_dedup, packing, pii, quality, secret_scan
 
 
 def queries():
@@ -10,8 +10,9 @@ def queries():
         "op5_secret_scan": secret_scan.op5_secret_scan,
         "op8_pii_scan": pii.op8_pii_scan,
         "op9_near_duplicates": minhash_dedup.op9_near_duplicates,
+        "op10_vector_duplicates": lattice_dedup.op10_vector_duplicates,
     }
 
 
 def oracle_sql():
-    return {"op1_line_quality": quality.OP1_SQL, "op9_near_duplicates": minhash_dedup.OP9_SQL}
+    return {"op1_line_quality": quality.OP1_SQL, "op9_near_duplicates": minhash_dedup.OP9_SQL, "op10_vector_duplicates": lattice_dedup.OP10_SQL}
