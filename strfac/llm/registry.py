@@ -1,13 +1,16 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import lattice_dedup, minhash_dedup, packing, pii, quality, secret_scan
+from strfac.llm import html_extract, lattice_dedup, license_scan, minhash_dedup, packing, pii, quality, secret_scan, subword_dropout
 
 
 def queries():
     return {
         "op1_line_quality": quality.op1_line_quality,
         "op2_pack_sequences": packing.op2_pack_sequences,
+        "op3_license_scan": license_scan.op3_license_scan,
+        "op4_merge_dropout": subword_dropout.op4_merge_dropout,
         "op5_secret_scan": secret_scan.op5_secret_scan,
+        "op7_main_text": html_extract.op7_main_text,
         "op8_pii_scan": pii.op8_pii_scan,
         "op9_near_duplicates": minhash_dedup.op9_near_duplicates,
         "op10_vector_duplicates": lattice_dedup.op10_vector_duplicates,
