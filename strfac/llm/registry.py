@@ -1,6 +1,6 @@
 """The queries of the training-data operators and their SQL."""
 
-from strfac.llm import html_extract, lattice_dedup, license_scan, minhash_dedup, packing, pii, quality, secret_scan, subword_dropout
+from strfac.llm import attention_lm, html_extract, lattice_dedup, license_scan, minhash_dedup, packing, pii, quality, secret_scan, subword_dropout
 
 
 def queries():
@@ -10,6 +10,7 @@ def queries():
         "op3_license_scan": license_scan.op3_license_scan,
         "op4_merge_dropout": subword_dropout.op4_merge_dropout,
         "op5_secret_scan": secret_scan.op5_secret_scan,
+        "op6_attention_scores": attention_lm.op6_attention_scores,
         "op7_main_text": html_extract.op7_main_text,
         "op8_pii_scan": pii.op8_pii_scan,
         "op9_near_duplicates": minhash_dedup.op9_near_duplicates,

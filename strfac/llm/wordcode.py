@@ -24,12 +24,17 @@ class WordCoder:
 
         self.tokenizer = Tokenizer.from_file(vocabulary_path(file))
         self.codes: dict[bytes, bytes] = {}
+        self.before: dict[bytes, bytes] = {}
 
-    def learn(self, words: set[bytes]) -> None:
+    def learn(self, words) -> None:
+        """Makes ``codes`` hold all of ``words``; what was used last stays when the memory is full."""
         new = [w for w in words if w not in self.codes]
         if len(self.codes) + len(new) > CACHE_WORDS:
-            self.codes.clear()
+            self.before, self.codes = self.codes, {}
             new = list(words)
+        if self.before:
+            self.codes.update((w, self.before[w]) for w in new if w in self.before)
+            new = [w for w in new if w not in self.before]
         for at in range(0, len(new), MISSES_AT_ONCE):
             part = new[at : at + MISSES_AT_ONCE]
             encoded = self.tokenizer.encode_batch_fast([w.decode(errors="replace") for w in part], add_special_tokens=False)
