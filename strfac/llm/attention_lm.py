@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import reliable, shuffle_parts, small_batches, table
+from strfac.llm.common import reliable, shuffle_parts, small_batches, steady, table
 from strfac.llm.wordcode import coder
 
 VOCABULARY, N_IDS, END_ID = "word_bpe_49k.json", 49408, 49407
@@ -49,7 +49,7 @@ PAIR_SHARE = 5e-7
 #: Weights of the more general distributions that smooth the counts.
 AFTER_PRIOR, ID_PRIOR = 20.0, 4.0
 #: Ids whose pairs are counted in a table; pairs with other ids are sorted.
-COMMON = 4096
+COMMON = 2048
 _BACK = WINDOW - STRIDE
 _MASK = np.where(np.arange(WINDOW)[None, :] <= np.arange(_BACK, WINDOW)[:, None], 0.0, -1e9).astype(np.float32)
 
@@ -323,7 +323,7 @@ def fitted(source: DataFrame, sample_docs: int = SAMPLE_DOCS) -> Model:
             for k in range(0, len(at), 100_000):
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at[k : k + 100_000]), kind), pa.int32()), pa.array(at[k : k + 100_000], pa.int64()), pa.array(value[k : k + 100_000], pa.float64())], ["kind", "at", "value"])
 
-    sums = reliable(training.select("key", "text").mapInArrow(run, "kind int, at long, value double").groupBy("kind", "at").agg(F.sum("value").alias("value")))
+    sums = reliable(training.select("key", "text").mapInArrow(steady(run), "kind int, at long, value double").groupBy("kind", "at").agg(F.sum("value").alias("value")))
     filled = lambda rows, n: np.bincount(rows["at"], rows["value"], minlength=n)
     pairs = sums.where("kind = 0")
     # at most as many rows as there are ids, ids times classes, and one over the least share of a pair
@@ -454,10 +454,10 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sampl
                 blank = pa.nulls(len(keys), pa.int64())
                 yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64(), mask=keyless.astype(bool)), pa.array(held.astype(bool)), pa.array(n_tokens), pa.array(known), pa.array(sums), pa.array(scores), blank, blank], names)
 
-    sent = source.mapInArrow(send, _ROW_SQL)
-    counted = sent.repartition(n_buckets, "part").mapInArrow(count, _ROW_SQL)
+    sent = source.mapInArrow(steady(send), _ROW_SQL)
+    counted = sent.repartition(n_buckets, "part").mapInArrow(steady(count), _ROW_SQL)
     met = counted.repartition(n_buckets, "chunk").sortWithinPartitions("chunk", "kind", "bucket")
-    rows = reliable(met.mapInArrow(gather, "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double, v long, n long"))
+    rows = reliable(met.mapInArrow(steady(gather), "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double, v long, n long"))
     totals = rows.where("v IS NOT NULL").groupBy().agg(F.coalesce(F.sum("v"), F.lit(0)).alias("all_v"), F.coalesce(F.sum("n"), F.lit(0)).alias("all_n")).withColumn("one", F.lit(1))
     joined = rows.where("v IS NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")  # one row
     least = F.log10(F.col("all_n") + 0.5 * (F.col("all_v") + 1))

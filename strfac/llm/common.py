@@ -5,7 +5,10 @@ Words are the maximal runs of bytes other than 0x20 and 0x09-0x0D, which is what
 
 from __future__ import annotations
 
+import gc
 import os
+from collections.abc import Callable, Iterator
+from functools import wraps
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -27,6 +30,20 @@ def small_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
+def steady(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A kernel for mapInArrow without Python's search for cycles: kernels make none, and looking through millions of words costs more than half of their time."""
+
+    @wraps(run)
+    def quiet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        gc.disable()
+        try:
+            yield from run(batches)
+        finally:
+            gc.enable()
+
+    return quiet
+
+
 def reliable(df: DataFrame) -> DataFrame:
     """Cuts lineage in the shared folder of spark.checkpoint.dir, so that a lost executor loses nothing."""
     sc = df.sparkSession.sparkContext

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import small_batches, table
+from strfac.llm.common import small_batches, steady, table
 
 N_LABELLED = 500
 STEPS, RATE, DECAY = 150, 0.5, 1e-3
@@ -391,7 +391,7 @@ def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], [id_col, url_col, "text", "n_chars"])
 
     source = pages.select(F.col(id_col).cast("long").alias(id_col), F.col(url_col).cast("string").alias(url_col), F.col(html_col).cast("string").alias("html"))
-    return source.mapInArrow(run, f"{id_col} long, {url_col} string, text string, n_chars long")
+    return source.mapInArrow(steady(run), f"{id_col} long, {url_col} string, text string, n_chars long")
 
 
 def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:

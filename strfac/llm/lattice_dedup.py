@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import reliable, small_batches, table
+from strfac.llm.common import reliable, small_batches, steady, table
 from strfac.llm.graph import components
 from strfac.llm.minhash_dedup import _groups, differing_bits, screen_blocks
 
@@ -122,7 +122,7 @@ def prepared(vectors: DataFrame, id_col: str, vector_col: str, label_col: str, t
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(vec, pa.binary()), pa.array(cell, pa.list_(pa.int64())), pa.array(sketch, pa.list_(pa.int64()))], ["vec_id", "label", "vec", "cells", "sketch"])
 
     source = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("v"))
-    return source.mapInArrow(run, "vec_id long, label string, vec binary, cells array<long>, sketch array<long>")
+    return source.mapInArrow(steady(run), "vec_id long, label string, vec binary, cells array<long>, sketch array<long>")
 
 
 def _unit(rows: list[bytes]) -> np.ndarray:
@@ -149,7 +149,7 @@ def confirm_pairs(pairs: DataFrame, vectors: DataFrame, cosine: float) -> DataFr
                     keep[i] = bool(g)
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long")
+    return both.mapInArrow(steady(run), "a long, b long")
 
 
 def confirm_blocks(asks: DataFrame, labels: DataFrame, vectors: DataFrame, cosine: float) -> DataFrame:
@@ -171,7 +171,7 @@ def confirm_blocks(asks: DataFrame, labels: DataFrame, vectors: DataFrame, cosin
                     links += [(r[3], own[int(h.argmax())][3]) for r, h in zip(asking, hit) if h.any()]
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], ["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long").where("a <> b")
+    return dealt.mapInArrow(steady(run), "a long, b long").where("a <> b")
 
 
 def count_links(members: DataFrame, cosine: float) -> DataFrame:
@@ -194,7 +194,7 @@ def count_links(members: DataFrame, cosine: float) -> DataFrame:
                     counts += (hit @ np.array([r[5] for r in own], float)).astype(np.int64).tolist()
             yield pa.RecordBatch.from_arrays([pa.array([n for n, _ in nodes], pa.int64()), pa.array([v for _, v in nodes], pa.binary()), pa.array(counts, pa.int64())], ["node", "vec", "n"])
 
-    return dealt.mapInArrow(run, "node long, vec binary, n long").groupBy("node", "vec").agg(F.sum("n").alias("n"))
+    return dealt.mapInArrow(steady(run), "node long, vec binary, n long").groupBy("node", "vec").agg(F.sum("n").alias("n"))
 
 
 def near_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", cosine: float = COSINE, tables: int = TABLES, blocks: int = BLOCKS, probes: int = PROBES, scale: float = SCALE) -> DataFrame:

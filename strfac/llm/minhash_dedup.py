@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strfac.llm import shingles
-from strfac.llm.common import reliable, small_batches, table
+from strfac.llm.common import reliable, small_batches, steady, table
 from strfac.llm.graph import components
 
 SIMILARITY = 80  # per cent
@@ -52,7 +52,7 @@ def signatures(docs: DataFrame, id_col: str, text_col: str, words: int) -> DataF
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([shingles.set_key(s) or None for s in sets], pa.binary()), pick(bands), pick(sketch)], ["doc_id", "n_shingles", "set_key", "bands", "sketch"])
 
     source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return source.mapInArrow(run, "doc_id long, n_shingles long, set_key binary, bands array<long>, sketch array<long>")
+    return source.mapInArrow(steady(run), "doc_id long, n_shingles long, set_key binary, bands array<long>, sketch array<long>")
 
 
 def differing_bits(a: str, b: str) -> Column:
@@ -83,7 +83,7 @@ def confirm_pairs(pairs: DataFrame, texts: DataFrame, words: int, percent: int)
                 keep.append(linked_sets(last_set, shingles.shingle_set(text_b, known, words), percent))
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long")
+    return both.mapInArrow(steady(run), "a long, b long")
 
 
 def _groups(batches: Iterator[pa.RecordBatch], n_keys: int) -> Iterator[list[tuple]]:
@@ -125,7 +125,7 @@ def screen_blocks(members: DataFrame, most_bits: int) -> DataFrame:
                     found.update((r[3], c) for c in np.unique(comps[(bits <= most_bits) & (comps != r[4])]).tolist())
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["node", "component"])
 
-    return dealt.mapInArrow(run, "node long, component long").distinct()
+    return dealt.mapInArrow(steady(run), "node long, component long").distinct()
 
 
 def confirm_blocks(asks: DataFrame, labels: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -160,7 +160,7 @@ def confirm_blocks(asks: DataFrame, labels: DataFrame, texts: DataFrame, words:
                 links += [(r[3], own[k][0]) for k in good[:1] if own[k][0] != r[3]]
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], ["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long")
+    return dealt.mapInArrow(steady(run), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = SIMILARITY) -> DataFrame:

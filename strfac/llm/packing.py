@@ -22,7 +22,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import small_batches, table
+from strfac.llm.common import small_batches, steady, table
 from strfac.llm.wordcode import coder
 
 MAX_TOKENS = 4096
@@ -179,7 +179,7 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limits
         yield rows.batch()
 
     source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
-    return source.mapInArrow(run, f"{id_col} long, {PIECES}")
+    return source.mapInArrow(steady(run), f"{id_col} long, {PIECES}")
 
 
 def pack_conversations(turns: DataFrame, id_col: str = "conv_id", limits: tuple[int, int, int] = (MAX_TOKENS, 32, 3072), vocabulary: str = VOCABULARY, end_id: int = END_ID, teacher: str = "assistant") -> DataFrame:
@@ -205,7 +205,7 @@ def pack_conversations(turns: DataFrame, id_col: str = "conv_id", limits: tuple[
             rows.put(sequence)
         yield rows.batch()
 
-    return examples.mapInArrow(run, f"{id_col} long, {PIECES}")
+    return examples.mapInArrow(steady(run), f"{id_col} long, {PIECES}")
 
 
 def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import WORD, small_batches, table
+from strfac.llm.common import WORD, small_batches, steady, table
 
 MIN_WORDS = 50
 MAX_REPEAT = 50
@@ -136,7 +136,7 @@ def clean(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in list(zip(cols, kinds))[: len(names)])], ["key", *names])
 
     source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
-    return source.mapInArrow(run, f"key long, {VERDICT}" + ", clean_text string" * with_text).withColumnRenamed("key", id_col)
+    return source.mapInArrow(steady(run), f"key long, {VERDICT}" + ", clean_text string" * with_text).withColumnRenamed("key", id_col)
 
 
 def op1_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -161,7 +161,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
                 cols[size_at] = pa.array([len(r[9]) if r[7] else n for r, n in zip(rows, sizes)], cols[size_at].type)
             yield pa.RecordBatch.from_arrays(cols, batch.schema.names).filter(keep)
 
-    return docs.mapInArrow(run, kinds)
+    return docs.mapInArrow(steady(run), kinds)
 
 
 def _quoted(text: str) -> str:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import small_batches, table, vocabulary_path
+from strfac.llm.common import small_batches, steady, table, vocabulary_path
 
 MODEL = "piece_bpe_32k.model"
 RATE, SEED, VARIANTS = 0.1, 20240229, 2
@@ -271,7 +271,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", file
             )
 
     source = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("string").alias("text"))
-    return source.mapInArrow(run, f"{id_col} long, {'ids array<int>, ' * with_ids}n_ids long, ids_crc32 long, lossless boolean")
+    return source.mapInArrow(steady(run), f"{id_col} long, {'ids array<int>, ' * with_ids}n_ids long, ids_crc32 long, lossless boolean")
 
 
 def decode(encoded: DataFrame, id_col: str = "doc_id", ids_col: str = "ids", file: str = MODEL) -> DataFrame:
@@ -282,7 +282,7 @@ def decode(encoded: DataFrame, id_col: str = "doc_id", ids_col: str = "ids", fil
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([m.decode(np.array(x or [], "<i4").tobytes()) for x in batch.column(1).to_pylist()], pa.string())], [id_col, "text"])
 
-    return encoded.select(F.col(id_col).cast("long").alias(id_col), F.col(ids_col).cast("array<int>").alias("ids")).mapInArrow(run, f"{id_col} long, text string")
+    return encoded.select(F.col(id_col).cast("long").alias(id_col), F.col(ids_col).cast("array<int>").alias("ids")).mapInArrow(steady(run), f"{id_col} long, text string")
 
 
 def op4_merge_dropout(spark: SparkSession, sf_dir: str) -> DataFrame:
