@@ -42,7 +42,7 @@ WINDOW, STRIDE = 32, 24
 WIDTH, CLASSES, SINGLE = 16, 64, 40
 SAMPLE_DOCS, WARM_STEPS = 400, 400
 TRAIN_ONE_IN, LOCAL_RATE, WARM_RATE, BATCH = 16, 0.002, 0.01, 32
-CHUNK_BYTES = 8_000_000
+CHUNK_BYTES = 5_000_000
 END_WORD = b" "
 LN10 = np.log(10.0)
 PAIR_SHARE = 5e-7
@@ -142,15 +142,13 @@ class Attention:
 class Windows:
     """Windows over several texts' ids, the end last in each; before a text the end's id stands in for what isn't there."""
 
-    def __init__(self, texts: list[np.ndarray], classes: np.ndarray):
-        sizes = np.array([len(t) for t in texts], np.int64)
+    def __init__(self, ids: np.ndarray, sizes: np.ndarray, classes: np.ndarray):
         per = -(-sizes // STRIDE)
         begins = np.cumsum([0, *(per * STRIDE + _BACK + 1)])
-        self.flat = np.full(begins[-1] if len(texts) else 0, END_ID, np.uint16)
-        for t, at in zip(texts, begins.tolist()):
-            self.flat[at + _BACK + 1 : at + _BACK + 1 + len(t)] = t
+        self.flat = np.full(begins[-1], END_ID, np.uint16)
+        self.flat[np.repeat(begins[:-1] + _BACK + 1 - (np.cumsum(sizes) - sizes), sizes) + np.arange(len(ids))] = ids
         self.classes = classes[self.flat]
-        self.text = np.repeat(np.arange(len(texts)), per)
+        self.text = np.repeat(np.arange(len(sizes)), per)
         inner = np.arange(len(self.text)) - np.repeat(np.cumsum([0, *per])[:-1], per)
         self.start = begins[self.text] + inner * STRIDE
         self.left = np.minimum(sizes[self.text] - inner * STRIDE, STRIDE)
@@ -226,17 +224,16 @@ class Model:
         out[several] = np.log((n + ID_PRIOR * self.shares[ids]) / (self.kept_after[last, c] + ID_PRIOR))
         return out
 
-    def scores(self, texts: list[np.ndarray]) -> np.ndarray:
-        """Natural log probabilities of texts, given as ids with the end."""
-        w, out = Windows(texts, self.classes), np.zeros(len(texts))
+    def scores(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Natural log probabilities of texts, given as ids with the end, one after the other."""
+        w, out = Windows(ids, sizes, self.classes), np.zeros(len(sizes))
         for at in range(0, len(w.start), BATCH):
             rows = np.arange(at, min(at + BATCH, len(w.start)))
             seen, wanted, mask = w.take(rows)
             np.add.at(out, w.text[rows], (self.attention.forward(seen, wanted) * mask).sum(1, dtype=np.float64))
-        if texts:
-            flat = np.concatenate(texts)
-            inner = self.inner(np.concatenate([[END_ID], flat[:-1]]), flat)  # an end precedes each text
-            out += np.add.reduceat(inner, np.cumsum([0, *(len(t) for t in texts[:-1])]))
+        if len(sizes):
+            inner = self.inner(np.concatenate([[END_ID], ids[:-1]]), ids)  # an end precedes each text
+            out += np.add.reduceat(inner, np.cumsum(sizes) - sizes)
         return out
 
 
@@ -244,12 +241,31 @@ def _lower_words(texts: list[str | None]) -> list[list[bytes]]:
     return [(t or "").encode(errors="replace").lower().split() for t in texts]
 
 
-def _ids_of(words: list[list[bytes]]) -> list[np.ndarray]:
-    """Ids of each text, the end's last."""
-    c = coder(VOCABULARY)
-    c.learn(set(chain.from_iterable(words)))
-    end = np.array([END_ID], "<u4").tobytes()
-    return [np.frombuffer(b"".join(map(c.codes.__getitem__, w)) + end, "<u4").astype(np.uint16) for w in words]
+class Coded:
+    """Texts of a chunk in numbers: each word (the end's word among them) as its place among the distinct ones, each text as ids with the end."""
+
+    def __init__(self, texts: list[str | None]):
+        words = _lower_words(texts)
+        for w in words:
+            w.append(END_WORD)
+        index = dict.fromkeys(chain.from_iterable(words))
+        index.pop(END_WORD, None)
+        self.distinct = list(index)
+        c = coder(VOCABULARY)
+        c.learn(self.distinct)
+        blobs = [*map(c.codes.__getitem__, self.distinct), np.array([END_ID], "<u4").tobytes()]
+        self.distinct.append(END_WORD)
+        index.update(zip(self.distinct, range(len(self.distinct))))
+        self.n_words = np.fromiter(map(len, words), np.int64, len(words))
+        self.words = np.fromiter(map(index.__getitem__, chain.from_iterable(words)), np.int64, int(self.n_words.sum()))
+        word_ids = np.frombuffer(b"".join(blobs), "<u4").astype(np.uint16)
+        size = np.fromiter(map(len, blobs), np.int64, len(blobs)) // 4
+        begin = np.cumsum(size) - size
+        per = size[self.words]
+        ends = np.cumsum(per)
+        self.ids = word_ids[np.repeat(begin[self.words] - (ends - per), per) + np.arange(len(per) and int(ends[-1]))]
+        last = np.cumsum(self.n_words) - 1
+        self.n_ids = np.diff(ends[last], prepend=0) if len(words) else np.empty(0, np.int64)
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int | None], list[str | None]]]:
@@ -267,89 +283,42 @@ def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int | None
 
 
 def warmed(sample: list[str | None]) -> tuple[np.ndarray, np.ndarray, Attention]:
-    """From the sample: the ids by frequency, the classes, and a first model: counts from every other text, attention from the rest."""
-    ids = _ids_of(_lower_words(sample)) or [np.array([END_ID], np.uint16)]
-    flat = np.concatenate(ids).astype(np.int64)
+    """From the sample: the ids by frequency, the classes, and a first model: counts from one half of the texts, attention from the other."""
+    coded = Coded(sample or [""])
+    flat, sizes = coded.ids.astype(np.int64), coded.n_ids
     classes = id_classes(flat)
     common = np.argsort(-np.bincount(flat, minlength=N_IDS), kind="stable")[: COMMON - 1]
 
-    def after(texts: list[np.ndarray]) -> np.ndarray:
-        counts, c = np.zeros((N_IDS, CLASSES)), np.concatenate(texts).astype(np.int64)
-        np.add.at(counts, (np.concatenate([[END_ID], c[:-1]]), classes[c]), 1)
+    def after(ids: np.ndarray) -> np.ndarray:
+        counts = np.zeros((N_IDS, CLASSES))
+        np.add.at(counts, (np.concatenate([[END_ID], ids[:-1]]), classes[ids]), 1)
         return log_after(counts, classes)
 
-    model, w = Attention(classes, after(ids[::2])), Windows(ids[1::2] or ids, classes)
+    half = (len(sizes) + 1) // 2
+    cut = int(sizes[:half].sum())
+    model, w = Attention(classes, after(flat[:cut])), Windows(coded.ids[cut:], sizes[half:], classes) if half < len(sizes) else Windows(coded.ids, sizes, classes)
     r = np.random.default_rng(11)
     for step in range(WARM_STEPS):
         model.train(*w.take(r.integers(0, len(w.start), 64)), WARM_RATE * (1 - step / WARM_STEPS) + 1e-4)
-    model.after = after(ids)
+    model.after = after(flat)
     return common, classes, model
 
 
-def fitted(source: DataFrame, sample_docs: int = SAMPLE_DOCS) -> Model:
-    """From (key, text): classes from the sample, counts from all training texts, attention from the sample and then from every task."""
-    training = source.where(F.pmod(F.crc32(F.coalesce(F.col("key").cast("string"), F.lit(""))), F.lit(FOLDS)) != HELD_FOLD)
-    common, classes, warm = warmed([r["text"] for r in training.select("text").limit(sample_docs).collect()])
-    start = warm.flat()
-    place = np.full(N_IDS, COMMON - 1)
-    place[common] = np.arange(len(common))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        # pairs of common ids in a table, the others sorted at the end of each chunk
-        pairs, rare = np.zeros(COMMON * COMMON, np.int32), [np.empty(0, np.int64)]
-        model = Attention(classes, warm.after)
-        model.set_flat(start)
-        seen_windows = 0
-        for keys, texts in _chunks(batches):
-            ids = _ids_of(_lower_words(texts))
-            flat = np.concatenate(ids).astype(np.int64)
-            last = np.concatenate([[END_ID], flat[:-1]])  # an end precedes each text
-            a, b = place[last], place[flat]
-            known = (a < COMMON - 1) & (b < COMMON - 1)
-            pairs += np.bincount(a[known] * COMMON + b[known], minlength=COMMON * COMMON).astype(np.int32)
-            rare.append((last * N_IDS + flat)[~known])
-            own = [i for k, i in zip(keys, ids) if fold(k, "train:") % TRAIN_ONE_IN == 0]
-            if own:
-                w = Windows(own, classes)
-                order = np.random.default_rng(len(own)).permutation(len(w.start))
-                for at in range(0, len(order), BATCH):
-                    model.train(*w.take(order[at : at + BATCH]), LOCAL_RATE)
-                seen_windows += len(order)
-        some = np.flatnonzero(pairs)
-        parts = [(0, common[some // COMMON] * N_IDS + common[some % COMMON], pairs[some]), (0, *np.unique(np.concatenate(rare), return_counts=True))]
-        if seen_windows:
-            parts += [(1, np.arange(len(start)), model.flat().astype(float) * seen_windows), (2, np.array([0]), np.array([seen_windows]))]
-        for kind, at, value in parts:
-            for k in range(0, len(at), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at[k : k + 100_000]), kind), pa.int32()), pa.array(at[k : k + 100_000], pa.int64()), pa.array(value[k : k + 100_000], pa.float64())], ["kind", "at", "value"])
-
-    sums = reliable(training.select("key", "text").mapInArrow(steady(run), "kind int, at long, value double").groupBy("kind", "at").agg(F.sum("value").alias("value")))
-    filled = lambda rows, n: np.bincount(rows["at"], rows["value"], minlength=n)
-    pairs = sums.where("kind = 0")
-    # at most as many rows as there are ids, ids times classes, and one over the least share of a pair
-    id_counts = filled(pairs.groupBy((F.col("at") % N_IDS).alias("at")).agg(F.sum("value").alias("value")).toPandas(), N_IDS)
-    least = max(1.0, PAIR_SHARE * id_counts.sum())
-    kept = pairs.where(F.col("value") >= least).select("at", "value").toPandas().sort_values("at")
-    class_table = training.sparkSession.createDataFrame([(i, int(c)) for i, c in enumerate(classes)], "id int, class int")
-    by_class = pairs.withColumn("id", (F.col("at") % N_IDS).cast("int")).join(F.broadcast(class_table), "id")  # N_IDS rows
-    by_class = by_class.groupBy((F.floor(F.col("at") / N_IDS) * CLASSES + F.col("class")).alias("at")).agg(F.sum("value").alias("value")).toPandas()
-    class_after = filled(by_class, N_IDS * CLASSES).reshape(N_IDS, CLASSES)
-    attention = Attention(classes, log_after(class_after, classes))
-    weight = sums.where("kind = 2").toPandas()["value"].sum()
-    attention.set_flat(filled(sums.where("kind = 1").toPandas(), len(start)) / weight if weight else start)
-    return Model(classes, id_counts, class_after, kept["at"].to_numpy(np.int64), kept["value"].to_numpy(float), attention)
-
-
 _ROW = ["part", "chunk", "kind", "bucket", "a", "b"]
 _ROW_KINDS = [pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
 _ROW_SQL = "part int, chunk long, kind int, bucket int, a binary, b binary"
-_WORDS, _DOCS, _REPLY, _TOTAL = 0, 3, 1, 2
+#: Words of a bucket, their counts as a reply, a bucket's totals, a chunk's scores, its texts as words, its ids, a task's statistics. A chunk's replies and scores sort before its texts.
+_WORDS, _REPLY, _TOTAL, _SCORES, _DOCS, _IDS, _STATISTICS = range(7)
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(list(zip(*rows)) or [()] * len(_ROW), _ROW_KINDS)], _ROW)
 
 
+def _tuples(batch: pa.RecordBatch) -> Iterator[tuple]:
+    return zip(*(x.to_pylist() for x in batch.columns))
+
+
 def _packed(*arrays: np.ndarray) -> bytes:
     sizes = np.array([len(arrays), *(x.nbytes for x in arrays)], "<i8").tobytes()
     return zstandard.compress(sizes + b"".join(x.tobytes() for x in arrays), 1)
@@ -362,57 +331,125 @@ def _unpacked(blob: bytes, *kinds: str) -> list[np.ndarray]:
     return [np.frombuffer(raw[a:b], k) for a, b, k in zip(at, at[1:], kinds)]
 
 
+class Statistics:
+    """What a task gathers from its training texts: pairs of ids, and attention trained on selected documents."""
+
+    def __init__(self, common: np.ndarray, classes: np.ndarray, after: np.ndarray, start: np.ndarray):
+        self.common, self.classes = common, classes
+        self.place = np.full(N_IDS, COMMON - 1)
+        self.place[common] = np.arange(len(common))
+        self.pairs, self.rare = np.zeros(COMMON * COMMON, np.int32), []
+        self.model, self.seen_windows = Attention(classes, after), 0
+        self.model.set_flat(start)
+
+    def add(self, keys: list[int | None], ids: np.ndarray, sizes: np.ndarray) -> None:
+        training = np.array([not held_out(k) for k in keys], bool)
+        flat = ids[np.repeat(training, sizes)].astype(np.int64)
+        if not len(flat):
+            return
+        last = np.concatenate([[END_ID], flat[:-1]])  # an end precedes each text
+        a, b = self.place[last], self.place[flat]
+        known = (a < COMMON - 1) & (b < COMMON - 1)
+        self.pairs += np.bincount(a[known] * COMMON + b[known], minlength=COMMON * COMMON).astype(np.int32)
+        self.rare.append((last * N_IDS + flat)[~known])
+        chosen = np.array([t and fold(k, "train:") % TRAIN_ONE_IN == 0 for k, t in zip(keys, training)], bool)
+        if chosen.any():
+            w = Windows(ids[np.repeat(chosen, sizes)], sizes[chosen], self.classes)
+            order = np.random.default_rng(int(chosen.sum())).permutation(len(w.start))
+            for at in range(0, len(order), BATCH):
+                self.model.train(*w.take(order[at : at + BATCH]), LOCAL_RATE)
+            self.seen_windows += len(order)
+
+    def parts(self) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(0, pair of ids, count), (1, place of a parameter, value times windows), (2, 0, windows)."""
+        some = np.flatnonzero(self.pairs)
+        yield 0, self.common[some // COMMON] * N_IDS + self.common[some % COMMON], self.pairs[some]
+        if self.rare:
+            yield 0, *np.unique(np.concatenate(self.rare), return_counts=True)
+        if self.seen_windows:
+            flat = self.model.flat().astype(float)
+            yield 1, np.arange(len(flat)), flat * self.seen_windows
+            yield 2, np.array([0]), np.array([self.seen_windows])
+
+
+def fitted(gathered: DataFrame, classes: np.ndarray, start: np.ndarray) -> Model:
+    """The model from the tasks' statistics (rows of kind, at, value)."""
+    sums = reliable(gathered.groupBy("kind", "at").agg(F.sum("value").alias("value")))
+    filled = lambda rows, n: np.bincount(rows["at"].to_numpy(np.int64), rows["value"].to_numpy(float), minlength=n)
+    pairs = sums.where("kind = 0")
+    # at most as many rows as there are ids, ids times classes, and one over the least share of a pair
+    id_counts = filled(pairs.groupBy((F.col("at") % N_IDS).alias("at")).agg(F.sum("value").alias("value")).toPandas(), N_IDS)
+    kept = pairs.where(F.col("value") >= max(1.0, PAIR_SHARE * id_counts.sum())).select("at", "value").toPandas().sort_values("at")
+    class_table = gathered.sparkSession.createDataFrame([(i, int(c)) for i, c in enumerate(classes)], "id int, class int")
+    by_class = pairs.withColumn("id", (F.col("at") % N_IDS).cast("int")).join(F.broadcast(class_table), "id")  # N_IDS rows
+    by_class = by_class.groupBy((F.floor(F.col("at") / N_IDS) * CLASSES + F.col("class")).alias("at")).agg(F.sum("value").alias("value")).toPandas()
+    class_after = filled(by_class, N_IDS * CLASSES).reshape(N_IDS, CLASSES)
+    attention = Attention(classes, log_after(class_after, classes))
+    weight = sums.where("kind = 2").toPandas()["value"].sum()
+    attention.set_flat(filled(sums.where("kind = 1").toPandas(), len(start)) / weight if weight else start)
+    return Model(classes, id_counts, class_after, kept["at"].to_numpy(np.int64), kept["value"].to_numpy(float), attention)
+
+
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_docs: int = SAMPLE_DOCS) -> DataFrame:
     """One row per document: key, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     spark = docs.sparkSession
     small_batches(spark)
     source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
-    model, n_buckets = fitted(source, sample_docs), shuffle_parts(spark)
+    training = source.where(F.pmod(F.crc32(F.coalesce(F.col("key").cast("string"), F.lit(""))), F.lit(FOLDS)) != HELD_FOLD)
+    common, classes, warm = warmed([r["text"] for r in training.select("text").limit(sample_docs).collect()])
+    start, after, n_buckets = warm.flat(), warm.after, shuffle_parts(spark)
 
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Scores each text by the model; sends the distinct words of each chunk to their buckets, and the texts as numbers of words after them."""
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Reads the texts, once: the distinct words of each chunk by bucket, the texts as numbers of words, the texts as ids, and the task's statistics."""
         context = TaskContext.get()
         base = (context.partitionId() if context else 0) << 24
+        gathered = Statistics(common, classes, after, start)
         for number, (keys, texts) in enumerate(_chunks(batches)):
-            words = _lower_words(texts)
-            index = dict.fromkeys(chain.from_iterable(words))
-            distinct = list(index)
-            scores = model.scores(_ids_of(words)) / LN10
-            # words by bucket, the end's word among them
-            distinct.append(END_WORD)
-            hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, distinct), np.uint64, len(distinct))
+            coded, chunk = Coded(texts), base + number
+            gathered.add(keys, coded.ids, coded.n_ids)
+            hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, coded.distinct), np.uint64, len(coded.distinct))
             bucket = (hashes % np.uint64(n_buckets)).astype(np.int64)
             order = np.argsort(bucket, kind="stable")
             rank = np.empty(len(order), np.int64)
             rank[order] = np.arange(len(order))
-            for i, w in enumerate(distinct):
-                index[w] = i
-            train = np.zeros(len(distinct), np.int64)
-            codes, times, sizes = [], [], []
             held = np.array([held_out(k) for k in keys])
-            for i, w in enumerate(words):
-                own, n = np.unique(np.fromiter(map(index.__getitem__, w), np.int64, len(w)), return_counts=True)
-                own, n = np.append(own, len(distinct) - 1), np.append(n, 1)
-                if not held[i]:
-                    train[own] += n
-                codes.append(np.sort(rank[own]))
-                times.append(n[np.argsort(rank[own], kind="stable")])
-                sizes.append(len(own))
-            chunk = base + number
+            text = np.repeat(np.arange(len(keys)), coded.n_words)
+            train = np.bincount(rank[coded.words[~held[text]]], minlength=len(order))
+            own, times = np.unique(text * len(order) + rank[coded.words], return_counts=True)
+            sizes = np.bincount(own // len(order), minlength=len(keys))
             starts = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
-            out = [(b, chunk, _WORDS, b, hashes[order[s:e]].tobytes(), train[order[s:e]].astype("<i8").tobytes()) for b, (s, e) in enumerate(zip(starts, starts[1:])) if e > s]
-            flat = np.concatenate(codes)
-            gaps = np.diff(flat, prepend=0)  # sorted inside a text, so mostly small
-            keyless = np.array([k is None for k in keys])
-            head = _packed(np.array([k or 0 for k in keys], "<i8"), keyless.astype("u1"), held.astype("u1"), np.array([len(w) + 1 for w in words], "<i8"), scores, np.array(sizes, "<i8"))
-            out.append((chunk % n_buckets, chunk, _DOCS, n_buckets, head, _packed(gaps.astype("<i4"), np.concatenate(times).astype("<i4"))))
+            sent = hashes[order]
+            out = [(b, chunk, _WORDS, b, sent[s:e].tobytes(), train[s:e].astype("<i8").tobytes()) for b, (s, e) in enumerate(zip(starts, starts[1:])) if e > s]
+            head = _packed(np.array([k or 0 for k in keys], "<i8"), np.array([k is None for k in keys], "u1"), held.astype("u1"), coded.n_words, sizes.astype("<i8"))
+            gaps = np.diff(own % len(order), prepend=0)  # sorted inside a text, so mostly small
+            out.append((chunk % n_buckets, chunk, _DOCS, 0, head, _packed(gaps.astype("<i4"), times.astype("<i4"))))
+            out.append((0, chunk, _IDS, 0, _packed(coded.ids, coded.n_ids), b""))
             yield _rows(out)
+        yield _rows([(0, 0, _STATISTICS, kind, at.astype("<i8").tobytes(), value.astype("<f8").tobytes()) for kind, at, value in gathered.parts()])
+
+    rows = reliable(source.mapInArrow(steady(read), _ROW_SQL))
+
+    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, _, _, kind, at, value in _tuples(batch):
+                at, value = np.frombuffer(at, "<i8"), np.frombuffer(value, "<f8")
+                for k in range(0, len(at), 50_000):
+                    part = at[k : k + 50_000]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), kind), pa.int32()), pa.array(part), pa.array(value[k : k + 50_000])], ["kind", "at", "value"])
+
+    model = fitted(rows.where(F.col("kind") == _STATISTICS).mapInArrow(steady(unpack), "kind int, at long, value double"), classes, start)
+
+    def by_model(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, chunk, _, _, blob, _ in _tuples(batch):
+                ids, sizes = _unpacked(blob, "<u2", "<i8")
+                yield _rows([(0, chunk, _SCORES, 0, (model.scores(ids, sizes) / LN10).tobytes(), b"")])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Each bucket's words: counts over all chunks, sent back to every chunk. Texts pass through."""
         chunks, hashes, counts = [], [], []
         for batch in batches:
-            own = [r for r in zip(*(x.to_pylist() for x in batch.columns))]
+            own = list(_tuples(batch))
             yield _rows([r for r in own if r[2] == _DOCS])
             for r in own:
                 if r[2] == _WORDS:
@@ -432,34 +469,36 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sampl
     kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.int64()]
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """A chunk's counts, in the order of its buckets, then its texts."""
-        chunk, replies = None, []
+        """A chunk's counts, in the order of its buckets, its scores, then its texts."""
+        chunk, replies, scores = None, [], None
         for batch in batches:
-            for _, number, kind, _, a, b in zip(*(x.to_pylist() for x in batch.columns)):
+            for _, number, kind, _, a, b in _tuples(batch):
                 if kind == _TOTAL:
                     v, n = np.frombuffer(a, "<i8").tolist()
                     yield pa.RecordBatch.from_arrays([pa.array([x], k) for x, k in zip([None, None, None, None, None, None, v, n], kinds)], names)
                     continue
                 if number != chunk:
-                    chunk, replies = number, []
+                    chunk, replies, scores = number, [], None
                 if kind == _REPLY:
                     replies.append(np.frombuffer(a, "<i8"))
-                    continue
-                c = np.concatenate(replies)
-                keys, keyless, held, n_tokens, scores, sizes = _unpacked(a, "<i8", "u1", "u1", "<i8", "<f8", "<i8")
-                gaps, times = _unpacked(b, "<i4", "<i4")
-                codes, starts = np.cumsum(gaps.astype(np.int64)), np.cumsum([0, *sizes])[:-1]
-                sums = np.add.reduceat(times * np.log10(c + 0.5)[codes], starts)
-                known = np.add.reduceat(np.where(c[codes] > 0, times, 0).astype(np.int64), starts)
-                blank = pa.nulls(len(keys), pa.int64())
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64(), mask=keyless.astype(bool)), pa.array(held.astype(bool)), pa.array(n_tokens), pa.array(known), pa.array(sums), pa.array(scores), blank, blank], names)
-
-    sent = source.mapInArrow(steady(send), _ROW_SQL)
-    counted = sent.repartition(n_buckets, "part").mapInArrow(steady(count), _ROW_SQL)
-    met = counted.repartition(n_buckets, "chunk").sortWithinPartitions("chunk", "kind", "bucket")
-    rows = reliable(met.mapInArrow(steady(gather), "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double, v long, n long"))
-    totals = rows.where("v IS NOT NULL").groupBy().agg(F.coalesce(F.sum("v"), F.lit(0)).alias("all_v"), F.coalesce(F.sum("n"), F.lit(0)).alias("all_n")).withColumn("one", F.lit(1))
-    joined = rows.where("v IS NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")  # one row
+                elif kind == _SCORES:
+                    scores = np.frombuffer(a, "<f8")
+                else:
+                    c = np.concatenate(replies)
+                    keys, keyless, held, n_tokens, sizes = _unpacked(a, "<i8", "u1", "u1", "<i8", "<i8")
+                    gaps, times = _unpacked(b, "<i4", "<i4")
+                    codes, starts = np.cumsum(gaps.astype(np.int64)), np.cumsum(sizes) - sizes
+                    sums = np.add.reduceat(times * np.log10(c + 0.5)[codes], starts)
+                    known = np.add.reduceat(np.where(c[codes] > 0, times, 0).astype(np.int64), starts)
+                    blank = pa.nulls(len(keys), pa.int64())
+                    yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64(), mask=keyless.astype(bool)), pa.array(held.astype(bool)), pa.array(n_tokens), pa.array(known), pa.array(sums), pa.array(scores), blank, blank], names)
+
+    scored = rows.where(F.col("kind") == _IDS).mapInArrow(steady(by_model), _ROW_SQL)
+    counted = rows.where(F.col("kind").isin(_WORDS, _DOCS)).repartition(n_buckets, "part").mapInArrow(steady(count), _ROW_SQL)
+    met = counted.unionByName(scored).repartition(n_buckets, "chunk").sortWithinPartitions("chunk", "kind", "bucket")
+    result = reliable(met.mapInArrow(steady(gather), "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double, v long, n long"))
+    totals = result.where("v IS NOT NULL").groupBy().agg(F.coalesce(F.sum("v"), F.lit(0)).alias("all_v"), F.coalesce(F.sum("n"), F.lit(0)).alias("all_n")).withColumn("one", F.lit(1))
+    joined = result.where("v IS NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")  # one row
     least = F.log10(F.col("all_n") + 0.5 * (F.col("all_v") + 1))
     return joined.select(F.col("key").alias(id_col), "held_out", "n_tokens", "n_known", F.col("all_n").alias("train_tokens"), (F.col("known_sum") - F.col("n_tokens") * least).alias("base_score"), "score")
 

@@ -18,7 +18,7 @@ import numpy as np
 
 from strfac.llm.common import vocabulary_path
 
-CACHE_WORDS = 600_000
+CACHE_WORDS = 250_000
 MISSES_AT_ONCE = 10_000
 # Fixed value: marks that are parted from letters before them. The apostrophe isn't one, it starts endings of its own.
 MARKS = ".,!?;:*#$%&|"
