@@ -72,6 +72,7 @@ class Merger:
         self.pair_merged = np.array([x[2] for x in pairs] + [0])
         self.texts = [p.replace(SPACE, " ") for p in self.pieces]
         self.known: list[dict[str, bytes]] = [{} for _ in range(variants)]
+        self.variant_keys = [int(k) for k in _mix(np.arange(variants, dtype=_U) + _U(seed * 1_000_003))]
 
     def symbols(self, unit: str) -> np.ndarray:
         """Ids of a unit's characters, -1 outside the vocabulary; the space mark counts at the front only."""
@@ -83,7 +84,7 @@ class Merger:
 
     def unit_key(self, unit: str, variant: int) -> int:
         raw = unit.encode("utf-8")
-        return (zlib.crc32(raw) << 32 | zlib.adler32(raw)) ^ int(_mix(np.array([self.seed * 1_000_003 + variant], _U))[0])
+        return (zlib.crc32(raw) << 32 | zlib.adler32(raw)) ^ self.variant_keys[variant]
 
     def orders(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         key = np.where((left < 0) | (right < 0), np.int64(2**62) - 1, left * self.size + right)
@@ -91,33 +92,50 @@ class Merger:
         hit = self.pair_keys[at] == key
         return np.where(hit, self.pair_order[at], _NONE), self.pair_merged[at]
 
-    def same_length(self, ids: np.ndarray, keys: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
-        """Merges rows of equally many symbols; each row's ids and the places where its symbols start."""
+    def pair_orders(self, ids: np.ndarray, start: np.ndarray, keys: np.ndarray, row: np.ndarray, left: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+        """Place in the order (_NONE if there is no such merge, or it is skipped) and merged id of the symbols ``left`` and ``left + 1`` of the rows."""
+        order, merged = self.orders(ids[row, left], ids[row, left + 1])
+        if self.rate > 0:
+            some = np.flatnonzero(order < _NONE)
+            r, a = row[some], left[some]
+            end = np.full(len(some), length)
+            inner = a + 2 < ids.shape[1]
+            end[inner] = start[r[inner], a[inner] + 2]
+            order[some[_skips(keys[r], start[r, a], start[r, a + 1], end, self.rate)]] = _NONE
+        return order, merged
+
+    def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray) -> list[bytes]:
+        """Merges units of equally many symbols: one merge a step in every row, and only the pairs beside it are looked up again."""
         n, length = ids.shape
         start = np.broadcast_to(np.arange(length), ids.shape)
-        out: list = [None] * n
+        out: list[bytes] = [b""] * n
         rows = np.arange(n)
+        row, left = np.repeat(rows, length - 1), np.tile(np.arange(length - 1), n)
+        order, merged = (x.reshape(n, length - 1) for x in self.pair_orders(ids, start, keys, row, left, length))
         while len(rows):
-            done = np.ones(len(rows), bool)
-            if ids.shape[1] > 1:
-                order, merged = self.orders(ids[:, :-1], ids[:, 1:])
-                if self.rate > 0:
-                    end = np.concatenate([start[:, 2:], np.full((len(rows), 1), length)], axis=1)
-                    order = np.where((order < _NONE) & _skips(keys[:, None], start[:, :-1], start[:, 1:], end, self.rate), _NONE, order)
-                best = order.argmin(1)
-                done = order[np.arange(len(rows)), best] == _NONE
-            for r in np.flatnonzero(done):
-                out[rows[r]] = (ids[r], start[r])
+            width = ids.shape[1]
+            best = order.argmin(1) if width > 1 else np.zeros(len(rows), np.int64)
+            done = order[np.arange(len(rows)), best] == _NONE if width > 1 else np.ones(len(rows), bool)
+            ended = np.flatnonzero(done)
+            if len(ended):
+                packed, strange = ids[ended].astype("<i4").tobytes(), (ids[ended] < 0).any(1)
+                for k, (r, odd) in enumerate(zip(rows[ended].tolist(), strange.tolist())):
+                    out[r] = self.with_bytes(units[r], ids[ended[k]], start[ended[k]]) if odd else packed[4 * width * k : 4 * width * (k + 1)]
             go = np.flatnonzero(~done)
             if not len(go):
                 break
-            best = best[go]
-            ids, start, rows, keys = ids[go].copy(), start[go], rows[go], keys[go]
-            line = np.arange(len(go))
-            ids[line, best] = merged[go, best]
-            keep = np.ones(ids.shape, bool)
+            best, m, line = best[go], len(go), np.arange(len(go))
+            ids, start, rows, keys, order, merged = ids[go], start[go], rows[go], keys[go], order[go], merged[go]
+            ids[line, best] = merged[line, best]
+            keep = np.ones((m, width), bool)
             keep[line, best + 1] = False
-            ids, start = ids[keep].reshape(len(go), -1), start[keep].reshape(len(go), -1)
+            ids, start = ids[keep].reshape(m, -1), start[keep].reshape(m, -1)
+            keep = np.ones((m, width - 1), bool)
+            keep[line, best] = False
+            order, merged = order[keep].reshape(m, -1), merged[keep].reshape(m, -1)
+            row, left = np.concatenate([line[best > 0], line[best < width - 2]]), np.concatenate([best[best > 0] - 1, best[best < width - 2]])
+            if len(row):
+                order[row, left], merged[row, left] = self.pair_orders(ids, start, keys, row, left, length)
         return out
 
     def one_long(self, symbols: np.ndarray, key: int) -> tuple[list[int], list[int]]:
@@ -181,8 +199,7 @@ class Merger:
                 part = group[at : at + 8192]
                 flat = self.symbols_of(part, length)
                 keys = np.array([self.unit_key(u, variant) for u in part], _U)
-                for u, (ids, starts) in zip(part, self.same_length(flat, keys)):
-                    known[u] = self.with_bytes(u, ids, starts)
+                known.update(zip(part, self.same_length(part, flat, keys)))
 
     def symbols_of(self, units: list[str], length: int) -> np.ndarray:
         codes = np.frombuffer("".join(units).encode("utf-32-le"), np.uint32).astype(np.int64).reshape(len(units), length)
