@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from strfac.operators import local, native
+from strfac.operators import local, native, sharded
 from strfac.plans import planner
 from strfac.sources import tables as T
 
@@ -87,6 +87,10 @@ def _workload(spark: SparkSession, d: str, name: str) -> DataFrame:
     return T.generated(spark, name, sizes) if name in ("run", "run_b") else strings(name)(spark, d)
 
 
+def _long(spark: SparkSession, d: str, links: str) -> DataFrame:
+    return native.to_long(local.arrays(strings("events")(spark, d), links=links)).select("str_id", "i", "overlap_len", "src")
+
+
 FIG_SIZES = (1, 2, 3, 4, 8, 16)
 
 
@@ -188,6 +192,8 @@ _REGISTRY: dict[str, tuple[Query, str | None]] = {
     "disjoint_len_rightmost": (_column("docs", "disjoint_len", links="rightmost"), array_sql("docs", "disjoint")),
     "disjoint_len_range_min": (_column("docs", "disjoint_len", disjoint="range_min"), array_sql("docs", "disjoint")),
     "disjoint_len_range_min_two": (_column("docs", "disjoint_len", disjoint="range_min_two"), array_sql("docs", "disjoint")),
+    "disjoint_len_iterated": (lambda s, d: sharded.shrink_iterative(_long(s, d, "rightmost"), 2).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len")), array_sql("events", "disjoint")),
+    "leftmost_src_lifting_joins": (lambda s, d: sharded.leftmost_lifting(_long(s, d, "rightmost")).select("str_id", "i", F.coalesce("src", F.lit(-1)).alias("src")), source_sql("events", "min")),
     "brute_disjoint_len": (lambda s, d: native.brute_arrays(strings("docs")(s, d)).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len")), array_sql("docs", "disjoint")),
     "overlap_len_interval": (_column("docs", "overlap_len", builder="interval"), array_sql("docs", "overlap")),
     "overlap_len_fast": (_column("docs", "overlap_len", builder="neighbour_fast"), array_sql("docs", "overlap")),

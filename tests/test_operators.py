@@ -1,5 +1,7 @@
 """Operators on small frames: nulls, empty strings, arms, streams, SQL functions."""
 
+from pyspark.sql import functions as F
+
 import __spark_entry__ as entry
 from strfac.functions import sql
 from strfac.operators import local, native
@@ -82,3 +84,16 @@ def test_sql_functions(spark):
 def test_registration():
     names, oracles = entry.queries(), entry.oracle_sql()
     assert set(oracles) <= set(names) and "factors_disjoint_docs" in names
+
+
+def test_joins_on_the_long_form(spark):
+    from strfac.operators import sharded
+
+    df = frame(spark, [(1, "abaababaabaab" * 2), (2, "a" * 40), (3, "mississippi"), (4, "a" * 20 + "b")])
+    want = native.to_long(local.arrays(df)).select("str_id", "i", "disjoint_len")
+    right = native.to_long(local.arrays(df, links="rightmost"))
+    for hops in (1, 30):
+        got = sharded.shrink_iterative(right, hops).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len"))
+        assert native.agree(want, got).isEmpty()
+    left = native.to_long(local.arrays(df)).select("str_id", "i", "src")
+    assert native.agree(left, sharded.leftmost_lifting(right)).isEmpty()
