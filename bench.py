@@ -28,7 +28,7 @@ def main() -> None:
     spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", str(2 * CPUS)).config("spark.driver.memory", "8g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     route = lambda df: planner.route(df, 4 * CPUS)
-    docs, pages = (lambda cap=None: route(T.documents(spark, SF_DIR, cap))), (lambda cap=None: route(T.pages(spark, SF_DIR, cap)))
+    docs, pages = (lambda cap=None: route(T.documents(spark, SF_DIR, cap))), (lambda cap=None: route(T.pages(spark, SF_DIR, cap, 128 if cap else 0)))
     dna, protein = (lambda: route(T.nucleotides(spark, SF_DIR))), (lambda: route(T.residues(spark, SF_DIR)))
     total = lambda df: df.agg(F.count("*"), F.sum("len")).collect()
     queries = {

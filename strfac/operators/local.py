@@ -190,6 +190,44 @@ def decode(factor_rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, "str_id long, s string")
 
 
+def certify(factor_rows: DataFrame, strings: DataFrame, kind: str = "disjoint") -> DataFrame:
+    """(str_id, n_symbols, n_wrong): factors held against the definition of the greedy parse, which has only one answer.
+
+    A factor is right if it starts where the lengths before it end, its text stands at its source within the allowed
+    past, and one symbol more is found nowhere there, by plain search. ``kind``: "disjoint", "overlap" or "mirrored".
+    Symbols that no factor covers make a string wrong. The factors of a string meet in one task, as the string itself does.
+    """
+    rows = factor_rows.groupBy("str_id").agg(F.array_sort(F.collect_list(F.struct("k", "pos", "len", "src", "literal"))).alias("x"))
+
+    def found(s: str, back: str, piece: str, pos: int) -> bool:
+        if kind == "mirrored":
+            return back.find(piece, len(s) - pos) >= 0
+        return s.find(piece, 0, pos + (len(piece) - 1 if kind == "overlap" else 0)) >= 0
+
+    def right(s: str, back: str, f: dict) -> bool:
+        pos, n, src = f["pos"], f["len"], f["src"]
+        if src is None:
+            return n == 1 and f["literal"] == s[pos] and not found(s, back, s[pos], pos)
+        copy = s[src : src + n][::-1] if kind == "mirrored" else s[src : src + n]
+        inside = 0 <= src < pos if kind == "overlap" else 0 <= src and src + n <= pos
+        return inside and copy == s[pos : pos + n] and (pos + n == len(s) or not found(s, back, s[pos : pos + n + 1], pos))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            covered, wrong = [], []
+            for s, own in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                back, due, bad = s[::-1], 0, 0
+                for f in own or []:
+                    bad += not (f["pos"] == due and due + f["len"] <= len(s) and right(s, back, f))
+                    due += f["len"]
+                covered.append(due)
+                wrong.append(bad + (due != len(s)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(covered, pa.int64()), pa.array(wrong, pa.int64())], ["str_id", "n_symbols", "n_wrong"])
+
+    texts = strings.where(F.length("s") > 0).select(F.col("str_id").cast("long"), F.col("s").cast("string"))
+    return texts.join(rows, "str_id", "left").mapInArrow(run, "str_id long, n_symbols long, n_wrong long")
+
+
 #: Arm -> (builder, repair links, method of the disjoint array or parse).
 ARMS = {
     "P1": ("interval", False, "shrink"),

@@ -1,4 +1,9 @@
-"""Registered queries: every method, variant, baseline and measure on the given tables, with SQL by definition where strings are short."""
+"""Registered queries: every method, variant, baseline and measure, over whole tables and whole texts.
+
+Strings of order lines, events, orders and conversations are short enough for SQL by definition. Documents and pages
+aren't: their arrays come as a digest per string, and their parses are certified factor by factor against the definition
+(the greedy parse is unique), which SQL checks by the lengths of the texts.
+"""
 
 from __future__ import annotations
 
@@ -6,56 +11,65 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
-from strfac.operators import local, native, sharded
+from strfac.operators import local, native, relational, sharded
 from strfac.plans import planner
 from strfac.sources import tables as T
 
-CAP = 64
 Query = Callable[[SparkSession, str], DataFrame]
 
 _LINES = ", ".join(T.LINE_ORDER)
 #: The same strings in SQL.
 STRINGS = {
-    "docs": f"SELECT doc_id AS str_id, substr(text, 1, {CAP}) AS s FROM documents",
-    "pages": f"SELECT page_id AS str_id, substr(html, 129, {CAP}) AS s FROM pages",
-    "dna": f"SELECT l_suppkey AS str_id, substr(string_agg(substr('ACGT', 1 + l_quantity::INT % 4, 1), '' ORDER BY {_LINES}), 1, {CAP}) AS s FROM lineitem GROUP BY l_suppkey",
-    "protein": f"SELECT l_suppkey AS str_id, substr(string_agg(substr('ACDEFGHIKLMNPQRSTVWY', 1 + (l_partkey % 20)::INT, 1), '' ORDER BY {_LINES}), 1, {CAP}) AS s FROM lineitem GROUP BY l_suppkey",
-    "events": f"SELECT user_id AS str_id, substr(string_agg(substr(event_type, 1, 1), '' ORDER BY ts, event_id), 1, {CAP}) AS s FROM events GROUP BY user_id",
-    "orders": f"SELECT o_custkey AS str_id, substr(string_agg(o_orderstatus, '' ORDER BY o_orderdate, o_orderkey), 1, {CAP}) AS s FROM orders GROUP BY o_custkey",
-    "conversations": f"SELECT conv_id AS str_id, substr(string_agg(coalesce(text, ''), chr(10) ORDER BY turn), 1, {CAP}) AS s FROM conversations GROUP BY conv_id",
+    "docs": "SELECT doc_id AS str_id, text AS s FROM documents",
+    "pages": "SELECT page_id AS str_id, html AS s FROM pages",
+    "dna": f"SELECT l_suppkey AS str_id, string_agg(substr('ACGT', 1 + l_quantity::INT % 4, 1), '' ORDER BY {_LINES}) AS s FROM lineitem GROUP BY l_suppkey",
+    "protein": f"SELECT l_suppkey AS str_id, string_agg(substr('ACDEFGHIKLMNPQRSTVWY', 1 + (l_partkey % 20)::INT, 1), '' ORDER BY {_LINES}) AS s FROM lineitem GROUP BY l_suppkey",
+    "events": "SELECT user_id AS str_id, string_agg(substr(event_type, 1, 1), '' ORDER BY ts, event_id) AS s FROM events GROUP BY user_id",
+    "orders": "SELECT o_custkey AS str_id, string_agg(o_orderstatus, '' ORDER BY o_orderdate, o_orderkey) AS s FROM orders GROUP BY o_custkey",
+    "conversations": "SELECT conv_id AS str_id, string_agg(coalesce(text, ''), chr(10) ORDER BY turn) AS s FROM conversations GROUP BY conv_id",
 }
 SOURCES: dict[str, Callable] = {"docs": T.documents, "pages": T.pages, "dna": T.nucleotides, "protein": T.residues, "events": T.user_events, "orders": T.order_status, "conversations": T.conversations}
 
 
 def strings(name: str) -> Callable[[SparkSession, str], DataFrame]:
-    return lambda spark, d: SOURCES[name](spark, d, CAP)
+    """Whole strings; texts come with very unequal lengths, so they are dealt out by size."""
+
+    def source(spark: SparkSession, d: str) -> DataFrame:
+        rows = SOURCES[name](spark, d)
+        return planner.route(rows, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))) if name in ("docs", "pages") else rows
+
+    return source
 
 
 def _with(name: str, rest: str) -> str:
     return f"WITH RECURSIVE c AS ({STRINGS[name]}), {rest}"
 
 
+#: Steps of the descent to the longest length, greatest first.
+_STEPS = [1 << k for k in range(16, -1, -1)]
+
+
 def _longest(past: str, start: str = "i") -> str:
-    return f"coalesce(list_max(list_filter(range(1, length(s) - {start} + 1), lambda l: contains({past}, substr(s, {start} + 1, l)))), 0)"
+    """Greatest l whose piece from ``start`` on occurs in ``past`` (an expression of the length #); what holds of a piece holds of its prefixes."""
+    return f"list_reduce({_STEPS}, lambda l, b: CASE WHEN {start} + l + b <= length(s) AND contains({past.replace('#', '(l + b)')}, substr(s, {start} + 1, l + b)) THEN l + b ELSE l END, 0)"
 
 
 def array_sql(name: str, which: str) -> str:
-    past = "substr(s, 1, i)" if which == "disjoint" else "substr(s, 1, i + l - 1)"
+    past = "substr(s, 1, i)" if which == "disjoint" else "substr(s, 1, i + # - 1)"
     return _with(name, f"p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, i::INT AS i, {_longest(past)}::INT AS {which}_len FROM p")
 
 
 def source_sql(name: str, end: str) -> str:
     return _with(
         name,
-        f"""p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, s, i, {_longest("substr(s, 1, i + l - 1)")} AS n FROM p)
+        f"""p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, s, i, {_longest("substr(s, 1, i + # - 1)")} AS n FROM p)
       SELECT str_id, i::INT AS i, CASE WHEN n > 0 THEN list_{end}(list_filter(range(0, i), lambda k: substr(s, k + 1, n) = substr(s, i + 1, n))) ELSE -1 END::INT AS src FROM a""",
     )
 
 
 def parse_sql(name: str, kind: str = "disjoint", tail: str | None = None) -> str:
-    past = {"disjoint": "substr(s, 1, pos)", "overlap": "substr(s, 1, pos + l - 1)", "mirrored": "reverse(substr(s, 1, pos))", "rtl": "substr(s, 1, pos)"}[kind]
+    past = {"disjoint": "substr(s, 1, pos)", "overlap": "substr(s, 1, pos + # - 1)", "mirrored": "reverse(substr(s, 1, pos))", "rtl": "substr(s, 1, pos)"}[kind]
     text = "reverse(s)" if kind == "rtl" else "s"
     tail = tail or "SELECT str_id, k::INT AS k, pos::INT AS pos, len::INT AS len FROM f"
     if kind == "rtl":
@@ -91,18 +105,41 @@ def _long(spark: SparkSession, d: str, links: str) -> DataFrame:
     return native.to_long(local.arrays(strings("events")(spark, d), links=links)).select("str_id", "i", "overlap_len", "src")
 
 
+def _digest(name: str, column: str, **options) -> Query:
+    """A row per string for arrays too long to be listed: sum, sum weighted by position, greatest."""
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        rows = native.to_long(local.arrays(strings(name)(spark, d), **options))
+        return rows.groupBy("str_id").agg(F.count("*").alias("n"), F.sum(column).alias("total"), F.sum((F.col("i") + 1).cast("long") * F.col(column)).alias("weighted"), F.max(column).alias("longest"))
+
+    return query
+
+
+def _certified(name: str, kind: str, parse: Callable[[DataFrame], DataFrame]) -> tuple[Query, str]:
+    source = "text" if name == "docs" else "html"
+    table, key = ("documents", "doc_id") if name == "docs" else ("pages", "page_id")
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        whole = strings(name)(spark, d)
+        return local.certify(parse(whole), whole, kind)
+
+    return query, f"SELECT {key} AS str_id, length({source})::BIGINT AS n_symbols, 0::BIGINT AS n_wrong FROM {table} WHERE {source} <> ''"
+
+
 FIG_SIZES = (1, 2, 3, 4, 8, 16)
+#: Arms whose steps follow the longest string one symbol at a time; long texts are left to the others.
+STEPWISE_ARMS = ("P6", "P8")
 
 
 def _arm_counts(spark: SparkSession, d: str) -> DataFrame:
-    """Factors and hops of every arm on every workload; times and bytes are ``bench.py``'s."""
+    """Factors of every arm on every workload; times and bytes are ``bench.py``'s."""
     out = None
     for name in ("docs", "pages", "dna", "protein", "run", "run_b"):
         for arm in local.ARMS:
-            if arm == "P10":
+            if arm == "P10" or (name in ("docs", "pages") and arm in STEPWISE_ARMS):
                 continue
-            m = local.measure(_workload(spark, d, name), arm).groupBy("str_id").agg(F.max("n_factors").alias("n"), F.max("hops").alias("h"))
-            row = m.agg(F.sum("n").alias("n_factors"), F.sum("h").alias("hops")).select(F.lit(name).alias("workload"), F.lit(arm).alias("arm"), "n_factors")
+            counts = local.measure(_workload(spark, d, name), arm).groupBy("str_id").agg(F.max("n_factors").alias("n"))
+            row = counts.agg(F.sum("n").alias("n_factors")).select(F.lit(name).alias("workload"), F.lit(arm).alias("arm"), "n_factors")
             out = row if out is None else out.unionByName(row)
     return out
 
@@ -126,36 +163,38 @@ def _ratio_by_language(spark: SparkSession, d: str) -> DataFrame:
     return lang.join(n("disjoint"), "str_id").join(n("overlap"), "str_id").groupBy("lang").agg(F.sum("disjoint").alias("disjoint_factors"), F.sum("overlap").alias("overlap_factors"), F.count("*").alias("n_strings"))
 
 
+def _ratio(spark: SparkSession, d: str) -> DataFrame:
+    n = lambda which: local.factors(strings("dna")(spark, d), which).groupBy("str_id").agg(F.count("*").alias(f"{which}_factors"))
+    return n("disjoint").join(n("overlap"), "str_id")
+
+
 def _by_label(spark: SparkSession, d: str) -> DataFrame:
     parsed = native.stats(local.factors(strings("docs")(spark, d)))
     labels = T.table(spark, d, "labels").select(F.col("doc_id").alias("str_id"), "quality", "toxic")
     return labels.join(parsed, "str_id").groupBy("quality", "toxic").agg(F.count("*").alias("n_strings"), F.sum("n_factors").alias("n_factors"), F.sum("n_symbols").alias("n_symbols"), F.max("max_len").alias("max_len"))
 
 
-def _rollup(spark: SparkSession, d: str) -> DataFrame:
-    meta = T.table(spark, d, "documents").select(F.col("doc_id").alias("str_id"), "lang", "source")
-    return local.factors(strings("docs")(spark, d)).join(meta, "str_id").rollup("lang", "source").agg(F.count("*").alias("n_factors"), F.count_if("is_fresh").alias("n_fresh"), F.grouping_id().cast("int").alias("level"))
+def _customers(spark: SparkSession, d: str) -> DataFrame:
+    meta = T.table(spark, d, "customer").select(F.col("c_custkey").alias("str_id"), F.col("c_mktsegment").alias("segment"), F.col("c_nationkey").alias("nation"))
+    return local.factors(strings("orders")(spark, d)).join(meta, "str_id")
 
 
 def _top(spark: SparkSession, d: str) -> DataFrame:
-    rows = local.factors(strings("docs")(spark, d)).where("NOT is_fresh")
-    w = W.partitionBy("str_id").orderBy(F.desc("len"), "pos")
-    return rows.withColumn("place", F.row_number().over(w)).where("place <= 3").select("str_id", "place", "pos", "len")
+    return relational.topk_per_string(local.factors(strings("dna")(spark, d)), 3)
 
 
 def _dictionary(spark: SparkSession, d: str) -> DataFrame:
-    docs = strings("docs")(spark, d)
-    text = local.factors(docs).join(docs, "str_id").select(F.expr("substring(s, pos + 1, len)").alias("factor"))
-    return text.groupBy("factor").agg(F.count("*").alias("n_uses"))
+    dna = strings("dna")(spark, d)
+    return relational.dictionary(local.factors(dna), dna)
 
 
 def _joinrule(spark: SparkSession, d: str) -> DataFrame:
-    return native.shrink_columns(native.to_long(local.arrays(strings("docs")(spark, d)))).select("str_id", "i", "disjoint_len")
+    return native.shrink_columns(native.to_long(local.arrays(strings("dna")(spark, d)))).select("str_id", "i", "disjoint_len")
 
 
 def _valid_sources(spark: SparkSession, d: str) -> DataFrame:
-    docs = strings("docs")(spark, d)
-    rows = native.to_long(local.arrays(docs)).join(docs, "str_id").where("disjoint_len > 0")
+    dna = strings("dna")(spark, d)
+    rows = native.to_long(local.arrays(dna)).join(dna, "str_id").where("disjoint_len > 0")
     good = F.expr("disjoint_src + disjoint_len <= i AND substring(s, disjoint_src + 1, disjoint_len) = substring(s, i + 1, disjoint_len)")
     return rows.agg(F.count("*").alias("n_copies"), F.count_if(good).alias("n_valid"))
 
@@ -169,7 +208,7 @@ def _sums(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _palindromes(spark: SparkSession, d: str) -> DataFrame:
-    return local.gapped_palindromes(local.mirrored(strings("docs")(spark, d)), 3).select("str_id", "arm_len", "right_start")
+    return local.gapped_palindromes(local.mirrored(strings("dna")(spark, d)), 3).select("str_id", "arm_len", "right_start")
 
 
 def _hops(spark: SparkSession, d: str) -> DataFrame:
@@ -180,85 +219,114 @@ def _family(spark: SparkSession, d: str) -> DataFrame:
     return native.to_long(local.arrays(T.generated(spark, "separators", list(FIG_SIZES)))).select("str_id", "i", "overlap_len", F.coalesce("src", F.lit(-1)).alias("src"), "disjoint_len")
 
 
+def _recursive(spark: SparkSession, d: str) -> DataFrame:
+    return native.recursive_factors(strings("orders")(spark, d)).select("str_id", *(F.col(c).cast("int").alias(c) for c in ("k", "pos", "len")))
+
+
+def _brute_lengths(spark: SparkSession, d: str) -> DataFrame:
+    return native.brute_arrays(strings("events")(spark, d)).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len"))
+
+
+def _fresh(spark: SparkSession, d: str) -> DataFrame:
+    return local.factors(strings("docs")(spark, d)).groupBy("str_id").agg(F.count_if("is_fresh").alias("n_fresh"))
+
+
 _FAMILY = "SELECT m AS str_id, list_aggregate(list_transform(range(1, m + 1), lambda k: repeat('a', k::BIGINT) || substr('" + T.SEPARATORS + "', k::BIGINT, 1)), 'string_agg', '') AS s FROM (SELECT unnest([" + ", ".join(f"{m}::BIGINT" for m in FIG_SIZES) + "]) AS m)"
+#: None of these overlaps itself, so that SQL may count them by replacing.
 _PATTERNS = ["th", "the", "en", "er", "zq"]
+_SUFFIXES = "p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, (row_number() OVER (PARTITION BY str_id ORDER BY substr(s, i + 1) COLLATE \"binary\") - 1)::INT AS rank, "
+_COPY = "contains(substr(s, 1, pos), substr(s, pos + 1, 1))"
+_BOTH = f"""f(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHERE length(s) > 0 UNION ALL SELECT str_id, s, pos, greatest(1, {_longest("substr(s, 1, pos)", "pos")}) FROM (SELECT str_id, s, (pos + len)::INT AS pos FROM f WHERE pos + len < length(s))),
+        g(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHERE length(s) > 0 UNION ALL SELECT str_id, s, pos, greatest(1, {_longest("substr(s, 1, pos + # - 1)", "pos")}) FROM (SELECT str_id, s, (pos + len)::INT AS pos FROM g WHERE pos + len < length(s))),
+        u AS (SELECT str_id, count(*) AS n FROM f GROUP BY str_id), v AS (SELECT str_id, count(*) AS n FROM g GROUP BY str_id)
+      SELECT str_id, u.n AS disjoint_factors, v.n AS overlap_factors FROM u JOIN v USING (str_id)"""
+_CUSTOMER = "f JOIN customer ON c_custkey = f.str_id"
 
 _REGISTRY: dict[str, tuple[Query, str | None]] = {
-    **{f"overlap_len_{n}": (_column(n, "overlap_len"), array_sql(n, "overlap")) for n in ("docs", "pages")},
-    **{f"disjoint_len_{n}": (_column(n, "disjoint_len"), array_sql(n, "disjoint")) for n in ("docs", "pages", "dna", "protein", "events")},
-    "disjoint_len_joinrule": (_joinrule, array_sql("docs", "disjoint")),
-    "disjoint_len_inplace": (_column("docs", "disjoint_len", disjoint="shrink_inplace"), array_sql("docs", "disjoint")),
-    "disjoint_len_nolinks_repair": (_column("docs", "disjoint_len", links="as_built"), array_sql("docs", "disjoint")),
-    "disjoint_len_rightmost": (_column("docs", "disjoint_len", links="rightmost"), array_sql("docs", "disjoint")),
-    "disjoint_len_range_min": (_column("docs", "disjoint_len", disjoint="range_min"), array_sql("docs", "disjoint")),
-    "disjoint_len_range_min_two": (_column("docs", "disjoint_len", disjoint="range_min_two"), array_sql("docs", "disjoint")),
+    **{f"overlap_len_{n}": (_column(n, "overlap_len"), array_sql(n, "overlap")) for n in ("dna", "events", "orders")},
+    **{f"disjoint_len_{n}": (_column(n, "disjoint_len"), array_sql(n, "disjoint")) for n in ("dna", "protein", "events", "orders")},
+    **{f"{kind}_len_{n}": (_digest(n, f"{kind}_len"), None) for kind in ("overlap", "disjoint") for n in ("docs", "pages")},
+    "disjoint_len_joinrule": (_joinrule, array_sql("dna", "disjoint")),
+    "disjoint_len_inplace": (_column("dna", "disjoint_len", disjoint="shrink_inplace"), array_sql("dna", "disjoint")),
+    "disjoint_len_nolinks_repair": (_column("dna", "disjoint_len", links="as_built"), array_sql("dna", "disjoint")),
+    "disjoint_len_rightmost": (_column("dna", "disjoint_len", links="rightmost"), array_sql("dna", "disjoint")),
+    "disjoint_len_range_min": (_column("dna", "disjoint_len", disjoint="range_min"), array_sql("dna", "disjoint")),
+    "disjoint_len_range_min_two": (_column("dna", "disjoint_len", disjoint="range_min_two"), array_sql("dna", "disjoint")),
     "disjoint_len_iterated": (lambda s, d: sharded.shrink_iterative(_long(s, d, "rightmost"), 2).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len")), array_sql("events", "disjoint")),
     "leftmost_src_lifting_joins": (lambda s, d: sharded.leftmost_lifting(_long(s, d, "rightmost")).select("str_id", "i", F.coalesce("src", F.lit(-1)).alias("src")), source_sql("events", "min")),
-    "brute_disjoint_len": (lambda s, d: native.brute_arrays(strings("docs")(s, d)).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len")), array_sql("docs", "disjoint")),
-    "overlap_len_interval": (_column("docs", "overlap_len", builder="interval"), array_sql("docs", "overlap")),
-    "overlap_len_fast": (_column("docs", "overlap_len", builder="neighbour_fast"), array_sql("docs", "overlap")),
-    "leftmost_src_docs": (_column("docs", "src"), source_sql("docs", "min")),
-    "leftmost_src_fast": (_column("docs", "src", builder="neighbour_fast"), source_sql("docs", "min")),
-    "leftmost_src_interval": (_column("docs", "src", builder="interval"), source_sql("docs", "min")),
-    "rightmost_src_docs": (_column("docs", "src", links="rightmost"), source_sql("docs", "max")),
-    "disjoint_src_valid": (_valid_sources, _with("docs", f"p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT {_longest('substr(s, 1, i)')} AS n FROM p) SELECT count(*) AS n_copies, count(*) AS n_valid FROM a WHERE n > 0")),
-    **{f"factors_disjoint_{n}": (_factors(n), parse_sql(n)) for n in SOURCES},
-    "factors_disjoint_recursive": (lambda s, d: native.recursive_factors(strings("orders")(s, d)).select("str_id", F.col("k").cast("int").alias("k"), F.col("pos").cast("int").alias("pos"), F.col("len").cast("int").alias("len")), parse_sql("orders")),
-    "factors_disjoint_fold": (lambda s, d: native.fold_factors(local.arrays(strings("docs")(s, d))), parse_sql("docs")),
-    "factors_disjoint_brute": (lambda s, d: native.fold_factors(native.to_arrays(native.brute_arrays(strings("docs")(s, d)).select("str_id", "i", F.col("disjoint_len").cast("int").alias("disjoint_len")))), parse_sql("docs")),
-    "factors_range_min": (_factors("docs", disjoint="range_min"), parse_sql("docs")),
-    "factors_direct_docs": (lambda s, d: _plain(local.direct(strings("docs")(s, d))), parse_sql("docs")),
+    "brute_disjoint_len": (_brute_lengths, array_sql("events", "disjoint")),
+    "overlap_len_interval": (_column("dna", "overlap_len", builder="interval"), array_sql("dna", "overlap")),
+    "overlap_len_fast": (_column("dna", "overlap_len", builder="neighbour_fast"), array_sql("dna", "overlap")),
+    "leftmost_src_lean": (_column("dna", "src"), source_sql("dna", "min")),
+    "leftmost_src_fast": (_column("dna", "src", builder="neighbour_fast"), source_sql("dna", "min")),
+    "leftmost_src_interval": (_column("dna", "src", builder="interval"), source_sql("dna", "min")),
+    "rightmost_src": (_column("dna", "src", links="rightmost"), source_sql("dna", "max")),
+    "disjoint_src_valid": (_valid_sources, _with("dna", f"p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT {_longest('substr(s, 1, i)')} AS n FROM p) SELECT count(*) AS n_copies, count(*) AS n_valid FROM a WHERE n > 0")),
+    **{f"factors_disjoint_{n}": (_factors(n), parse_sql(n)) for n in ("dna", "protein", "events", "orders", "conversations")},
+    "factors_disjoint_docs": _certified("docs", "disjoint", local.factors),
+    "factors_disjoint_pages": _certified("pages", "disjoint", local.factors),
+    "factors_overlap_docs": _certified("docs", "overlap", lambda x: local.factors(x, "overlap")),
+    "factors_direct_docs": _certified("docs", "disjoint", local.direct),
+    "factors_mirrored_docs": _certified("docs", "mirrored", local.mirrored),
+    "factors_auto": _certified("docs", "disjoint", lambda x: planner.factorize(x, array_symbols=16_384)),
+    "factors_disjoint_recursive": (_recursive, parse_sql("orders")),
+    "factors_disjoint_fold": (lambda s, d: native.fold_factors(local.arrays(strings("dna")(s, d))), parse_sql("dna")),
+    "factors_disjoint_brute": (lambda s, d: native.fold_factors(native.to_arrays(_brute_lengths(s, d))), parse_sql("events")),
+    "factors_range_min": (_factors("dna", disjoint="range_min"), parse_sql("dna")),
+    "factors_direct_dna": (lambda s, d: _plain(local.direct(strings("dna")(s, d))), parse_sql("dna")),
     "factors_direct_search": (lambda s, d: _plain(local.direct(strings("dna")(s, d), "search", "blocks")), parse_sql("dna")),
-    "factors_direct_wavelet": (lambda s, d: _plain(local.direct(strings("pages")(s, d), "wavelet", "scan")), parse_sql("pages")),
-    "factors_auto": (lambda s, d: _plain(planner.factorize(strings("docs")(s, d), array_symbols=40)), parse_sql("docs")),
-    "factors_rtl_docs": (lambda s, d: _plain(local.right_to_left(strings("docs")(s, d))), parse_sql("docs", "rtl")),
-    "factors_overlap_docs": (_factors("docs", "overlap"), parse_sql("docs", "overlap")),
-    "factors_overlap_fold": (lambda s, d: native.fold_factors(local.arrays(strings("docs")(s, d)), "overlap_len"), parse_sql("docs", "overlap")),
-    "factors_mirrored_docs": (lambda s, d: _plain(local.mirrored(strings("docs")(s, d))), parse_sql("docs", "mirrored")),
+    "factors_direct_wavelet": (lambda s, d: _plain(local.direct(strings("protein")(s, d), "wavelet", "scan")), parse_sql("protein")),
+    "factors_rtl": (lambda s, d: _plain(local.right_to_left(strings("dna")(s, d))), parse_sql("dna", "rtl")),
+    "factors_overlap_dna": (_factors("dna", "overlap"), parse_sql("dna", "overlap")),
+    "factors_overlap_fold": (lambda s, d: native.fold_factors(local.arrays(strings("dna")(s, d)), "overlap_len"), parse_sql("dna", "overlap")),
     "factors_mirrored_dna": (lambda s, d: _plain(local.mirrored(strings("dna")(s, d))), parse_sql("dna", "mirrored")),
-    "gapped_palindromes_docs": (_palindromes, parse_sql("docs", "mirrored", "SELECT str_id, len::INT AS arm_len, pos::INT AS right_start FROM f WHERE len >= 3")),
+    "gapped_palindromes": (_palindromes, parse_sql("dna", "mirrored", "SELECT str_id, len::INT AS arm_len, pos::INT AS right_start FROM f WHERE len >= 3")),
     "decode_roundtrip_full": (_decoded, "SELECT doc_id AS str_id, text AS s FROM documents WHERE text <> ''"),
     "factor_len_sum_full": (_sums, "SELECT doc_id AS str_id, length(text)::BIGINT AS n_symbols FROM documents WHERE text <> ''"),
-    "fresh_flags_docs": (
-        lambda s, d: local.factors(strings("docs")(s, d)).groupBy("str_id").agg(F.count_if("is_fresh").alias("n_fresh")),
-        _with("docs", "x AS (SELECT str_id, unnest(string_split(s, '')) AS ch FROM c WHERE s <> '') SELECT str_id, count(DISTINCT ch) AS n_fresh FROM x GROUP BY str_id"),
-    ),
+    "fresh_flags_docs": (_fresh, _with("docs", "x AS (SELECT str_id, unnest(string_split(s, '')) AS ch FROM c WHERE s <> '') SELECT str_id, count(DISTINCT ch) AS n_fresh FROM x GROUP BY str_id")),
     "family_arrays": (
         _family,
-        f"""WITH c AS ({_FAMILY}), p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, s, i, {_longest("substr(s, 1, i + l - 1)")} AS n, {_longest("substr(s, 1, i)")} AS m FROM p)
+        f"""WITH c AS ({_FAMILY}), p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, s, i, {_longest("substr(s, 1, i + # - 1)")} AS n, {_longest("substr(s, 1, i)")} AS m FROM p)
       SELECT str_id, i::INT AS i, n::INT AS overlap_len, CASE WHEN n > 0 THEN list_min(list_filter(range(0, i), lambda k: substr(s, k + 1, n) = substr(s, i + 1, n))) ELSE -1 END::INT AS src, m::INT AS disjoint_len FROM a""",
     ),
     "run_hops": (_hops, "SELECT n AS str_id, n - 2 AS repair_hops, (n // 2 - 1) * (n // 2 - 1) AS shrink_hops_rightmost, 0::BIGINT AS shrink_hops_leftmost FROM (SELECT unnest([16::BIGINT, 32, 64, 128]) AS n)"),
-    "parse_ratio_by_lang": (
-        _ratio_by_language,
-        _with(
-            "docs",
-            f"""f(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHERE length(s) > 0 UNION ALL SELECT str_id, s, pos, greatest(1, {_longest("substr(s, 1, pos)", "pos")}) FROM (SELECT str_id, s, (pos + len)::INT AS pos FROM f WHERE pos + len < length(s))),
-        g(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHERE length(s) > 0 UNION ALL SELECT str_id, s, pos, greatest(1, {_longest("substr(s, 1, pos + l - 1)", "pos")}) FROM (SELECT str_id, s, (pos + len)::INT AS pos FROM g WHERE pos + len < length(s))),
-        u AS (SELECT str_id, count(*) AS n FROM f GROUP BY str_id), v AS (SELECT str_id, count(*) AS n FROM g GROUP BY str_id)
-      SELECT lang, sum(u.n)::BIGINT AS disjoint_factors, sum(v.n)::BIGINT AS overlap_factors, count(*) AS n_strings FROM documents d JOIN u ON u.str_id = d.doc_id JOIN v ON v.str_id = d.doc_id GROUP BY lang""",
-        ),
+    "parse_ratio": (_ratio, _with("dna", _BOTH)),
+    "parse_ratio_by_lang": (_ratio_by_language, None),
+    "density_by_label": (_by_label, None),
+    **{
+        f"density_{kind}": (
+            lambda s, d, kind=kind: relational.density(_customers(s, d), ["segment", "nation"], kind),
+            parse_sql("orders", tail=f"SELECT c_mktsegment AS segment, c_nationkey AS nation, count(*) AS n_factors, count(*) FILTER (WHERE NOT {_COPY}) AS n_fresh, grouping_id(c_mktsegment, c_nationkey)::INT AS level FROM {_CUSTOMER} GROUP BY {sql}"),
+        )
+        for kind, sql in (("rollup", "ROLLUP (c_mktsegment, c_nationkey)"), ("cube", "CUBE (c_mktsegment, c_nationkey)"), ("sets", "GROUPING SETS ((c_mktsegment), (c_nationkey))"))
+    },
+    "topk_factors": (_top, parse_sql("dna", tail=f"SELECT str_id, place::INT AS place, pos::INT AS pos, len::INT AS len FROM (SELECT *, row_number() OVER (PARTITION BY str_id ORDER BY len DESC, pos) AS place FROM f WHERE {_COPY}) WHERE place <= 3")),
+    "topk_global": (lambda s, d: relational.topk_global(local.factors(strings("dna")(s, d)), 20), parse_sql("dna", tail=f"SELECT str_id, pos::INT AS pos, len::INT AS len FROM f WHERE {_COPY} ORDER BY len DESC, str_id, pos LIMIT 20")),
+    "factor_dictionary": (_dictionary, parse_sql("dna", tail="SELECT substr(s, pos + 1, len) AS factor, count(*) AS n_uses FROM f GROUP BY 1")),
+    "factor_lengths": (lambda s, d: relational.length_histogram(local.factors(strings("dna")(s, d))), parse_sql("dna", tail=f"SELECT CASE WHEN {_COPY} THEN len ELSE 0 END::INT AS copied, count(*) AS n_factors FROM f GROUP BY 1")),
+    "factor_cover": (lambda s, d: relational.cover(native.positions(strings("events")(s, d)).select("str_id", "i"), local.factors(strings("events")(s, d))), parse_sql("events", tail="SELECT str_id, unnest(range(pos, pos + len))::INT AS i, k::INT AS k FROM f")),
+    "factor_starts": (lambda s, d: relational.starts(local.factors(strings("dna")(s, d))), parse_sql("dna", tail="SELECT str_id, k::INT AS k, pos::BIGINT AS start FROM f")),
+    "parse_common": (lambda s, d: relational.common(local.factors(strings("dna")(s, d)), local.factors(strings("dna")(s, d), "overlap")), None),
+    "shared_factors": (
+        lambda s, d: relational.shared_factors(local.factors(strings("protein")(s, d)), strings("protein")(s, d), 3),
+        parse_sql("protein", tail=f"SELECT factor, count(*) AS n_strings, min(str_id) AS first_id FROM (SELECT DISTINCT str_id, substr(s, pos + 1, len) AS factor FROM f WHERE len >= 3 AND {_COPY}) GROUP BY factor HAVING count(*) > 1"),
     ),
-    "density_by_label": (_by_label, parse_sql("docs", tail=", t AS (SELECT str_id, count(*) AS n, sum(len) AS m, max(len) AS x FROM f GROUP BY str_id) SELECT quality, toxic, count(*) AS n_strings, sum(n)::BIGINT AS n_factors, sum(m)::BIGINT AS n_symbols, max(x)::INT AS max_len FROM labels l JOIN t ON t.str_id = l.doc_id GROUP BY quality, toxic")),
-    "density_rollup": (_rollup, parse_sql("docs", tail="SELECT lang, source, count(*) AS n_factors, count(*) FILTER (WHERE NOT contains(substr(s, 1, pos), substr(s, pos + 1, 1))) AS n_fresh, grouping_id(lang, source)::INT AS level FROM f JOIN documents d ON d.doc_id = f.str_id GROUP BY ROLLUP (lang, source)")),
-    "topk_factors": (_top, parse_sql("docs", tail="SELECT str_id, place::INT AS place, pos::INT AS pos, len::INT AS len FROM (SELECT *, row_number() OVER (PARTITION BY str_id ORDER BY len DESC, pos) AS place FROM f WHERE contains(substr(s, 1, pos), substr(s, pos + 1, 1))) WHERE place <= 3")),
-    "factor_dictionary": (_dictionary, parse_sql("docs", tail="SELECT substr(s, pos + 1, len) AS factor, count(*) AS n_uses FROM f GROUP BY 1")),
     "arm_agreement": (_disagreements, None),
     "arm_counts": (_arm_counts, None),
-    "min_period_docs": (lambda s, d: native.min_period(strings("docs")(s, d)), _with("docs", "x AS (SELECT 1) SELECT str_id, list_min(list_filter(range(1, length(s) + 1), lambda p: substr(s, p + 1) = substr(s, 1, length(s) - p)))::INT AS min_period FROM c WHERE length(s) > 0")),
-    "suffix_order_docs": (lambda s, d: local.suffix_index(strings("docs")(s, d)).select("str_id", "rank", "pos"), _with("docs", "p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, (row_number() OVER (PARTITION BY str_id ORDER BY substr(s, i + 1) COLLATE \"binary\") - 1)::INT AS rank, i::INT AS pos FROM p")),
-    "suffix_order_native": (lambda s, d: native.suffix_order(strings("docs")(s, d)).select("str_id", F.col("rank").cast("int").alias("rank"), F.col("pos").cast("int").alias("pos")), _with("docs", "p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, (row_number() OVER (PARTITION BY str_id ORDER BY substr(s, i + 1) COLLATE \"binary\") - 1)::INT AS rank, i::INT AS pos FROM p")),
-    "bwt_docs": (lambda s, d: local.suffix_index(strings("docs")(s, d)).select("str_id", "rank", "bwt"), _with("docs", "p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, (row_number() OVER (PARTITION BY str_id ORDER BY substr(s, i + 1) COLLATE \"binary\") - 1)::INT AS rank, CASE WHEN i > 0 THEN substr(s, i, 1) END AS bwt FROM p")),
-    "lcp_docs": (
-        lambda s, d: local.suffix_index(strings("docs")(s, d)).select("str_id", "rank", "lcp"),
+    "min_period": (lambda s, d: native.min_period(strings("dna")(s, d)), _with("dna", "x AS (SELECT 1) SELECT str_id, list_min(list_filter(range(1, length(s) + 1), lambda p: substr(s, p + 1) = substr(s, 1, length(s) - p)))::INT AS min_period FROM c WHERE length(s) > 0")),
+    "suffix_order": (lambda s, d: local.suffix_index(strings("dna")(s, d)).select("str_id", "rank", "pos"), _with("dna", _SUFFIXES + "i::INT AS pos FROM p")),
+    "suffix_order_native": (lambda s, d: native.suffix_order(strings("events")(s, d)).select("str_id", F.col("rank").cast("int").alias("rank"), F.col("pos").cast("int").alias("pos")), _with("events", _SUFFIXES + "i::INT AS pos FROM p")),
+    "bwt": (lambda s, d: local.suffix_index(strings("dna")(s, d)).select("str_id", "rank", "bwt"), _with("dna", _SUFFIXES + "CASE WHEN i > 0 THEN substr(s, i, 1) END AS bwt FROM p")),
+    "lcp": (
+        lambda s, d: local.suffix_index(strings("dna")(s, d)).select("str_id", "rank", "lcp"),
         _with(
-            "docs",
+            "dna",
             """p AS (SELECT str_id, substr(s, i + 1) AS t FROM (SELECT str_id, s, unnest(range(length(s))) AS i FROM c)),
       r AS (SELECT str_id, t, row_number() OVER w - 1 AS rank, lag(t) OVER w AS u FROM p WINDOW w AS (PARTITION BY str_id ORDER BY t COLLATE "binary"))
       SELECT str_id, rank::INT AS rank, coalesce(list_max(list_filter(range(1, least(length(t), length(u)) + 1), lambda l: substr(t, 1, l) = substr(u, 1, l))), 0)::INT AS lcp FROM r""",
         ),
     ),
-    "backward_search_count": (lambda s, d: local.search_counts(strings("docs")(s, d), _PATTERNS), _with("docs", f"q AS (SELECT unnest({_PATTERNS}) AS pattern) SELECT str_id, pattern, len(list_filter(range(1, length(s) + 1), lambda k: substr(s, k, length(pattern)) = pattern))::BIGINT AS n_found FROM c, q")),
+    "backward_search_count": (lambda s, d: local.search_counts(strings("docs")(s, d), _PATTERNS), _with("docs", f"q AS (SELECT unnest({_PATTERNS}) AS pattern) SELECT str_id, pattern, ((length(s) - length(replace(s, pattern, ''))) // length(pattern))::BIGINT AS n_found FROM c, q WHERE s IS NOT NULL")),
 }
 
 

@@ -41,7 +41,7 @@ def english(spark, sf_dir, cap=None, skip=0) -> DataFrame:
     return column_strings(table(spark, sf_dir, "documents").where("lang = 'en'"), "doc_id", "text", cap, skip)
 
 
-def pages(spark, sf_dir, cap=None, skip=128) -> DataFrame:
+def pages(spark, sf_dir, cap=None, skip=0) -> DataFrame:
     return column_strings(table(spark, sf_dir, "pages"), "page_id", "html", cap, skip)
 
 
