@@ -2,12 +2,14 @@
 
 Merges are taken from an agenda, best score first and leftmost among equals, as the public model defines them. With
 dropout, a candidate merge (two neighbouring symbols, by their places in the unit) is skipped for good when a keyed
-hash of seed, unit and places falls below the rate; the choice depends on nothing else, so a run can be repeated
-anywhere, and another seed or variant gives another segmentation. Every segmentation decodes to the same text.
+hash of seed, document key, index of the unit in the text and places falls below the rate. Every occurrence of a word
+is thus decided by itself; the choice depends on nothing else, so a run can be repeated anywhere, and another seed,
+document or place gives another segmentation. Every segmentation decodes to the same text.
 
-No merge crosses the start of a run of spaces or a line feed, so a text falls into units that repeat a lot. New units
-are merged together in numpy, one merge a step for all units of the same length; very long ones take a heap. A
-document's variant is a hash of its key, so that different documents split the same word in different ways.
+No merge crosses the start of a run of spaces or a line feed, so a text falls into units that repeat a lot. All merges
+that can ever come up in a unit are listed once; which of them an occurrence skips determines its segmentation, so
+that segmentations are kept by unit and skipped merges, which changes no result. What isn't kept yet is merged
+together in numpy, one merge a step for all units of the same length; very long units take a heap.
 
 Defined cases: a null or empty text has no ids and decodes to an empty text; characters outside the vocabulary (and
 the space mark itself) become bytes; repeated rows give a row each; other columns aren't read.
@@ -19,6 +21,7 @@ import heapq
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -28,8 +31,11 @@ from pyspark.sql import functions as F
 from strfac.llm.common import small_batches, steady, table, vocabulary_path
 
 MODEL = "piece_bpe_32k.model"
-RATE, SEED, VARIANTS = 0.1, 20240229, 2
+RATE, SEED = 0.1, 20240229
+#: Segmentations that a worker keeps; of units, half as many.
 CACHE_UNITS = 600_000
+#: Occurrences looked up at a time, and the most merges of a unit that a mask can tell apart.
+BLOCK, MASK_BITS = 65_536, 63
 #: Longer units are merged one by one with a heap.
 LONG = 48
 SPACE = "▁"
@@ -43,21 +49,28 @@ def _mix(x):
     return x ^ (x >> _U(31))
 
 
-def _skips(unit_keys: np.ndarray, start: np.ndarray, mid: np.ndarray, end: np.ndarray, rate: float) -> np.ndarray:
-    """Whether the merge of the symbols [start, mid) and [mid, end) of a unit is skipped."""
-    with np.errstate(over="ignore"):
-        h = _mix(_mix(_mix(unit_keys + start.astype(_U)) + mid.astype(_U)) + end.astype(_U))
-    return h < _U(min(int(rate * 2**64), 2**64 - 1))
+def _places(start: np.ndarray, mid: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """A number for the merge of the symbols [start, mid) and [mid, end)."""
+    return ((start.astype(_U) << _U(42)) + (mid.astype(_U) << _U(21)) + end.astype(_U)) * _U(0x9E3779B97F4A7C15)
+
+
+def _skips(keys: np.ndarray, places: np.ndarray, rate: float) -> np.ndarray:
+    """Whether the merges at these places are skipped in the occurrences with these keys."""
+    return _mix(keys + places) < _U(min(int(rate * 2**64), 2**64 - 1))
+
+
+def _grown(x: np.ndarray, n: int) -> np.ndarray:
+    return x if n <= len(x) else np.concatenate([x, np.zeros(max(n, 2 * len(x)) - len(x), x.dtype)])
 
 
 class Merger:
     """The model's pieces as tables: merged piece and its place in the order for each pair of pieces."""
 
-    def __init__(self, file: str, rate: float, seed: int, variants: int):
+    def __init__(self, file: str, rate: float, seed: int, cached: int = CACHE_UNITS):
         import sentencepiece
 
         sp = sentencepiece.SentencePieceProcessor(model_file=vocabulary_path(file))
-        self.size, self.rate, self.seed, self.variants = sp.get_piece_size(), rate, seed, variants
+        self.size, self.rate, self.seed, self.cached = sp.get_piece_size(), rate, seed, cached
         self.pieces = [sp.id_to_piece(i) for i in range(self.size)]
         plain = [i for i in range(self.size) if not (sp.is_byte(i) or sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i))]
         ids = {self.pieces[i]: i for i in plain}
@@ -71,8 +84,18 @@ class Merger:
         self.pair_order = np.array([x[1] for x in pairs] + [_NONE])
         self.pair_merged = np.array([x[2] for x in pairs] + [0])
         self.texts = [p.replace(SPACE, " ") for p in self.pieces]
-        self.known: list[dict[str, bytes]] = [{} for _ in range(variants)]
-        self.variant_keys = [int(k) for k in _mix(np.arange(variants, dtype=_U) + _U(seed * 1_000_003))]
+        self.merged = frozenset(self.pieces[i] for i in set(self.pair_merged[:-1].tolist()))
+        self.longest = max(map(len, self.merged))
+        self.known: dict[int, dict[str, bytes]] = {}
+        self.segmented: dict[tuple[int, int], bytes] = {}
+        self.forget()
+
+    def forget(self) -> None:
+        """Empties the list of units and what is kept by it."""
+        self.index: dict[str, int] = {}
+        self.segmented.clear()
+        self.first, self.n_merges, self.direct = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(1024, bool)
+        self.merge_places, self.n_places = np.zeros(16_384, _U), 0
 
     def symbols(self, unit: str) -> np.ndarray:
         """Ids of a unit's characters, -1 outside the vocabulary; the space mark counts at the front only."""
@@ -82,9 +105,18 @@ class Merger:
         ids[(codes == ord(SPACE)) & (np.arange(len(codes)) >= len(unit) - len(unit.lstrip(SPACE)))] = -1
         return ids
 
-    def unit_key(self, unit: str, variant: int) -> int:
+    def unit_key(self, unit: str, place: int) -> int:
+        """A key for a unit that stands in no text."""
         raw = unit.encode("utf-8")
-        return (zlib.crc32(raw) << 32 | zlib.adler32(raw)) ^ self.variant_keys[variant]
+        return (zlib.crc32(raw) << 32 | zlib.adler32(raw)) ^ int(self.occurrence_keys([place], np.array([1]))[0])
+
+    def occurrence_keys(self, keys: list[int | None], sizes: np.ndarray) -> np.ndarray:
+        """A key for each unit of texts with these keys and numbers of units, from the text's key and the unit's index."""
+        own = np.array([k or 0 for k in keys], np.int64).astype(_U)
+        missing = np.array([k is None for k in keys], _U)
+        text = _mix(_mix(own + _U(self.seed * 1_000_003 % 2**64)) + missing)
+        inner = np.arange(int(sizes.sum())) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+        return _mix(np.repeat(text, sizes) + inner.astype(_U) * _U(0xD1B54A32D192ED03))
 
     def orders(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         key = np.where((left < 0) | (right < 0), np.int64(2**62) - 1, left * self.size + right)
@@ -101,7 +133,7 @@ class Merger:
             end = np.full(len(some), length)
             inner = a + 2 < ids.shape[1]
             end[inner] = start[r[inner], a[inner] + 2]
-            order[some[_skips(keys[r], start[r, a], start[r, a + 1], end, self.rate)]] = _NONE
+            order[some[_skips(keys[r], _places(start[r, a], start[r, a + 1], end), self.rate)]] = _NONE
         return order, merged
 
     def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray) -> list[bytes]:
@@ -156,7 +188,7 @@ class Merger:
             order, merged = self.orders(np.array([ids[x] for x in a]), np.array([ids[x] for x in b]))
             ok = order < _NONE
             if self.rate > 0:
-                ok &= ~_skips(unit, a, b, ends, self.rate)
+                ok &= ~_skips(unit, _places(a, b, ends), self.rate)
             for k in np.flatnonzero(ok):
                 heapq.heappush(agenda, (int(order[k]), lefts[k], int(b[k]), int(ends[k]), int(merged[k])))
 
@@ -181,25 +213,96 @@ class Merger:
             out += [i] if i >= 0 else [self.byte_ids[b] for b in unit[at].encode("utf-8")]
         return np.array(out, "<i4").tobytes()
 
-    def learn(self, units: set[str], variant: int) -> None:
-        known = self.known[variant]
-        new = [u for u in units if u not in known]
-        if len(known) + len(new) > CACHE_UNITS // self.variants:
-            known.clear()
-            new = list(units)
-        by_length: dict[int, list[str]] = {}
-        for u in new:
-            by_length.setdefault(min(len(u), LONG + 1), []).append(u)
+    def learn(self, units: set[str], place: int) -> None:
+        """Merges units that stand in no text, under their keys."""
+        own = list(units)
+        self.known.setdefault(place, {}).update(zip(own, self.merge(own, np.array([self.unit_key(u, place) for u in own], _U))))
+
+    def merge(self, units: list[str], keys: np.ndarray) -> list[bytes]:
+        """The ids of units, each with the skipped merges of its key."""
+        out: list[bytes] = [b""] * len(units)
+        by_length: dict[int, list[int]] = {}
+        for k, u in enumerate(units):
+            by_length.setdefault(0 if u[0] == "\x00" else min(len(u), LONG + 1), []).append(k)
         for length, group in by_length.items():
-            if length > LONG:
-                for u in group:
-                    known[u] = self.with_bytes(u, *self.one_long(self.symbols(u), self.unit_key(u, variant)))
+            if length == 0 or length > LONG:
+                for k in group:
+                    out[k] = self.plain_bytes(units[k][1:], int(keys[k])) if length == 0 else self.with_bytes(units[k], *self.one_long(self.symbols(units[k]), int(keys[k])))
                 continue
             for at in range(0, len(group), 8192):
                 part = group[at : at + 8192]
-                flat = self.symbols_of(part, length)
-                keys = np.array([self.unit_key(u, variant) for u in part], _U)
-                known.update(zip(part, self.same_length(part, flat, keys)))
+                own = [units[k] for k in part]
+                for k, ids in zip(part, self.same_length(own, self.symbols_of(own, length), keys[part])):
+                    out[k] = ids
+        return out
+
+    def possible(self, unit: str) -> list[tuple[int, int, int]]:
+        """Start, middle and end of every merge that can come up in a unit, whatever else is skipped."""
+        n, out = len(unit), []
+        to, since = [0] * (n + 1), [0] * (n + 1)  # bits: ends of the symbols from here, starts of those up to here
+        for i, known in enumerate((self.symbols(unit) >= 0).tolist()):
+            if known:
+                to[i], since[i + 1] = 1 << (i + 1), 1 << i
+        for width in range(2, min(n, self.longest) + 1):
+            for a in range(n - width + 1):
+                e = a + width
+                if (middles := to[a] & since[e]) and unit[a:e] in self.merged:
+                    to[a] |= 1 << e
+                    since[e] |= 1 << a
+                    while middles:
+                        low = middles & -middles
+                        out.append((a, low.bit_length() - 1, e))
+                        middles ^= low
+        return out
+
+    def places_of(self, units: list[str]) -> np.ndarray:
+        """Where units stand in the list of units, which takes in new ones with their possible merges."""
+        new = [u for u in dict.fromkeys(units) if u not in self.index]
+        if len(self.index) + len(new) > self.cached // 2:
+            self.forget()
+            new = list(dict.fromkeys(units))
+        if new:
+            base = len(self.index)
+            self.first, self.n_merges, self.direct = (_grown(x, base + len(new)) for x in (self.first, self.n_merges, self.direct))
+            self.index.update(zip(new, range(base, base + len(new))))
+            found: list[tuple[int, int, int]] = []
+            for k, u in enumerate(new, base):
+                special = u[0] == "\x00" or self.rate > 0 and len(u) > LONG
+                own = [] if special or self.rate <= 0 else self.possible(u)
+                self.direct[k] = special or len(own) > MASK_BITS
+                own = [] if self.direct[k] else own
+                self.first[k], self.n_merges[k] = self.n_places + len(found), len(own)
+                found += own
+            if found:
+                self.merge_places = _grown(self.merge_places, self.n_places + len(found))
+                self.merge_places[self.n_places : self.n_places + len(found)] = _places(*np.array(found).T)
+                self.n_places += len(found)
+        return np.fromiter(map(self.index.__getitem__, units), np.int64, len(units))
+
+    def segment(self, units: list[str], keys: np.ndarray) -> list[bytes]:
+        """The ids of occurrences: kept ones by the unit and the merges that its key skips; others are merged now."""
+        at = self.places_of(units)
+        size, masks = self.n_merges[at], np.zeros(len(units), np.int64)
+        row = np.repeat(np.arange(len(units)), size)
+        bit = np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)
+        skipped = np.flatnonzero(_skips(keys[row], self.merge_places[self.first[at][row] + bit], self.rate))
+        if len(skipped):
+            row, bit = row[skipped], bit[skipped]
+            begin = np.flatnonzero(np.diff(row, prepend=-1))
+            masks[row[begin]] = np.bitwise_or.reduceat(np.int64(1) << bit, begin)
+        direct = np.flatnonzero(self.direct[at])
+        masks[direct] = -1 - direct  # each for itself
+        own = list(zip(at.tolist(), masks.tolist()))
+        new = {p: k for k, p in enumerate(own) if p not in self.segmented}
+        if len(self.segmented) + len(new) > self.cached:
+            self.segmented.clear()
+            new = {p: k for k, p in enumerate(own)}
+        which = list(new.values())
+        self.segmented.update(zip(new, self.merge([units[k] for k in which], keys[which])))
+        out = list(map(self.segmented.__getitem__, own))
+        for k in direct.tolist():
+            del self.segmented[own[k]]
+        return out
 
     def symbols_of(self, units: list[str], length: int) -> np.ndarray:
         codes = np.frombuffer("".join(units).encode("utf-32-le"), np.uint32).astype(np.int64).reshape(len(units), length)
@@ -237,18 +340,20 @@ class Merger:
             out.append(marks)
         return out
 
-    def encode(self, texts: list[str | None], variants: list[int]) -> list[bytes]:
-        """The ids of each text as little-endian 32-bit integers."""
+    def encode(self, texts: list[str | None], keys: list[int | None]) -> list[bytes]:
+        """The ids of each text as little-endian 32-bit integers; a text's key and the index of a unit in it decide what is skipped there."""
         split = [self.units(t or "") for t in texts]
-        for v in set(variants):
-            self.learn({u for s, w in zip(split, variants) if w == v for u in s if u[0] != "\x00"}, v)
-        return [b"".join(known[u] if u[0] != "\x00" else self.plain_bytes(u[1:]) for u in s) for s, known in zip(split, (self.known[v] for v in variants))]
+        sizes = np.fromiter(map(len, split), np.int64, len(split))
+        flat, own, out = list(chain.from_iterable(split)), self.occurrence_keys(keys, sizes), []
+        for at in range(0, len(flat), BLOCK):
+            out += self.segment(flat[at : at + BLOCK], own[at : at + BLOCK])
+        return [b"".join(out[e - n : e]) for n, e in zip(sizes.tolist(), np.cumsum(sizes).tolist())]
 
-    def plain_bytes(self, unit: str) -> bytes:
+    def plain_bytes(self, unit: str, key: int) -> bytes:
         """A unit that starts with the space mark as a character: that character as bytes, the rest as a unit of its own."""
         n = len(unit) - len(unit.lstrip(SPACE))
         head = np.array([self.byte_ids[b] for b in unit[:n].encode("utf-8")], "<i4").tobytes()
-        return head if n == len(unit) else head + self.with_bytes(unit[n:], *self.one_long(self.symbols(unit[n:]), self.unit_key(unit[n:], 0)))
+        return head if n == len(unit) else head + self.with_bytes(unit[n:], *self.one_long(self.symbols(unit[n:]), key))
 
     def decode(self, packed: bytes) -> str:
         ids = np.frombuffer(packed, "<i4")
@@ -264,23 +369,19 @@ class Merger:
 
 
 @lru_cache(4)
-def merger(file: str = MODEL, rate: float = RATE, seed: int = SEED, variants: int = VARIANTS) -> Merger:
-    return Merger(file, rate, seed, variants)
-
-
-def variant_of(key: int | None, seed: int, variants: int) -> int:
-    return zlib.crc32(f"{seed}:{key}".encode()) % variants
+def merger(file: str = MODEL, rate: float = RATE, seed: int = SEED) -> Merger:
+    return Merger(file, rate, seed)
 
 
-def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", file: str = MODEL, rate: float = RATE, seed: int = SEED, variants: int = VARIANTS, with_ids: bool = True) -> DataFrame:
+def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", file: str = MODEL, rate: float = RATE, seed: int = SEED, with_ids: bool = True) -> DataFrame:
     """One row per text: key, (``with_ids``) ids, n_ids, ids_crc32, lossless (decoding gives the text back)."""
     small_batches(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = merger(file, rate, seed, variants)
+        m = merger(file, rate, seed)
         for batch in batches:
             keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            packed = m.encode(texts, [variant_of(k, seed, variants) for k in keys])
+            packed = m.encode(texts, keys)
             ids = [pa.array([np.frombuffer(p, "<i4") for p in packed], pa.list_(pa.int32()))] if with_ids else []
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), *ids, pa.array([len(p) // 4 for p in packed], pa.int64()), pa.array([zlib.crc32(p) for p in packed], pa.int64()), pa.array([m.decode(p) == (t or "") for p, t in zip(packed, texts)], pa.bool_())],

@@ -246,6 +246,24 @@ def test_merge_dropout(docs):
     assert all(r.lossless for r in subword_dropout.encode(docs).collect())
 
 
+def test_merge_dropout_is_drawn_for_each_occurrence():
+    unit, n = "▁international", 2000
+    m = subword_dropout.Merger(subword_dropout.MODEL, 0.1, 1)
+    cuts = lambda p: [m.pieces[i] for i in np.frombuffer(p, "<i4")]
+    text = " ".join([unit[1:]] * n)
+    one, other = m.encode([text], [7])[0], m.encode([text], [8])[0]
+    assert m.decode(one) == m.decode(other) == text and one != other and m.encode([text], [7])[0] == one
+    split = Counter(tuple(x.split()) for x in " ".join(cuts(one)).replace("▁", "| ▁").split("| ") if x)
+    assert len(split) > 20 and max(split.values()) < n
+    # what is kept never changes a result: every occurrence equals its own merge, even with hardly anything kept
+    small = subword_dropout.Merger(subword_dropout.MODEL, 0.1, 1, 2)
+    texts = [prose(300), "a▁b ▁c\n▁d " + "internationalization " * 5, "x" * 300 + " " + "ab" * 24]
+    for keys in ([1, 2, None], [4, 5, 6]):
+        own = [u for t in texts for u in m.units(t)]
+        merged = m.merge(own, m.occurrence_keys(keys, np.array([len(m.units(t)) for t in texts])))
+        assert b"".join(m.encode(texts, keys)) == b"".join(merged) == b"".join(small.encode(texts, keys))
+
+
 def test_word_coding_equals_the_tokenizer():
     from strfac.llm.wordcode import WordCoder
 
