@@ -9,7 +9,8 @@ labelled pages are ``N_LABELLED`` generated ones, of layouts that mark their par
 classes, ids, roles).
 
 Defined cases: null or empty html gives an empty text; broken markup is read as far as it goes (end tags without a
-start are skipped, open elements end with the page); character references are decoded, any run of white space inside a
+start are skipped, open elements end with the page); only what scripts, styles, the head and titles hold is left out, and
+only an open script or style reaches to the end of the page; character references are decoded, any run of white space inside a
 block (line breaks by element too) becomes one space, blocks are joined by one line feed; repeated rows give a row
 each; other columns aren't read.
 """
@@ -35,14 +36,18 @@ STEPS, RATE, DECAY = 150, 0.5, 1e-3
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>""", re.S)
 _ATTRIBUTE = re.compile(r"""(?:^|[\s"'/])(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
 _NAME = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
-# Elements without an end tag; raw elements; inline elements; elements whose start ends an open paragraph.
+# Elements without an end tag; raw elements, the first two up to the end of the page if left open; drawings and formulas; others that may be written without content; inline elements; elements whose start ends an open paragraph.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template svg math iframe object canvas textarea select title head".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var ruby rt rp nobr button".split())
+TO_THE_END = frozenset("script style".split())
+RAW = TO_THE_END | {"title", "head"}
+FOREIGN = frozenset("svg math".split())
+CONTROLS = frozenset("select textarea".split())
+EMPTY_IF_MARKED = frozenset("iframe object canvas noscript template title head".split()) | FOREIGN | CONTROLS
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var ruby rt rp nobr button noscript template svg math iframe object canvas".split())
 CLOSES_ITSELF = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",), "p": ("p",)}
 SCOPES = frozenset("ul ol dl table article section div body html main nav aside form header footer blockquote".split())
 # Kinds of elements, and words of classes, ids and roles by what they tell.
-TAGS = {"article": "article", "main": "main", "p": "p", "nav": "nav", "menu": "nav", "header": "header", "footer": "footer", "aside": "aside", "form": "form", "fieldset": "form", "dialog": "aside", "ul": "list", "ol": "list", "dl": "list", "li": "item", "dt": "item", "dd": "item", "div": "div", "section": "section", "blockquote": "quote", "pre": "quote", "figure": "figure", "figcaption": "figure", "table": "table", "tr": "table", "td": "cell", "th": "cell", "tbody": "table", "thead": "table", "body": "body", "html": "body", "#root": "body", **{f"h{i}": "heading" for i in range(1, 7)}}
+TAGS = {"article": "article", "main": "main", "p": "p", "nav": "nav", "menu": "nav", "header": "header", "footer": "footer", "aside": "aside", "form": "form", "fieldset": "form", "select": "form", "textarea": "form", "dialog": "aside", "ul": "list", "ol": "list", "dl": "list", "li": "item", "dt": "item", "dd": "item", "div": "div", "section": "section", "blockquote": "quote", "pre": "quote", "figure": "figure", "figcaption": "figure", "table": "table", "tr": "table", "td": "cell", "th": "cell", "tbody": "table", "thead": "table", "body": "body", "html": "body", "#root": "body", **{f"h{i}": "heading" for i in range(1, 7)}}
 WORDS = {
     "ad": "ad ads advert adverts advertisement advertising sponsor sponsored promo promoted promotion banner dfp adsense".split(),
     "nav": "nav navbar navigation menu menubar breadcrumb breadcrumbs pagination pager toc tabs links skip topbar".split(),
@@ -76,7 +81,7 @@ def parse(source: str | None) -> Page:
     page, source = Page(), source or ""
     open_: list[tuple[str, int]] = [("#root", 0)]  # element, its block (inline elements share their block's)
     buffer: list[str] = []
-    link_depth = linked = at = 0
+    link_depth = foreign_depth = linked = at = 0
 
     def flush() -> None:
         nonlocal linked
@@ -96,10 +101,11 @@ def parse(source: str | None) -> Page:
                 linked += len(part)
 
     def close(k: int) -> None:
-        nonlocal link_depth
-        if any(t not in INLINE for t, _ in open_[k:]):
+        nonlocal link_depth, foreign_depth
+        if open_[-1][1] != open_[k - 1][1]:
             flush()
         link_depth -= sum(t == "a" for t, _ in open_[k:])
+        foreign_depth -= sum(t in FOREIGN for t, _ in open_[k:])
         del open_[k:]
 
     while True:
@@ -126,20 +132,26 @@ def parse(source: str | None) -> Page:
             if tag == "hr":
                 flush()
             continue
+        attributes = m[3] if m[2] else m[6]
+        if attributes.endswith("/") and (foreign_depth or tag in EMPTY_IF_MARKED):
+            continue
         if tag in RAW:
             end = re.compile(f"</{tag}\\s*>", re.I).search(source, at)
-            if tag == "head" and not end:  # left open: the body ends it
-                end = re.compile("(?=<body)", re.I).search(source, at)
-            at = end.end() if end else len(source)
+            if tag == "head":  # left open: the body ends it
+                body = re.compile("(?=<body)", re.I).search(source, at)
+                end = min((e for e in (end, body) if e), key=lambda e: e.start(), default=None)
+            if end or tag in TO_THE_END:
+                at = end.end() if end else len(source)
             continue
-        attributes = m[3] if m[2] else m[6]
-        if tag in INLINE:
-            if tag == "a":
-                link_depth += 1
+        if foreign_depth and tag in TAGS:  # a block ends a drawing or formula that is left open
+            close(next(k for k, (t, _) in enumerate(open_) if t in FOREIGN))
+        if tag in INLINE or foreign_depth:
+            link_depth += tag == "a"
+            foreign_depth += tag in FOREIGN
             open_.append((tag, open_[-1][1]))
             continue
         ends = CLOSES_ITSELF.get(tag, ("p",))
-        for k in range(len(open_) - 1, 0, -1):
+        for k in range(len(open_) - 1, 0, -1) if tag not in CONTROLS else ():
             if open_[k][0] in ends or open_[k][0] == "p":
                 close(k)
                 break

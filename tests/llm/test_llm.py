@@ -300,6 +300,17 @@ def test_html_model(spark):
     assert got[1].text == "T & U\nOne two three.\nFour five six seven." and got[2].text == "" and got[3].n_chars == 0
 
 
+def test_html_loses_no_text_behind_odd_elements():
+    words = lambda h: " ".join(t for _, t, _ in html_extract.parse(h).runs)
+    for e in ("svg", "math", "iframe", "canvas", "noscript", "select", "object", "textarea", "template"):
+        for start in (f"<{e} x=y />", f"<{e}/>", f"<{e}>"):
+            assert words(f"<body><nav>{start}</nav><p>One two.</p><footer><{e}></{e}>end</footer>") == "One two. end", start
+    assert words("<p>If <math><mi>x</mi><mo>=</mo><mn>2</mn></math> then<p>more") == "If x=2 then more"
+    assert len(html_extract.parse("<p>a <math><mi>x</mi></math> b <svg><path d=z /></svg> c").runs) == 1
+    assert words("<head><title>t<p>a<body><p>b</p>") == "b" and words("<title>a<p>b") == "a b"
+    assert words("<p>a<script>x<p>b") == "a" and words("<p>a<style>x</style>b") == "ab"
+
+
 def test_sum_product_by_enumeration():
     page = html_extract.parse("<div><p>a b c.</p><ul><li>x</li><li><a href=q>y</a></li></ul></div>")
     forest = html_extract.Forest([page])
