@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterable, Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
@@ -9,72 +11,92 @@ from pyspark.sql import functions as F
 
 from strfac.functions import kernels as K
 
+#: Symbols that go through the kernels at once; a longer string goes alone.
+BATCH_SYMBOLS = 1 << 18
+
 _FACTOR = "array<struct<pos:int,len:int,src:int,literal:string>>"
 
 
-def _arrays(s: pd.Series) -> tuple[K.Batch, np.ndarray, np.ndarray]:
-    b = K.Batch([x or "" for x in s]).sort_suffixes()
-    length, src = b.neighbour_lean()
-    return b, length, K.leftmost_lifting(length, src)
+def _groups(s: pd.Series) -> Iterator[list[str | None]]:
+    """Rows of an Arrow batch, as many at a time as the kernels take."""
+    rows, size = [], 0
+    for x in s:
+        if rows and size + len(x or "") > BATCH_SYMBOLS:
+            yield rows
+            rows, size = [], 0
+        rows.append(x)
+        size += len(x or "")
+    if rows:
+        yield rows
+
+
+def _by_groups(run: Callable[[list[str]], Iterable], dtype=object) -> Callable[[pd.Series], pd.Series]:
+    """A vectorised function from one over lists of strings; null in, null out."""
 
+    def whole(s: pd.Series) -> pd.Series:
+        out = []
+        for rows in _groups(s):
+            out += [None if x is None else y for x, y in zip(rows, run([x or "" for x in rows]))]
+        return pd.Series(out, dtype=dtype)
 
-def _listed(s: pd.Series, parts) -> pd.Series:
-    return pd.Series([None if x is None else p for x, p in zip(s, parts)])
+    return whole
 
 
 def _links(values: np.ndarray) -> list:
     return [None if v < 0 else v for v in values.tolist()]
 
 
-def register(spark: SparkSession) -> None:
-    def overlap_len(s: pd.Series) -> pd.Series:
-        b, length, _ = _arrays(s)
-        return _listed(s, [x.tolist() for x in b.split(length)])
+def _arrays(texts: list[str], disjoint: bool) -> tuple[K.Batch, np.ndarray, np.ndarray]:
+    b = K.Batch(texts).sort_suffixes()
+    length, src = b.neighbour_lean()
+    src = K.leftmost_lifting(length, src)
+    if disjoint:
+        length, src, _ = K.shrink_frontier(length, src)
+    return b, length, np.where(length > 0, src, K.NONE)
 
-    def overlap_src(s: pd.Series) -> pd.Series:
-        b, _, src = _arrays(s)
-        return _listed(s, [_links(x) for x in b.split(b.own(src))])
 
-    def disjoint_len(s: pd.Series) -> pd.Series:
-        b, length, src = _arrays(s)
-        return _listed(s, [x.tolist() for x in b.split(K.shrink_frontier(length, src)[0])])
+def _lengths(disjoint: bool):
+    def run(texts):
+        b, length, _ = _arrays(texts, disjoint)
+        return [x.tolist() for x in b.split(length)]
+
+    return run
 
-    def disjoint_src(s: pd.Series) -> pd.Series:
-        b, length, src = _arrays(s)
-        length, src, _ = K.shrink_frontier(length, src)
-        return _listed(s, [_links(x) for x in b.split(b.own(np.where(length > 0, src, K.NONE)))])
-
-    def parsed(which: str):
-        def run(s: pd.Series) -> pd.Series:
-            texts = [x or "" for x in s]
-            if which == "mirrored":
-                found = K.mirrored([np.array([ord(c) for c in x], np.int64) for x in texts])
-            else:
-                b, length, src = _arrays(s)
-                if which == "disjoint":
-                    length, src, _ = K.shrink_frontier(length, src)
-                found = [[(int(p - base), int(length[p]), int(src[p] - base)) for p in own.tolist()] for own, base in zip(K.walk(b, length), b.start[:-1].tolist())]
-            return _listed(s, [[{"pos": p, "len": max(1, n), "src": q if n else None, "literal": None if n else x[p]} for p, n, q in own] for x, own in zip(texts, found)])
-
-        return run
-
-    def factor_count(s: pd.Series) -> pd.Series:
-        b, length, src = _arrays(s)
-        length, _, _ = K.shrink_frontier(length, src)
-        return pd.Series([None if x is None else len(w) for x, w in zip(s, K.walk(b, length))], dtype="Int64")
 
+def _sources(disjoint: bool):
+    def run(texts):
+        b, _, src = _arrays(texts, disjoint)
+        return [_links(x) for x in b.split(b.own(src))]
+
+    return run
+
+
+def _factors(which: str):
+    def run(texts):
+        found = K.mirrored([np.frombuffer(t.encode("utf-32-le"), np.uint32).astype(np.int64) for t in texts]) if which == "mirrored" else K.parsed(*_arrays(texts, which == "disjoint"))
+        return [[{"pos": p, "len": max(1, n), "src": q if n else None, "literal": None if n else t[p]} for p, n, q in own] for t, own in zip(texts, found.lists())]
+
+    return run
+
+
+def _counts(texts):
+    b, length, _ = _arrays(texts, True)
+    return [len(w) for w in K.walk(b, length)]
+
+
+def register(spark: SparkSession) -> None:
     def decode_factors(a: pd.Series) -> pd.Series:
         return pd.Series([None if x is None else K.decode([(f["len"], f["src"], f["literal"]) for f in x]) for x in a])
 
     for name, run, kind in (
-        ("overlap_len", overlap_len, "array<int>"),
-        ("overlap_src", overlap_src, "array<int>"),
-        ("disjoint_len", disjoint_len, "array<int>"),
-        ("disjoint_src", disjoint_src, "array<int>"),
-        ("disjoint_factors", parsed("disjoint"), _FACTOR),
-        ("overlap_factors", parsed("overlap"), _FACTOR),
-        ("mirrored_factors", parsed("mirrored"), _FACTOR),
-        ("factor_count", factor_count, "int"),
+        ("overlap_len", _by_groups(_lengths(False)), "array<int>"),
+        ("overlap_src", _by_groups(_sources(False)), "array<int>"),
+        ("disjoint_len", _by_groups(_lengths(True)), "array<int>"),
+        ("disjoint_src", _by_groups(_sources(True)), "array<int>"),
+        ("disjoint_factors", _by_groups(_factors("disjoint")), _FACTOR),
+        ("overlap_factors", _by_groups(_factors("overlap")), _FACTOR),
+        ("mirrored_factors", _by_groups(_factors("mirrored")), _FACTOR),
+        ("factor_count", _by_groups(_counts, "Int64"), "int"),
         ("decode_factors", decode_factors, "string"),
     ):
         spark.udf.register(name, F.pandas_udf(run, kind))

@@ -77,7 +77,8 @@ def arrays(df: DataFrame, builder: str = "neighbour_lean", links: str = "leftmos
         if disjoint == "shrink":
             d_len, d_src, _ = K.shrink_frontier(length, src)
         elif disjoint == "shrink_inplace":
-            d_len, d_src, _ = K.shrink_inplace(length, src)
+            d_len, d_src = length.copy(), src.copy()
+            K.shrink_blocks(d_len, d_src)
         else:
             d_len, d_src = getattr(b, disjoint)()
         d_src = np.where(d_len > 0, d_src, K.NONE)
@@ -87,14 +88,14 @@ def arrays(df: DataFrame, builder: str = "neighbour_lean", links: str = "leftmos
     return _run(df, kernel, ARRAYS)
 
 
-def _factor_rows(ids, strings, factors):
-    """Columns of FACTORS from (start, length, source or NONE) lists; length 0 marks a fresh symbol."""
-    rows = [(i, k, pos, max(1, n), None if n == 0 else src, s[pos] if n == 0 else None, n == 0) for i, s, own in zip(ids, strings, factors) for k, (pos, n, src) in enumerate(own)]
-    return list(zip(*rows)) or [()] * 7
-
-
-def walked(b: K.Batch, length: np.ndarray, src: np.ndarray) -> list[list[tuple[int, int, int]]]:
-    return [[(int(p - base), int(length[p]), int(src[p] - base)) for p in own.tolist()] for own, base in zip(K.walk(b, length), b.start[:-1].tolist())]
+def _factor_rows(ids, strings, found: K.Parse):
+    """Columns of FACTORS."""
+    fresh = found.length == 0
+    literals = np.full(len(found), None, object)
+    some = np.flatnonzero(fresh)
+    literals[some] = [strings[w][p] for w, p in zip(found.who[some].tolist(), found.pos[some].tolist())]
+    own = pa.array(ids, pa.int64()).take(pa.array(found.who))
+    return own, found.number, found.pos, np.maximum(1, found.length), pa.array(found.src, pa.int32(), mask=fresh), literals, fresh
 
 
 def factors(df: DataFrame, which: str = "disjoint", builder: str = "neighbour_lean", links: str = "leftmost", disjoint: str = "shrink") -> DataFrame:
@@ -108,7 +109,7 @@ def factors(df: DataFrame, which: str = "disjoint", builder: str = "neighbour_le
             length, src = build(b, builder, links)
             if which == "disjoint":
                 length, src, _ = K.shrink_frontier(length, src)
-        return _factor_rows(ids, strings, walked(b, length, src))
+        return _factor_rows(ids, strings, K.parsed(b, length, src))
 
     return _run(df, kernel, FACTORS)
 
@@ -117,7 +118,7 @@ def _codes(strings: list[str]) -> list[np.ndarray]:
     return [np.frombuffer(s.encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64) for s in strings]
 
 
-def direct(df: DataFrame, rank_backend: str = "sampled", range_backend: str = "sparse") -> DataFrame:
+def direct(df: DataFrame, rank_backend: str = "auto", range_backend: str = "sparse") -> DataFrame:
     """Disjoint factors straight from the index of the reversed string."""
     return _run(df, lambda ids, strings: _factor_rows(ids, strings, K.direct(_codes(strings), None, rank_backend, range_backend)), FACTORS)
 
@@ -163,13 +164,13 @@ def search_counts(df: DataFrame, patterns: list[str]) -> DataFrame:
     """Occurrences of each pattern in each string, by backward search."""
 
     def kernel(ids, strings):
-        index = K.Backward(_codes(strings), K.Ledger(), "sampled")
+        index = K.Backward(_codes(strings), K.Ledger())
         rows = []
         for p in patterns:
             lo, hi = index.batch.start[:-1].copy(), index.batch.start[1:] - 1
             live = np.arange(len(ids))
-            for c in reversed(p):
-                a, z = index.step(live, np.full(len(live), ord(c) + 1), lo[live], hi[live])
+            for c in index.coded(np.array([ord(c) + 1 for c in reversed(p)])).tolist():
+                a, z = index.step(live, np.full(len(live), c), lo[live], hi[live])
                 lo[live], hi[live] = a, z
                 live = live[z >= a]
             rows += [(i, p, max(0, int(z - a + 1))) for i, a, z in zip(ids, lo, hi)]
@@ -258,8 +259,7 @@ def measure(df: DataFrame, arm: str, max_hops: int | None = None) -> DataFrame:
             clock = now
 
         if method in ("direct", "mirrored"):
-            found = (K.direct if method == "direct" else K.mirrored)(_codes(strings), ledger, "sampled", "blocks")
-            n_factors = sum(map(len, found))
+            n_factors = len((K.direct if method == "direct" else K.mirrored)(_codes(strings), ledger, "auto", "blocks"))
             lap(method)
         else:
             b = K.Batch(strings, ledger).sort_suffixes()
@@ -288,7 +288,7 @@ def measure(df: DataFrame, arm: str, max_hops: int | None = None) -> DataFrame:
 
 
 def hop_counts(df: DataFrame) -> DataFrame:
-    """Hops of the sequential link repair per string from rightmost links, and of shrinking with either links."""
+    """Links passed over by a link repair that goes from left to right, per string from rightmost links, and of shrinking with either links."""
 
     def kernel(ids, strings):
         out = []
@@ -296,8 +296,8 @@ def hop_counts(df: DataFrame) -> DataFrame:
             b = K.Batch([s]).sort_suffixes()
             length, as_built = b.neighbour_lean()
             right = b.rightmost(length)
-            left, hops = K.leftmost_inplace(length, right)
-            out.append((i, len(s), int(hops.sum()), K.shrink_frontier(length, right)[2], K.shrink_frontier(length, left)[2]))
+            left = K.leftmost_lifting(length, right)
+            out.append((i, len(s), int(K.repair_hops(right, left).sum()), K.shrink_frontier(length, right)[2], K.shrink_frontier(length, left)[2]))
         return list(zip(*out))
 
     return _run(df, kernel, "str_id long, n long, repair_hops long, shrink_hops_rightmost long, shrink_hops_leftmost long")
