@@ -6,10 +6,11 @@ hash of seed, document key, index of the unit in the text and places falls below
 is thus decided by itself; the choice depends on nothing else, so a run can be repeated anywhere, and another seed,
 document or place gives another segmentation. Every segmentation decodes to the same text.
 
-No merge crosses the start of a run of spaces or a line feed, so a text falls into units that repeat a lot. All merges
-that can ever come up in a unit are listed once; which of them an occurrence skips determines its segmentation, so
-that segmentations are kept by unit and skipped merges, which changes no result. What isn't kept yet is merged
-together in numpy, one merge a step for all units of the same length; very long units take a heap.
+No merge crosses the start of a run of spaces or a line feed, so a text falls into units that repeat a lot. A unit is
+merged once without dropout; the merges that this performs are those inside its pieces, as no merge ever crosses the
+bounds of a final piece. An occurrence that skips none of them has the same segmentation, whatever else it would skip.
+All others are merged by themselves, together in numpy, one merge a step for all units of the same length; very long
+units take a heap.
 
 Defined cases: a null or empty text has no ids and decodes to an empty text; characters outside the vocabulary (and
 the space mark itself) become bytes; repeated rows give a row each; other columns aren't read.
@@ -32,10 +33,10 @@ from strfac.llm.common import small_batches, steady, table, vocabulary_path
 
 MODEL = "piece_bpe_32k.model"
 RATE, SEED = 0.1, 20240229
-#: Segmentations that a worker keeps; of units, half as many.
+#: Units whose segmentation without dropout a worker keeps.
 CACHE_UNITS = 600_000
-#: Occurrences looked up at a time, and the most merges of a unit that a mask can tell apart.
-BLOCK, MASK_BITS = 65_536, 63
+#: Occurrences looked up at a time.
+BLOCK = 131_072
 #: Longer units are merged one by one with a heap.
 LONG = 48
 SPACE = "▁"
@@ -84,16 +85,47 @@ class Merger:
         self.pair_order = np.array([x[1] for x in pairs] + [_NONE])
         self.pair_merged = np.array([x[2] for x in pairs] + [0])
         self.texts = [p.replace(SPACE, " ") for p in self.pieces]
-        self.merged = frozenset(self.pieces[i] for i in set(self.pair_merged[:-1].tolist()))
-        self.longest = max(map(len, self.merged))
         self.known: dict[int, dict[str, bytes]] = {}
-        self.segmented: dict[tuple[int, int], bytes] = {}
+        self._piece_merges()
         self.forget()
 
+    def _piece_merges(self) -> None:
+        """For each piece that merging its characters makes: start, middle and end of the merges, one after another. Short pieces come first, so a merge's two sides are known before it."""
+        merges: list[list[tuple[int, int, int]]] = [[] for _ in range(self.size)]
+        by_merged: dict[int, list[tuple[int, int]]] = {}
+        for key, merged in zip(self.pair_keys[:-1].tolist(), self.pair_merged[:-1].tolist()):
+            by_merged.setdefault(merged, []).append(divmod(key, self.size))
+        agenda = dict(zip(self.pair_keys[:-1].tolist(), zip(self.pair_order[:-1].tolist(), self.pair_merged[:-1].tolist())))
+        for i in sorted(by_merged, key=lambda i: len(self.pieces[i])):
+            merges[i] = self._derivation(i, by_merged[i], merges, agenda)
+        sizes = np.array([len(x) for x in merges])
+        self.piece_size, self.piece_first = sizes, np.cumsum(sizes) - sizes
+        self.piece_places = np.array([x for own in merges for x in own], np.int64).reshape(-1, 3)
+
+    def _derivation(self, piece: int, splits: list[tuple[int, int]], merges: list[list[tuple[int, int, int]]], agenda: dict[int, tuple[int, int]]) -> list[tuple[int, int, int]]:
+        """The merges of a piece by itself; of several splits the one that the agenda arrives at."""
+        if len(splits) > 1:
+            ids, out = self.symbols(self.pieces[piece]).tolist(), []
+            starts = list(range(len(ids) + 1))
+            while len(ids) > 1:
+                found = min((agenda.get(a * self.size + b, (_NONE, 0)) + (k,) for k, (a, b) in enumerate(zip(ids, ids[1:]))), key=lambda x: (x[0], x[2]))
+                if found[0] == _NONE:
+                    return []  # no text has this piece
+                k = found[2]
+                out.append((starts[k], starts[k + 1], starts[k + 2]))
+                ids[k : k + 2] = [found[1]]
+                del starts[k + 1]
+            return out
+        (a, b) = splits[0]
+        n = len(self.pieces[a])
+        return [*merges[a], *((x + n, y + n, z + n) for x, y, z in merges[b]), (0, n, len(self.pieces[piece]))]
+
+    finals: dict | None = None
+
     def forget(self) -> None:
         """Empties the list of units and what is kept by it."""
         self.index: dict[str, int] = {}
-        self.segmented.clear()
+        self.plain: list[bytes] = []
         self.first, self.n_merges, self.direct = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(1024, bool)
         self.merge_places, self.n_places = np.zeros(16_384, _U), 0
 
@@ -136,8 +168,8 @@ class Merger:
             order[some[_skips(keys[r], _places(start[r, a], start[r, a + 1], end), self.rate)]] = _NONE
         return order, merged
 
-    def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray) -> list[bytes]:
-        """Merges units of equally many symbols: one merge a step in every row, and only the pairs beside it are looked up again."""
+    def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray, noted: dict | None = None, which: list[int] | None = None) -> list[bytes]:
+        """Merges units of equally many symbols: one merge a step in every row, and only the pairs beside it are looked up again. ``noted`` takes the pieces and starts of the units by their numbers ``which``."""
         n, length = ids.shape
         start = np.broadcast_to(np.arange(length), ids.shape)
         out: list[bytes] = [b""] * n
@@ -150,6 +182,8 @@ class Merger:
             done = order[np.arange(len(rows)), best] == _NONE if width > 1 else np.ones(len(rows), bool)
             ended = np.flatnonzero(done)
             if len(ended):
+                if noted is not None:
+                    noted.update((which[r], (i, s)) for r, i, s in zip(rows[ended].tolist(), ids[ended], start[ended]))
                 packed, strange = ids[ended].astype("<i4").tobytes(), (ids[ended] < 0).any(1)
                 for k, (r, odd) in enumerate(zip(rows[ended].tolist(), strange.tolist())):
                     out[r] = self.with_bytes(units[r], ids[ended[k]], start[ended[k]]) if odd else packed[4 * width * k : 4 * width * (k + 1)]
@@ -232,76 +266,67 @@ class Merger:
             for at in range(0, len(group), 8192):
                 part = group[at : at + 8192]
                 own = [units[k] for k in part]
-                for k, ids in zip(part, self.same_length(own, self.symbols_of(own, length), keys[part])):
+                for k, ids in zip(part, self.same_length(own, self.symbols_of(own, length), keys[part], self.finals, part)):
                     out[k] = ids
         return out
 
-    def possible(self, unit: str) -> list[tuple[int, int, int]]:
-        """Start, middle and end of every merge that can come up in a unit, whatever else is skipped."""
-        n, out = len(unit), []
-        to, since = [0] * (n + 1), [0] * (n + 1)  # bits: ends of the symbols from here, starts of those up to here
-        for i, known in enumerate((self.symbols(unit) >= 0).tolist()):
-            if known:
-                to[i], since[i + 1] = 1 << (i + 1), 1 << i
-        for width in range(2, min(n, self.longest) + 1):
-            for a in range(n - width + 1):
-                e = a + width
-                if (middles := to[a] & since[e]) and unit[a:e] in self.merged:
-                    to[a] |= 1 << e
-                    since[e] |= 1 << a
-                    while middles:
-                        low = middles & -middles
-                        out.append((a, low.bit_length() - 1, e))
-                        middles ^= low
-        return out
-
     def places_of(self, units: list[str]) -> np.ndarray:
-        """Where units stand in the list of units, which takes in new ones with their possible merges."""
+        """Where units stand in the list of units, which takes in new ones with their plain segmentation and its merges."""
         new = [u for u in dict.fromkeys(units) if u not in self.index]
-        if len(self.index) + len(new) > self.cached // 2:
+        if len(self.index) + len(new) > self.cached:
             self.forget()
             new = list(dict.fromkeys(units))
         if new:
             base = len(self.index)
             self.first, self.n_merges, self.direct = (_grown(x, base + len(new)) for x in (self.first, self.n_merges, self.direct))
             self.index.update(zip(new, range(base, base + len(new))))
-            found: list[tuple[int, int, int]] = []
-            for k, u in enumerate(new, base):
-                special = u[0] == "\x00" or self.rate > 0 and len(u) > LONG
-                own = [] if special or self.rate <= 0 else self.possible(u)
-                self.direct[k] = special or len(own) > MASK_BITS
-                own = [] if self.direct[k] else own
-                self.first[k], self.n_merges[k] = self.n_places + len(found), len(own)
-                found += own
-            if found:
-                self.merge_places = _grown(self.merge_places, self.n_places + len(found))
-                self.merge_places[self.n_places : self.n_places + len(found)] = _places(*np.array(found).T)
-                self.n_places += len(found)
+            special = np.array([u[0] == "\x00" or len(u) > LONG for u in new])
+            usual = np.flatnonzero(~special)
+            packed = [b""] * len(new)
+            ids, starts, sizes = self.merge_plain([new[k] for k in usual.tolist()])
+            for k, p in zip(usual.tolist(), ids):
+                packed[k] = p
+            self.plain += packed
+            flat, whose = np.concatenate([np.empty(0, np.int64), *starts[0]]), np.repeat(usual, sizes)
+            at = np.concatenate([np.empty(0, np.int64), *starts[1]])
+            known = flat >= 0
+            flat, whose, at = flat[known], whose[known], at[known]
+            size = self.piece_size[flat]
+            inner = np.arange(int(size.sum())) - np.repeat(np.cumsum(size) - size, size)
+            places = self.piece_places[np.repeat(self.piece_first[flat], size) + inner] + np.repeat(at, size)[:, None]
+            counts = np.bincount(whose, size, minlength=len(new)).astype(np.int64)
+            here = slice(base, base + len(new))
+            self.direct[here], self.n_merges[here] = special, counts
+            self.first[here] = self.n_places + np.cumsum(counts) - counts
+            self.merge_places = _grown(self.merge_places, self.n_places + len(places))
+            self.merge_places[self.n_places : self.n_places + len(places)] = _places(*places.T)
+            self.n_places += len(places)
         return np.fromiter(map(self.index.__getitem__, units), np.int64, len(units))
 
+    def merge_plain(self, units: list[str]) -> tuple[list[bytes], tuple[list[np.ndarray], list[np.ndarray]], np.ndarray]:
+        """Units without dropout: packed ids, and pieces (-1 for characters that become bytes) with their starts, and how many each unit has."""
+        rate, self.rate = self.rate, 0.0
+        self.finals = finals = {}
+        try:
+            packed = self.merge(units, np.zeros(len(units), _U))
+        finally:
+            self.rate, self.finals = rate, None
+        ids, starts = ([finals[k][j] for k in range(len(units))] for j in (0, 1))
+        return packed, (ids, starts), np.fromiter(map(len, ids), np.int64, len(ids))
+
     def segment(self, units: list[str], keys: np.ndarray) -> list[bytes]:
-        """The ids of occurrences: kept ones by the unit and the merges that its key skips; others are merged now."""
+        """The ids of occurrences: the plain segmentation where no merge of it is skipped; the others are merged now."""
         at = self.places_of(units)
-        size, masks = self.n_merges[at], np.zeros(len(units), np.int64)
-        row = np.repeat(np.arange(len(units)), size)
-        bit = np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)
-        skipped = np.flatnonzero(_skips(keys[row], self.merge_places[self.first[at][row] + bit], self.rate))
-        if len(skipped):
-            row, bit = row[skipped], bit[skipped]
-            begin = np.flatnonzero(np.diff(row, prepend=-1))
-            masks[row[begin]] = np.bitwise_or.reduceat(np.int64(1) << bit, begin)
-        direct = np.flatnonzero(self.direct[at])
-        masks[direct] = -1 - direct  # each for itself
-        own = list(zip(at.tolist(), masks.tolist()))
-        new = {p: k for k, p in enumerate(own) if p not in self.segmented}
-        if len(self.segmented) + len(new) > self.cached:
-            self.segmented.clear()
-            new = {p: k for k, p in enumerate(own)}
-        which = list(new.values())
-        self.segmented.update(zip(new, self.merge([units[k] for k in which], keys[which])))
-        out = list(map(self.segmented.__getitem__, own))
-        for k in direct.tolist():
-            del self.segmented[own[k]]
+        own = self.direct[at]
+        if self.rate > 0:
+            size = self.n_merges[at]
+            row = np.repeat(np.arange(len(units)), size)
+            inner = np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size)
+            own[row[_skips(keys[row], self.merge_places[self.first[at][row] + inner], self.rate)]] = True
+        out = list(map(self.plain.__getitem__, at.tolist()))
+        which = np.flatnonzero(own)
+        for k, ids in zip(which.tolist(), self.merge([units[k] for k in which.tolist()], keys[which])):
+            out[k] = ids
         return out
 
     def symbols_of(self, units: list[str], length: int) -> np.ndarray:
