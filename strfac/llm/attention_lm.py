@@ -1,18 +1,19 @@
 """Language-model scores: a causal self-attention model on subword ids, and smoothed word counts beside it.
 
 A subword id's probability is that of its class given the ids before it, times that of the id given its class and the
-id before it. Classes (the most frequent ids one by one, the others by what stands around them) come from a bounded
-sample of ``SAMPLE_DOCS`` training texts. Ids, classes after ids and pairs of ids are counted over all training texts;
-of the pairs, those go into the model that make up ``PAIR_SHARE`` of all at least, so there are at most
-``1 / PAIR_SHARE``. On top of the chance of a class after an id, one head of causal attention over the last ``WINDOW``
-ids corrects the prediction; it is fitted by hand-written gradients, first on the sample, then in every task on the
-training documents that a hash of their key selects (one in ``TRAIN_ONE_IN``), and the tasks' parameters are averaged.
+id before it. Words, ids and pairs of ids are counted over all training texts, and no count is dropped. The classes (the
+most frequent ids one by one, the others by what stands around them) come from these counts. On top of the chance of a
+class after an id, one head of causal attention over the last ``WINDOW`` ids corrects the prediction. It is fitted by
+hand-written gradients on every window of every training text: texts are dealt into ``ROUNDS`` by a hash of their key,
+in each round every task goes on from the same parameters, and the tasks' parameters are averaged by windows.
 Texts are scored in overlapping windows: each gives its last ``STRIDE`` ids their probabilities, with at least
 ``WINDOW - STRIDE`` ids before them in view, and every id, the end included, is scored once.
 
-The word counts are exact and cover all training texts. A task sends each distinct word of a chunk of documents once,
-to the task of the word's hash, and gets the word's count in the whole corpus back; documents themselves aren't
-shuffled, and a word that is everywhere costs one entry per chunk.
+Words and pairs are counted without shuffling texts: a chunk of documents sends each of its distinct words and pairs
+once to the bucket of its hash, and gets the counts in the whole corpus back. There are ``BUCKETS_A_PART`` buckets for
+each partition of the input, so that a bucket holds what a part of a partition sends, whatever the size of the input;
+a word that is everywhere costs one entry per chunk. What goes to the driver or into a closure is bounded by the
+vocabulary: ids times classes.
 
 Defined cases: a null text is an empty one (its only token is the end); a null key counts as an empty string to the
 hash; repeated rows give a row each; other columns aren't read; an empty table gives no rows. Without any training
@@ -40,17 +41,17 @@ VOCABULARY, N_IDS, END_ID = "word_bpe_49k.json", 49408, 49407
 FOLDS, HELD_FOLD = 5, 1
 WINDOW, STRIDE = 32, 24
 WIDTH, CLASSES, SINGLE = 16, 64, 40
-SAMPLE_DOCS, WARM_STEPS = 400, 400
-TRAIN_ONE_IN, LOCAL_RATE, WARM_RATE, BATCH = 16, 0.002, 0.01, 32
+#: Shares of the training texts that the rounds take, in sixteenths, and their rates.
+ROUNDS = ((1, 0.01), (3, 0.005), (12, 0.002))
+BATCH = 64
 CHUNK_BYTES = 5_000_000
+BUCKETS_A_PART = 4
 END_WORD = b" "
 LN10 = np.log(10.0)
-PAIR_SHARE = 5e-7
 #: Weights of the more general distributions that smooth the counts.
 AFTER_PRIOR, ID_PRIOR = 20.0, 4.0
-#: Ids whose pairs are counted in a table; pairs with other ids are sorted.
-COMMON = 2048
 _BACK = WINDOW - STRIDE
+_ONES = np.ones(max(WINDOW, CLASSES), np.float32)
 _MASK = np.where(np.arange(WINDOW)[None, :] <= np.arange(_BACK, WINDOW)[:, None], 0.0, -1e9).astype(np.float32)
 
 
@@ -79,53 +80,60 @@ class Attention:
     def forward(self, seen: np.ndarray, wanted: np.ndarray, keep: bool = False):
         """seen: (n, WINDOW) ids; wanted: (n, STRIDE) classes. Natural log probabilities (n, STRIDE), and what the gradient needs."""
         p, n = self.p, len(seen)
-        x = p["embed"][self.classes[seen]]
+        x = np.take(p["embed"], np.take(self.classes, seen), axis=0)
         x += p["place"]
         q = x[:, _BACK:].reshape(-1, WIDTH) @ (p["ask"] / np.float32(WIDTH**0.5))
         kv = (x.reshape(-1, WIDTH) @ p["tell"]).reshape(n, WINDOW, 2 * WIDTH)
         weight = np.matmul(q.reshape(n, STRIDE, WIDTH), kv[:, :, :WIDTH].transpose(0, 2, 1))
         weight += _MASK
         np.exp(weight, out=weight)
-        weight /= weight.sum(2, keepdims=True)
+        weight /= (weight @ _ONES[:WINDOW])[:, :, None]
         head = np.matmul(weight, kv[:, :, WIDTH:]).reshape(-1, WIDTH)
         logits = head @ p["out"]
-        logits += self.after[seen[:, _BACK:].reshape(-1)]
-        picked = logits[np.arange(n * STRIDE), wanted.reshape(-1)]
+        logits += np.take(self.after, seen[:, _BACK:].reshape(-1), axis=0)
+        picked = np.take(logits.reshape(-1), np.arange(n * STRIDE) * logits.shape[1] + wanted.reshape(-1))
         np.exp(logits, out=logits)
-        total = logits.sum(1)
+        total = logits @ _ONES[: logits.shape[1]]
         result = (picked - np.log(total)).reshape(n, STRIDE)
-        return (result, x, q, kv, weight, head, logits / total[:, None]) if keep else result
+        if not keep:
+            return result
+        logits /= total[:, None]
+        return result, x, q, kv, weight, head, logits
 
     def train(self, seen: np.ndarray, wanted: np.ndarray, mask: np.ndarray, rate: float) -> float:
         """One step of Adam on a batch; the mean log probability before it."""
         n = len(seen)
-        result, x, q, kv, weight, head, chance = self.forward(seen, wanted, keep=True)
+        result, x, q, kv, weight, head, dl = self.forward(seen, wanted, keep=True)
         p, scale = self.p, np.float32(1 / max(1, mask.sum()))
-        dl = chance
-        dl[np.arange(n * STRIDE), wanted.reshape(-1)] -= 1
-        dl *= mask.reshape(-1, 1) * scale
-        g = {"out": head.T @ dl}
-        dh = (dl @ p["out"].T).reshape(n, STRIDE, WIDTH)
+        dl.reshape(-1)[np.arange(n * STRIDE) * dl.shape[1] + wanted.reshape(-1)] -= 1
+        used = mask.reshape(-1)
+        if not used.all():
+            dl[~used] = 0
+        g = {"out": (head.T @ dl) * scale}
+        dh = ((dl @ p["out"].T) * scale).reshape(n, STRIDE, WIDTH)
         k, v = kv[:, :, :WIDTH], kv[:, :, WIDTH:]
-        dw = np.matmul(dh, v.transpose(0, 2, 1))
-        dv = np.matmul(weight.transpose(0, 2, 1), dh)
-        ds = weight * (dw - (dw * weight).sum(2, keepdims=True))
+        dkv = np.empty_like(kv)
+        np.matmul(weight.transpose(0, 2, 1), dh, out=dkv[:, :, WIDTH:])
+        ds = np.matmul(dh, v.transpose(0, 2, 1))
+        ds -= np.einsum("nsd,nsd->ns", dh, head.reshape(n, STRIDE, WIDTH))[:, :, None]  # the mean under the weights
+        ds *= weight
         dq = np.matmul(ds, k).reshape(-1, WIDTH) / np.float32(WIDTH**0.5)
-        dk = np.matmul(ds.transpose(0, 2, 1), q.reshape(n, STRIDE, WIDTH))
-        dkv = np.concatenate([dk, dv], axis=2).reshape(-1, 2 * WIDTH)
+        np.matmul(ds.transpose(0, 2, 1), q.reshape(n, STRIDE, WIDTH), out=dkv[:, :, :WIDTH])
+        dkv = dkv.reshape(-1, 2 * WIDTH)
         g["ask"] = x[:, _BACK:].reshape(-1, WIDTH).T @ dq
         g["tell"] = x.reshape(-1, WIDTH).T @ dkv
         dx = (dkv @ p["tell"].T).reshape(n, WINDOW, WIDTH)
         dx[:, _BACK:] += (dq @ p["ask"].T).reshape(n, STRIDE, WIDTH)
         g["place"] = dx.sum(0)
-        g["embed"] = np.zeros_like(p["embed"])
-        np.add.at(g["embed"], self.classes[seen].reshape(-1), dx.reshape(-1, WIDTH))
+        of_class = np.zeros((n * WINDOW, len(p["embed"])), np.float32)
+        of_class.reshape(-1)[np.arange(n * WINDOW) * len(p["embed"]) + np.take(self.classes, seen).reshape(-1)] = 1
+        g["embed"] = of_class.T @ dx.reshape(-1, WIDTH)
         self.step += 1
         for name, grad in g.items():
             m, s = self.moments[name]
-            m += 0.1 * (grad - m)
-            s += 0.01 * (grad * grad - s)
-            p[name] -= rate * (m / (1 - 0.9**self.step)) / (np.sqrt(s / (1 - 0.99**self.step)) + 1e-8)
+            m += np.float32(0.1) * (grad - m)
+            s += np.float32(0.01) * (grad * grad - s)
+            p[name] -= np.float32(rate / (1 - 0.9**self.step)) * m / (np.sqrt(s / np.float32(1 - 0.99**self.step)) + np.float32(1e-8))
         return float((result * mask).sum() * scale)
 
     def flat(self) -> np.ndarray:
@@ -160,30 +168,29 @@ class Windows:
         return seen, wanted, np.arange(STRIDE) < self.left[rows, None]
 
 
-def id_classes(ids: np.ndarray) -> np.ndarray:
-    """A class for every id, from a run of sample ids; the end alone in the last one."""
-    out = np.full(N_IDS, CLASSES - 2, np.uint8)
-    counts = np.bincount(ids, minlength=N_IDS)
+def single_ids(counts: np.ndarray) -> np.ndarray:
+    """The most frequent ids, which have classes of their own; never the end."""
+    counts = counts.copy()
     counts[END_ID] = 0
-    order = np.argsort(-counts, kind="stable")
-    single = order[:SINGLE]
-    out[single] = np.arange(SINGLE)
-    others = order[SINGLE:][counts[order[SINGLE:]] >= 3]
+    order = np.argsort(-counts, kind="stable")[:SINGLE]
+    return order[counts[order] > 0]
+
+
+def id_classes(counts: np.ndarray, single: np.ndarray, near: np.ndarray) -> np.ndarray:
+    """A class for every id; the end alone in the last one. ``near``: for each id how often each single id, and any other, stands before it, then after it."""
+    out = np.full(N_IDS, CLASSES - 2, np.uint8)
+    out[single] = np.arange(len(single))
+    rest = counts.copy()
+    rest[single] = rest[END_ID] = 0
+    others = np.flatnonzero(rest >= 3)
+    others = others[np.argsort(-rest[others], kind="stable")]
     n_groups = CLASSES - SINGLE - 2
     if len(others) > n_groups:
-        # what stands before and after: the single ids, and everything else
-        near = np.full(N_IDS, SINGLE)
-        near[single] = np.arange(SINGLE)
-        place = np.full(N_IDS, -1)
-        place[others] = np.arange(len(others))
-        x = np.zeros((len(others), 2 * SINGLE + 2))
-        for a, b, shift in ((ids[1:], ids[:-1], 0), (ids[:-1], ids[1:], SINGLE + 1)):
-            ok = place[a] >= 0
-            np.add.at(x, (place[a[ok]], near[b[ok]] + shift), 1)
+        x = near[others].astype(float)
         x = np.sqrt((x + x.mean(0) / x.mean()) / (x.sum(1, keepdims=True) + x.shape[1]))
         centers = x[np.linspace(0, len(x) - 1, n_groups).astype(int)]
         for _ in range(15):
-            best = ((x[:, None, :] - centers[None]) ** 2).sum(2).argmin(1) if len(x) * n_groups < 2e5 else np.concatenate([((b[:, None, :] - centers[None]) ** 2).sum(2).argmin(1) for b in np.array_split(x, len(x) // 2000 + 1)])
+            best = ((centers**2).sum(1) - 2 * (x @ centers.T)).argmin(1)
             centers = np.array([x[best == g].mean(0) if (best == g).any() else centers[g] for g in range(n_groups)])
         out[others] = SINGLE + best
     out[END_ID] = CLASSES - 1
@@ -202,39 +209,30 @@ def log_after(counts: np.ndarray, classes: np.ndarray) -> np.ndarray:
 class Model:
     """Classes, attention, and the chance of an id in its class by the id before."""
 
-    def __init__(self, classes: np.ndarray, id_counts: np.ndarray, class_after: np.ndarray, pair_keys: np.ndarray, pair_counts: np.ndarray, attention: Attention):
+    def __init__(self, classes: np.ndarray, id_counts: np.ndarray, class_after: np.ndarray, attention: Attention):
         smooth = id_counts + 0.1
         self.classes, self.attention = classes, attention
         self.shares = (smooth / np.bincount(classes, smooth, minlength=CLASSES)[classes]).astype(np.float32)
         self.class_after = class_after.astype(np.float32)
-        self.pair_keys, self.pair_counts = np.append(pair_keys, 2**32 - 1).astype(np.uint32), np.append(pair_counts, 0).astype(np.float32)
-        #: Counts of kept pairs by last id and class of the next; what the others hold is spread over the class.
-        self.kept_after = np.zeros_like(self.class_after)
-        np.add.at(self.kept_after, (pair_keys // N_IDS, classes[pair_keys % N_IDS]), pair_counts)
-
-    def inner(self, last: np.ndarray, ids: np.ndarray) -> np.ndarray:
-        """Natural log probabilities of ids in their classes."""
-        out = np.zeros(len(ids))
+
+    def inner(self, pairs: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """Natural log probabilities of the second ids of pairs in their classes; ``counts``: of the pairs in all training texts."""
+        out = np.zeros(len(pairs))
+        last, ids = pairs // N_IDS, pairs % N_IDS
         c = self.classes[ids]
         several = np.flatnonzero((c >= SINGLE) & (c < CLASSES - 1))
         last, ids, c = last[several], ids[several], c[several]
-        key = last.astype(np.uint32) * np.uint32(N_IDS) + ids.astype(np.uint32)
-        at = np.searchsorted(self.pair_keys, key)
-        n = np.where(self.pair_keys[at] == key, self.pair_counts[at], 0)
-        out[several] = np.log((n + ID_PRIOR * self.shares[ids]) / (self.kept_after[last, c] + ID_PRIOR))
+        out[several] = np.log((counts[several] + ID_PRIOR * self.shares[ids]) / (self.class_after[last, c] + ID_PRIOR))
         return out
 
-    def scores(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        """Natural log probabilities of texts, given as ids with the end, one after the other."""
+    def scores(self, ids: np.ndarray, sizes: np.ndarray, inner: np.ndarray) -> np.ndarray:
+        """Natural log probabilities of texts, given as ids with the end, one after the other; ``inner``: of each id in its class."""
         w, out = Windows(ids, sizes, self.classes), np.zeros(len(sizes))
         for at in range(0, len(w.start), BATCH):
             rows = np.arange(at, min(at + BATCH, len(w.start)))
             seen, wanted, mask = w.take(rows)
             np.add.at(out, w.text[rows], (self.attention.forward(seen, wanted) * mask).sum(1, dtype=np.float64))
-        if len(sizes):
-            inner = self.inner(np.concatenate([[END_ID], ids[:-1]]), ids)  # an end precedes each text
-            out += np.add.reduceat(inner, np.cumsum(sizes) - sizes)
-        return out
+        return out + np.add.reduceat(inner, np.cumsum(sizes) - sizes) if len(sizes) else out
 
 
 def _lower_words(texts: list[str | None]) -> list[list[bytes]]:
@@ -258,14 +256,30 @@ class Coded:
         index.update(zip(self.distinct, range(len(self.distinct))))
         self.n_words = np.fromiter(map(len, words), np.int64, len(words))
         self.words = np.fromiter(map(index.__getitem__, chain.from_iterable(words)), np.int64, int(self.n_words.sum()))
-        word_ids = np.frombuffer(b"".join(blobs), "<u4").astype(np.uint16)
-        size = np.fromiter(map(len, blobs), np.int64, len(blobs)) // 4
-        begin = np.cumsum(size) - size
-        per = size[self.words]
-        ends = np.cumsum(per)
-        self.ids = word_ids[np.repeat(begin[self.words] - (ends - per), per) + np.arange(len(per) and int(ends[-1]))]
-        last = np.cumsum(self.n_words) - 1
-        self.n_ids = np.diff(ends[last], prepend=0) if len(words) else np.empty(0, np.int64)
+        self.word_ids = np.frombuffer(b"".join(blobs), "<u4").astype(np.uint16)
+        self.word_sizes = np.fromiter(map(len, blobs), np.int64, len(blobs)) // 4
+
+
+def spelled(words: np.ndarray, n_words: np.ndarray, word_ids: np.ndarray, word_sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of texts given as words, and how many each text has."""
+    begin, per = np.cumsum(word_sizes) - word_sizes, word_sizes[words]
+    ends = np.cumsum(per)
+    ids = word_ids[np.repeat(begin[words] - (ends - per), per) + np.arange(len(per) and int(ends[-1]))]
+    return ids, np.diff(ends[np.cumsum(n_words) - 1], prepend=0) if len(n_words) else np.empty(0, np.int64)
+
+
+def id_pairs(ids: np.ndarray) -> np.ndarray:
+    """Each id with the one before it; an end precedes each text."""
+    return np.concatenate([[END_ID], ids[:-1]]).astype(np.uint32) * np.uint32(N_IDS) + ids
+
+
+def _dealt(values: np.ndarray, n_buckets: int) -> tuple[np.ndarray, np.ndarray]:
+    """An order of values by bucket, and where each bucket starts in it."""
+    with np.errstate(over="ignore"):
+        mixed = values.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    bucket = ((mixed >> np.uint64(32)) % np.uint64(n_buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    return order, np.searchsorted(bucket[order], np.arange(n_buckets + 1))
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int | None], list[str | None]]]:
@@ -282,33 +296,11 @@ def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[int | None
         yield keys, texts
 
 
-def warmed(sample: list[str | None]) -> tuple[np.ndarray, np.ndarray, Attention]:
-    """From the sample: the ids by frequency, the classes, and a first model: counts from one half of the texts, attention from the other."""
-    coded = Coded(sample or [""])
-    flat, sizes = coded.ids.astype(np.int64), coded.n_ids
-    classes = id_classes(flat)
-    common = np.argsort(-np.bincount(flat, minlength=N_IDS), kind="stable")[: COMMON - 1]
-
-    def after(ids: np.ndarray) -> np.ndarray:
-        counts = np.zeros((N_IDS, CLASSES))
-        np.add.at(counts, (np.concatenate([[END_ID], ids[:-1]]), classes[ids]), 1)
-        return log_after(counts, classes)
-
-    half = (len(sizes) + 1) // 2
-    cut = int(sizes[:half].sum())
-    model, w = Attention(classes, after(flat[:cut])), Windows(coded.ids[cut:], sizes[half:], classes) if half < len(sizes) else Windows(coded.ids, sizes, classes)
-    r = np.random.default_rng(11)
-    for step in range(WARM_STEPS):
-        model.train(*w.take(r.integers(0, len(w.start), 64)), WARM_RATE * (1 - step / WARM_STEPS) + 1e-4)
-    model.after = after(flat)
-    return common, classes, model
-
-
 _ROW = ["part", "chunk", "kind", "bucket", "a", "b"]
 _ROW_KINDS = [pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
 _ROW_SQL = "part int, chunk long, kind int, bucket int, a binary, b binary"
-#: Words of a bucket, their counts as a reply, a bucket's totals, a chunk's scores, its texts as words, its ids, a task's statistics. A chunk's replies and scores sort before its texts.
-_WORDS, _REPLY, _TOTAL, _SCORES, _DOCS, _IDS, _STATISTICS = range(7)
+#: Words and pairs of a bucket, their counts as a reply, a bucket's totals and pairs, a chunk's texts. A chunk's replies sort before its texts.
+_SENT, _REPLY, _TOTAL, _TEXTS = range(4)
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -331,176 +323,215 @@ def _unpacked(blob: bytes, *kinds: str) -> list[np.ndarray]:
     return [np.frombuffer(raw[a:b], k) for a, b, k in zip(at, at[1:], kinds)]
 
 
-class Statistics:
-    """What a task gathers from its training texts: pairs of ids, and attention trained on selected documents."""
-
-    def __init__(self, common: np.ndarray, classes: np.ndarray, after: np.ndarray, start: np.ndarray):
-        self.common, self.classes = common, classes
-        self.place = np.full(N_IDS, COMMON - 1)
-        self.place[common] = np.arange(len(common))
-        self.pairs, self.rare = np.zeros(COMMON * COMMON, np.int32), []
-        self.model, self.seen_windows = Attention(classes, after), 0
-        self.model.set_flat(start)
-
-    def add(self, keys: list[int | None], ids: np.ndarray, sizes: np.ndarray) -> None:
-        training = np.array([not held_out(k) for k in keys], bool)
-        flat = ids[np.repeat(training, sizes)].astype(np.int64)
-        if not len(flat):
-            return
-        last = np.concatenate([[END_ID], flat[:-1]])  # an end precedes each text
-        a, b = self.place[last], self.place[flat]
-        known = (a < COMMON - 1) & (b < COMMON - 1)
-        self.pairs += np.bincount(a[known] * COMMON + b[known], minlength=COMMON * COMMON).astype(np.int32)
-        self.rare.append((last * N_IDS + flat)[~known])
-        chosen = np.array([t and fold(k, "train:") % TRAIN_ONE_IN == 0 for k, t in zip(keys, training)], bool)
-        if chosen.any():
-            w = Windows(ids[np.repeat(chosen, sizes)], sizes[chosen], self.classes)
-            order = np.random.default_rng(int(chosen.sum())).permutation(len(w.start))
-            for at in range(0, len(order), BATCH):
-                self.model.train(*w.take(order[at : at + BATCH]), LOCAL_RATE)
-            self.seen_windows += len(order)
-
-    def parts(self) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        """(0, pair of ids, count), (1, place of a parameter, value times windows), (2, 0, windows)."""
-        some = np.flatnonzero(self.pairs)
-        yield 0, self.common[some // COMMON] * N_IDS + self.common[some % COMMON], self.pairs[some]
-        if self.rare:
-            yield 0, *np.unique(np.concatenate(self.rare), return_counts=True)
-        if self.seen_windows:
-            flat = self.model.flat().astype(float)
-            yield 1, np.arange(len(flat)), flat * self.seen_windows
-            yield 2, np.array([0]), np.array([self.seen_windows])
-
-
-def fitted(gathered: DataFrame, classes: np.ndarray, start: np.ndarray) -> Model:
-    """The model from the tasks' statistics (rows of kind, at, value)."""
-    sums = reliable(gathered.groupBy("kind", "at").agg(F.sum("value").alias("value")))
-    filled = lambda rows, n: np.bincount(rows["at"].to_numpy(np.int64), rows["value"].to_numpy(float), minlength=n)
-    pairs = sums.where("kind = 0")
-    # at most as many rows as there are ids, ids times classes, and one over the least share of a pair
-    id_counts = filled(pairs.groupBy((F.col("at") % N_IDS).alias("at")).agg(F.sum("value").alias("value")).toPandas(), N_IDS)
-    kept = pairs.where(F.col("value") >= max(1.0, PAIR_SHARE * id_counts.sum())).select("at", "value").toPandas().sort_values("at")
-    class_table = gathered.sparkSession.createDataFrame([(i, int(c)) for i, c in enumerate(classes)], "id int, class int")
-    by_class = pairs.withColumn("id", (F.col("at") % N_IDS).cast("int")).join(F.broadcast(class_table), "id")  # N_IDS rows
-    by_class = by_class.groupBy((F.floor(F.col("at") / N_IDS) * CLASSES + F.col("class")).alias("at")).agg(F.sum("value").alias("value")).toPandas()
-    class_after = filled(by_class, N_IDS * CLASSES).reshape(N_IDS, CLASSES)
-    attention = Attention(classes, log_after(class_after, classes))
-    weight = sums.where("kind = 2").toPandas()["value"].sum()
-    attention.set_flat(filled(sums.where("kind = 1").toPandas(), len(start)) / weight if weight else start)
-    return Model(classes, id_counts, class_after, kept["at"].to_numpy(np.int64), kept["value"].to_numpy(float), attention)
+def _counts(x: np.ndarray) -> np.ndarray:
+    """As narrow as they allow."""
+    return x.astype("<u1" if (top := x.max(initial=0)) < 2**8 else "<u4" if top < 2**32 else "<i8")
 
 
-def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_docs: int = SAMPLE_DOCS) -> DataFrame:
-    """One row per document: key, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    spark = docs.sparkSession
-    small_batches(spark)
-    source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
-    training = source.where(F.pmod(F.crc32(F.coalesce(F.col("key").cast("string"), F.lit(""))), F.lit(FOLDS)) != HELD_FOLD)
-    common, classes, warm = warmed([r["text"] for r in training.select("text").limit(sample_docs).collect()])
-    start, after, n_buckets = warm.flat(), warm.after, shuffle_parts(spark)
+def _counted(blob: np.ndarray, n: int) -> np.ndarray:
+    return blob.view({0: "<u1", 1: "<u1", 4: "<u4", 8: "<i8"}[len(blob) // n if n else 0]).astype(np.int64)
+
+
+def _totals(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Distinct keys with their sums, and the sums for each of the lists."""
+    distinct, back = np.unique(np.concatenate(keys), return_inverse=True)
+    total = np.bincount(back, np.concatenate(counts), minlength=len(distinct)).astype(np.int64)
+    return distinct, total, np.split(total[back], np.cumsum([len(k) for k in keys])[:-1])
+
+
+_TEXT_KINDS = ("<i8", "u1", "u1", "<i8", "<i4", "<u2", "<i4")
+
+
+def sent(source: DataFrame, n_buckets: int) -> DataFrame:
+    """Reads the texts, once. A chunk of them gives its distinct words and pairs of ids by bucket, with their counts in training texts, and the texts as numbers of words with the words' ids."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Reads the texts, once: the distinct words of each chunk by bucket, the texts as numbers of words, the texts as ids, and the task's statistics."""
         context = TaskContext.get()
         base = (context.partitionId() if context else 0) << 24
-        gathered = Statistics(common, classes, after, start)
         for number, (keys, texts) in enumerate(_chunks(batches)):
             coded, chunk = Coded(texts), base + number
-            gathered.add(keys, coded.ids, coded.n_ids)
+            held = np.array([held_out(k) for k in keys])
             hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, coded.distinct), np.uint64, len(coded.distinct))
-            bucket = (hashes % np.uint64(n_buckets)).astype(np.int64)
-            order = np.argsort(bucket, kind="stable")
+            order, starts = _dealt(hashes, n_buckets)
             rank = np.empty(len(order), np.int64)
             rank[order] = np.arange(len(order))
-            held = np.array([held_out(k) for k in keys])
-            text = np.repeat(np.arange(len(keys)), coded.n_words)
-            train = np.bincount(rank[coded.words[~held[text]]], minlength=len(order))
-            own, times = np.unique(text * len(order) + rank[coded.words], return_counts=True)
-            sizes = np.bincount(own // len(order), minlength=len(keys))
-            starts = np.searchsorted(bucket[order], np.arange(n_buckets + 1))
-            sent = hashes[order]
-            out = [(b, chunk, _WORDS, b, sent[s:e].tobytes(), train[s:e].astype("<i8").tobytes()) for b, (s, e) in enumerate(zip(starts, starts[1:])) if e > s]
-            head = _packed(np.array([k or 0 for k in keys], "<i8"), np.array([k is None for k in keys], "u1"), held.astype("u1"), coded.n_words, sizes.astype("<i8"))
-            gaps = np.diff(own % len(order), prepend=0)  # sorted inside a text, so mostly small
-            out.append((chunk % n_buckets, chunk, _DOCS, 0, head, _packed(gaps.astype("<i4"), times.astype("<i4"))))
-            out.append((0, chunk, _IDS, 0, _packed(coded.ids, coded.n_ids), b""))
+            words = rank[coded.words]
+            train = np.bincount(words[~np.repeat(held, coded.n_words)], minlength=len(order))
+            ids, n_ids = spelled(coded.words, coded.n_words, coded.word_ids, coded.word_sizes)
+            all_pairs = id_pairs(ids)
+            pairs = np.unique(all_pairs)
+            pair_order, pair_starts = _dealt(pairs, n_buckets)
+            learnt, times = np.unique(all_pairs[~np.repeat(held, n_ids)], return_counts=True)
+            pair_train = np.zeros(len(pairs), np.int64)
+            pair_train[np.searchsorted(pairs, learnt)] = times
+            hashes, pairs, pair_train = hashes[order], pairs[pair_order], pair_train[pair_order]
+            out = []
+            for b in range(n_buckets):
+                (s, e), (ps, pe) = starts[b : b + 2], pair_starts[b : b + 2]
+                if e > s or pe > ps:
+                    gaps = np.diff(pairs[ps:pe], prepend=np.uint32(0))
+                    out.append((b, chunk, _SENT, b, hashes[s:e].tobytes() + _counts(train[s:e]).tobytes(), np.array([e - s, pe - ps], "<i4").tobytes() + zstandard.compress(gaps.tobytes() + _counts(pair_train[ps:pe]).tobytes(), 1)))
+            own_ids, own_sizes = _reordered(coded.word_ids, coded.word_sizes, order)
+            head = (np.array([k or 0 for k in keys], "<i8"), np.array([k is None for k in keys], "u1"), held.astype("u1"), coded.n_words.astype("<i8"))
+            out.append((chunk % n_buckets, chunk, _TEXTS, 0, _packed(*head, words.astype("<i4"), own_ids, own_sizes.astype("<i4")), b""))
             yield _rows(out)
-        yield _rows([(0, 0, _STATISTICS, kind, at.astype("<i8").tobytes(), value.astype("<f8").tobytes()) for kind, at, value in gathered.parts()])
 
-    rows = reliable(source.mapInArrow(steady(read), _ROW_SQL))
+    return source.mapInArrow(steady(read), _ROW_SQL)
 
-    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, _, _, kind, at, value in _tuples(batch):
-                at, value = np.frombuffer(at, "<i8"), np.frombuffer(value, "<f8")
-                for k in range(0, len(at), 50_000):
-                    part = at[k : k + 50_000]
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part), kind), pa.int32()), pa.array(part), pa.array(value[k : k + 50_000])], ["kind", "at", "value"])
 
-    model = fitted(rows.where(F.col("kind") == _STATISTICS).mapInArrow(steady(unpack), "kind int, at long, value double"), classes, start)
+def _reordered(flat: np.ndarray, sizes: np.ndarray, order: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    begin, new = np.cumsum(sizes) - sizes, sizes[order]
+    ends = np.cumsum(new)
+    return flat[np.repeat(begin[order] - (ends - new), new) + np.arange(int(new.sum()))], new
 
-    def by_model(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for _, chunk, _, _, blob, _ in _tuples(batch):
-                ids, sizes = _unpacked(blob, "<u2", "<i8")
-                yield _rows([(0, chunk, _SCORES, 0, (model.scores(ids, sizes) / LN10).tobytes(), b"")])
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Each bucket's words: counts over all chunks, sent back to every chunk. Texts pass through."""
-        chunks, hashes, counts = [], [], []
+def _entries(a: bytes, b: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Words' hashes with counts and pairs with counts, of a row of _SENT."""
+    n, m = np.frombuffer(b, "<i4", 2).tolist()
+    raw = np.frombuffer(zstandard.decompress(b[8:]), np.uint8)
+    words = np.frombuffer(a, np.uint8)
+    return words[: 8 * n].view(np.uint64), _counted(words[8 * n :], n), np.cumsum(raw[: 4 * m].view("<u4"), dtype=np.uint32), _counted(raw[4 * m :], m)
+
+
+def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Counts of the buckets of a task over all chunks, sent back to every chunk; and the totals, with all pairs."""
+    origin, entries = [], []
+    for batch in batches:
+        for _, chunk, _, bucket, a, b in _tuples(batch):
+            origin.append((chunk, bucket))
+            entries.append(_entries(a, b))
+    if not origin:
+        return
+    hashes, counts, pairs, pair_counts = zip(*entries)
+    del entries
+    _, total, word_replies = _totals(hashes, counts)
+    known, pair_total, pair_replies = _totals(pairs, pair_counts)
+    some = pair_total > 0
+    yield _rows([(0, -1 - origin[0][0], _TOTAL, 0, np.array([(total > 0).sum(), total.sum()], "<i8").tobytes(), _packed(known[some].astype("<u4"), pair_total[some].astype("<i8")))])
+    for k in range(0, len(origin), 64):
+        yield _rows([(0, chunk, _REPLY, b, _counts(w).tobytes() + np.array([len(w)], "<i4").tobytes(), _counts(p).tobytes() + np.array([len(p)], "<i4").tobytes()) for (chunk, b), w, p in zip(origin[k : k + 64], word_replies[k : k + 64], pair_replies[k : k + 64])])
+
+
+def _reply(blob: bytes) -> np.ndarray:
+    return _counted(np.frombuffer(blob[:-4], np.uint8), int(np.frombuffer(blob[-4:], "<i4")[0]))
+
+
+_SUMS = "at long, value double"
+
+
+def _summed(rows: DataFrame, part, size: int) -> np.ndarray:
+    """Sums over all rows of what ``part`` (pairs, counts -> vector of ``size``) makes of a task's pairs; ``size`` is bounded by the vocabulary."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        out = np.zeros(size)
+        for batch in batches:
+            for row in _tuples(batch):
+                out += part(*(x.astype(np.int64) for x in _unpacked(row[5], "<u4", "<i8")))
+        at = np.flatnonzero(out)
+        for k in range(0, len(at), 50_000):
+            yield pa.RecordBatch.from_arrays([pa.array(at[k : k + 50_000]), pa.array(out[at[k : k + 50_000]])], ["at", "value"])
+
+    found = rows.mapInArrow(steady(run), _SUMS).groupBy("at").agg(F.sum("value").alias("value")).toPandas()
+    return np.bincount(found["at"].to_numpy(np.int64), found["value"].to_numpy(float), minlength=size)
+
+
+def counted_model(totals: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Counts of ids, classes of ids, counts of classes after ids, from the pairs of all training texts."""
+    id_counts = _summed(totals, lambda pairs, n: np.bincount(pairs % N_IDS, n, minlength=N_IDS), N_IDS)
+    single, width = single_ids(id_counts), 2 * SINGLE + 2
+    near = np.full(N_IDS, SINGLE)
+    near[single] = np.arange(len(single))
+
+    def around(pairs: np.ndarray, n: np.ndarray) -> np.ndarray:
+        last, ids = pairs // N_IDS, pairs % N_IDS
+        places = np.concatenate([ids * width + near[last], last * width + SINGLE + 1 + near[ids]])
+        return np.bincount(places, np.concatenate([n, n]), minlength=N_IDS * width)
+
+    classes = id_classes(id_counts, single, _summed(totals, around, N_IDS * width).reshape(N_IDS, width))
+    after = _summed(totals, lambda pairs, n: np.bincount(pairs // N_IDS * CLASSES + classes[pairs % N_IDS], n, minlength=N_IDS * CLASSES), N_IDS * CLASSES)
+    return id_counts, classes, after.reshape(N_IDS, CLASSES)
+
+
+def learn_round(texts: DataFrame, model: Attention, turn: int) -> None:
+    """Every task goes on from the model's parameters over the windows of its texts of this round; then the model holds the mean by windows."""
+    begin = sum(share for share, _ in ROUNDS[:turn])
+    share, rate = ROUNDS[turn]
+    classes, after, start = model.classes, model.after, model.flat()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, seen_windows = Attention(classes, after), 0
+        own.set_flat(start)
         for batch in batches:
-            own = list(_tuples(batch))
-            yield _rows([r for r in own if r[2] == _DOCS])
-            for r in own:
-                if r[2] == _WORDS:
-                    chunks.append((r[1], r[3]))
-                    hashes.append(np.frombuffer(r[4], np.uint64))
-                    counts.append(np.frombuffer(r[5], "<i8"))
-        if not hashes:
-            return
-        distinct, back = np.unique(np.concatenate(hashes), return_inverse=True)
-        total = np.bincount(back, np.concatenate(counts), minlength=len(distinct)).astype("<i8")
-        yield _rows([(0, -1 - chunks[0][1], _TOTAL, 0, np.array([(total > 0).sum(), total.sum()], "<i8").tobytes(), b"")])
-        at = np.cumsum([0, *(len(h) for h in hashes)])
-        for k in range(0, len(chunks), 64):
-            yield _rows([(0, chunk, _REPLY, b, total[back[at[k + j] : at[k + j + 1]]].tobytes(), b"") for j, (chunk, b) in enumerate(chunks[k : k + 64])])
-
-    names = ["key", "held_out", "n_tokens", "n_known", "known_sum", "score", "v", "n"]
-    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.int64(), pa.int64()]
+            for row in _tuples(batch):
+                keys, missing, held, n_words, words, word_ids, word_sizes = _unpacked(row[4], *_TEXT_KINDS)
+                turns = np.array([begin <= fold(None if m else int(k), "round:") % 16 < begin + share for k, m in zip(keys.tolist(), missing.tolist())], bool)
+                chosen = turns & (held == 0)
+                if not chosen.any():
+                    continue
+                ids, sizes = spelled(words[np.repeat(chosen, n_words)], n_words[chosen], word_ids, word_sizes.astype(np.int64))
+                w = Windows(ids, sizes, classes)
+                order = np.random.default_rng(len(w.start)).permutation(len(w.start))
+                for at in range(0, len(order), BATCH):
+                    own.train(*w.take(order[at : at + BATCH]), rate / (1 + own.step / 1000))
+                seen_windows += len(order)
+        if seen_windows:
+            flat = np.append(own.flat().astype(float) * seen_windows, seen_windows)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(flat))), pa.array(flat)], ["at", "value"])
+
+    found = texts.mapInArrow(steady(run), _SUMS).groupBy("at").agg(F.sum("value").alias("value")).toPandas()
+    if len(found):
+        sums = np.zeros(len(start) + 1)
+        sums[found["at"]] = found["value"]
+        model.set_flat(sums[:-1] / sums[-1])
+
+
+def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per document: key, held_out, n_tokens, n_known, train_tokens, base_score, score."""
+    spark = docs.sparkSession
+    small_batches(spark)
+    source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
+    n_buckets = max(shuffle_parts(spark), BUCKETS_A_PART * source.rdd.getNumPartitions())
+    rows = reliable(sent(source, n_buckets))
+    counted = reliable(rows.where(F.col("kind") == _SENT).repartition(n_buckets, "part").mapInArrow(steady(count), _ROW_SQL))
+    texts, totals = rows.where(F.col("kind") == _TEXTS), counted.where(F.col("kind") == _TOTAL)
+    id_counts, classes, class_after = counted_model(totals)
+    attention = Attention(classes, log_after(class_after, classes))
+    for turn in range(len(ROUNDS)):
+        learn_round(texts, attention, turn)
+    model = Model(classes, id_counts, class_after, attention)
+
+    names = ["key", "held_out", "n_tokens", "n_known", "known_sum", "score"]
+    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """A chunk's counts, in the order of its buckets, its scores, then its texts."""
-        chunk, replies, scores = None, [], None
+        """A chunk's counts, in the order of its buckets, then its texts."""
+        chunk, replies = None, []
         for batch in batches:
             for _, number, kind, _, a, b in _tuples(batch):
-                if kind == _TOTAL:
-                    v, n = np.frombuffer(a, "<i8").tolist()
-                    yield pa.RecordBatch.from_arrays([pa.array([x], k) for x, k in zip([None, None, None, None, None, None, v, n], kinds)], names)
-                    continue
                 if number != chunk:
-                    chunk, replies, scores = number, [], None
+                    chunk, replies = number, []
                 if kind == _REPLY:
-                    replies.append(np.frombuffer(a, "<i8"))
-                elif kind == _SCORES:
-                    scores = np.frombuffer(a, "<f8")
-                else:
-                    c = np.concatenate(replies)
-                    keys, keyless, held, n_tokens, sizes = _unpacked(a, "<i8", "u1", "u1", "<i8", "<i8")
-                    gaps, times = _unpacked(b, "<i4", "<i4")
-                    codes, starts = np.cumsum(gaps.astype(np.int64)), np.cumsum(sizes) - sizes
-                    sums = np.add.reduceat(times * np.log10(c + 0.5)[codes], starts)
-                    known = np.add.reduceat(np.where(c[codes] > 0, times, 0).astype(np.int64), starts)
-                    blank = pa.nulls(len(keys), pa.int64())
-                    yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64(), mask=keyless.astype(bool)), pa.array(held.astype(bool)), pa.array(n_tokens), pa.array(known), pa.array(sums), pa.array(scores), blank, blank], names)
-
-    scored = rows.where(F.col("kind") == _IDS).mapInArrow(steady(by_model), _ROW_SQL)
-    counted = rows.where(F.col("kind").isin(_WORDS, _DOCS)).repartition(n_buckets, "part").mapInArrow(steady(count), _ROW_SQL)
-    met = counted.unionByName(scored).repartition(n_buckets, "chunk").sortWithinPartitions("chunk", "kind", "bucket")
-    result = reliable(met.mapInArrow(steady(gather), "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double, v long, n long"))
-    totals = result.where("v IS NOT NULL").groupBy().agg(F.coalesce(F.sum("v"), F.lit(0)).alias("all_v"), F.coalesce(F.sum("n"), F.lit(0)).alias("all_n")).withColumn("one", F.lit(1))
-    joined = result.where("v IS NULL").withColumn("one", F.lit(1)).join(F.broadcast(totals), "one")  # one row
-    least = F.log10(F.col("all_n") + 0.5 * (F.col("all_v") + 1))
-    return joined.select(F.col("key").alias(id_col), "held_out", "n_tokens", "n_known", F.col("all_n").alias("train_tokens"), (F.col("known_sum") - F.col("n_tokens") * least).alias("base_score"), "score")
+                    replies.append((_reply(a), _reply(b)))
+                    continue
+                c, pair_counts = (np.concatenate(x) for x in zip(*replies))
+                keys, missing, held, n_words, words, word_ids, word_sizes = _unpacked(a, *_TEXT_KINDS)
+                ids, n_ids = spelled(words, n_words, word_ids, word_sizes.astype(np.int64))
+                pairs, place = np.unique(id_pairs(ids), return_inverse=True)
+                order, _ = _dealt(pairs, n_buckets)
+                of_pair = np.empty(len(pairs), np.int64)
+                of_pair[order] = pair_counts
+                scores = model.scores(ids, n_ids, model.inner(pairs.astype(np.int64), of_pair)[place]) / LN10
+                starts = np.cumsum(n_words) - n_words
+                sums, known = np.add.reduceat(np.log10(c + 0.5)[words], starts), np.add.reduceat((c > 0).astype(np.int64)[words], starts)
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64(), mask=missing.astype(bool)), *(pa.array(x, k) for x, k in zip((held.astype(bool), n_words, known, sums, scores), kinds[1:]))], names)
+
+    met = counted.where(F.col("kind") == _REPLY).unionByName(texts).repartition(n_buckets, "chunk").sortWithinPartitions("chunk", "kind", "bucket")
+    result = met.mapInArrow(steady(gather), "key long, held_out boolean, n_tokens long, n_known long, known_sum double, score double")
+    # two numbers for each bucket
+    both = [np.frombuffer(r["a"], "<i8") for r in totals.select("a").toLocalIterator()]
+    all_v, all_n = (int(sum(x[k] for x in both)) for k in (0, 1))
+    least = float(np.log10(all_n + 0.5 * (all_v + 1)))
+    return result.select(F.col("key").alias(id_col), "held_out", "n_tokens", "n_known", F.lit(all_n).cast("long").alias("train_tokens"), (F.col("known_sum") - F.col("n_tokens") * F.lit(least)).alias("base_score"), "score")
 
 
 def op6_attention_scores(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -362,12 +362,14 @@ def test_windows_score_each_id_once():
     model.p["out"][:] = 0  # then only the last id counts, and the sum has a closed form
     sizes = np.array([1, 23, 24, 25, 100])
     ids = rng.integers(0, attention_lm.N_IDS, sizes.sum()).astype(np.uint16)
-    whole = attention_lm.Model(classes, np.ones(attention_lm.N_IDS), np.zeros((attention_lm.N_IDS, attention_lm.CLASSES)), np.empty(0, np.int64), np.empty(0), model)
-    got = whole.scores(ids, sizes)
+    whole = attention_lm.Model(classes, np.ones(attention_lm.N_IDS), np.zeros((attention_lm.N_IDS, attention_lm.CLASSES)), model)
+    pairs = attention_lm.id_pairs(ids).astype(np.int64)
+    inner = whole.inner(pairs, np.zeros(len(pairs)))
+    got = whole.scores(ids, sizes, np.where(np.isin(np.arange(len(ids)), np.cumsum(sizes)[:-1]), 0.0, inner))
     for k, (a, b) in enumerate(zip(np.cumsum(sizes) - sizes, np.cumsum(sizes))):
         own = ids[a:b]
         last = np.concatenate([[attention_lm.END_ID], own[:-1]])
-        want = model.after[last, classes[own]].sum() + whole.inner(last, own).sum()
+        want = model.after[last, classes[own]].sum() + inner[b - len(own) : b][0 if k == 0 else 1 :].sum()
         assert abs(got[k] - want) < 1e-2
 
 
@@ -394,3 +396,52 @@ def test_hash_of_no_spans(docs):
 
     got = {r.doc_id: r.h for r in rows.select("doc_id", F.sha2(S.written(S.by_kind(F.col("base"))), 256).alias("h")).collect()}
     assert got[1] == hashlib.sha256(b"").hexdigest()
+
+
+def test_attention_gradient_by_differences():
+    rng = np.random.default_rng(4)
+    classes = rng.integers(0, attention_lm.CLASSES, attention_lm.N_IDS).astype(np.uint8)
+    after = np.log(rng.dirichlet(np.ones(attention_lm.CLASSES), attention_lm.N_IDS))
+    seen = rng.integers(0, attention_lm.N_IDS, (3, attention_lm.WINDOW))
+    wanted = rng.integers(0, attention_lm.CLASSES, (3, attention_lm.STRIDE))
+    mask = rng.random((3, attention_lm.STRIDE)) < 0.7
+    fresh = lambda: attention_lm.Attention(classes, after)
+    loss = lambda m: float((m.forward(seen, wanted).astype(float) * mask).sum() / mask.sum())
+    for name in attention_lm.Attention.NAMES:
+        m = fresh()
+        for k in m.moments:
+            m.moments[k][0][:] = 0
+        m.train(seen, wanted, mask, 0.0)
+        got = -m.moments[name][0] * 10  # the first moment is a tenth of the loss's gradient
+        place = np.unravel_index(int(np.abs(got).argmax()), got.shape)
+        up, down = fresh(), fresh()
+        up.p[name][place] += 0.01
+        down.p[name][place] -= 0.01
+        assert abs((loss(up) - loss(down)) / 0.02 - got[place]) < 0.05 * abs(got[place]) + 1e-4, name
+
+
+def test_model_learns_what_counts_cannot(spark):
+    """Held-out texts in which a word names the one that comes three words later: the model must beat word counts and the same model without attention."""
+    r = random.Random(12)
+    words = [w for w in WORDS if 3 <= len(w) <= 6][:24]
+    pair = {a: b for a, b in zip(words, words[1:] + words[:1])}
+    rows = []
+    for i in range(600):
+        out = []
+        for _ in range(40):
+            a = r.choice(words)
+            out += [a, "of", "the", pair[a]]
+        rows.append((i, " ".join(out)))
+    got = attention_lm.score(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).where("held_out").collect()
+    gain = sum(x.score - x.base_score for x in got) / sum(x.n_tokens for x in got)
+    assert len(got) > 80 and gain > 0.25
+
+
+def test_all_training_texts_are_learnt_from(spark):
+    """Rounds cover every training text once, whatever the partitions, and no held-out one; rare pairs of ids are kept."""
+    assert sum(share for share, _ in attention_lm.ROUNDS) == 16
+    rows = [(i, f"qx{i}z " * 3) for i in range(50)]
+    one, other = ({x.doc_id: x for x in attention_lm.score(spark.createDataFrame(rows, "doc_id long, text string").repartition(n)).collect()} for n in (1, 7))
+    for i in range(50):
+        assert (one[i].n_known, one[i].base_score) == (other[i].n_known, other[i].base_score)
+        assert one[i].n_known == (1 if attention_lm.held_out(i) else 4)
