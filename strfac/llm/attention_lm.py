@@ -72,11 +72,18 @@ class Attention:
         r = np.random.default_rng(seed)
         c = after.shape[1]
         shapes = {"embed": (c, WIDTH), "place": (WINDOW, WIDTH), "ask": (WIDTH, WIDTH), "tell": (WIDTH, 2 * WIDTH), "out": (WIDTH, c)}
-        self.p = {k: (r.normal(size=s) * (0.3 if k == "embed" else 0.1)).astype(np.float32) for k, s in shapes.items()}
+        values = {k: (r.normal(size=s) * (0.3 if k == "embed" else 0.1)).astype(np.float32) for k, s in shapes.items()}
+        self.all = np.concatenate([values[k].reshape(-1) for k in self.NAMES])
+        self.p = self.views(self.all, shapes)
+        self.grad, self.moments = np.zeros_like(self.all), np.zeros((2, len(self.all)), np.float32)
+        self.g = self.views(self.grad, shapes)
         self.classes, self.after = classes, after.astype(np.float32)  # log probabilities of the next class by the last id
-        self.moments = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in self.p.items()}
         self.step = 0
 
+    def views(self, flat: np.ndarray, shapes: dict[str, tuple[int, int]]) -> dict[str, np.ndarray]:
+        ends = np.cumsum([0, *(shapes[k][0] * shapes[k][1] for k in self.NAMES)])
+        return {k: flat[a:b].reshape(shapes[k]) for k, a, b in zip(self.NAMES, ends, ends[1:])}
+
     def forward(self, seen: np.ndarray, wanted: np.ndarray, keep: bool = False):
         """seen: (n, WINDOW) ids; wanted: (n, STRIDE) classes. Natural log probabilities (n, STRIDE), and what the gradient needs."""
         p, n = self.p, len(seen)
@@ -109,7 +116,8 @@ class Attention:
         used = mask.reshape(-1)
         if not used.all():
             dl[~used] = 0
-        g = {"out": (head.T @ dl) * scale}
+        g = self.g
+        np.multiply(head.T @ dl, scale, out=g["out"])
         dh = ((dl @ p["out"].T) * scale).reshape(n, STRIDE, WIDTH)
         k, v = kv[:, :, :WIDTH], kv[:, :, WIDTH:]
         dkv = np.empty_like(kv)
@@ -120,31 +128,26 @@ class Attention:
         dq = np.matmul(ds, k).reshape(-1, WIDTH) / np.float32(WIDTH**0.5)
         np.matmul(ds.transpose(0, 2, 1), q.reshape(n, STRIDE, WIDTH), out=dkv[:, :, :WIDTH])
         dkv = dkv.reshape(-1, 2 * WIDTH)
-        g["ask"] = x[:, _BACK:].reshape(-1, WIDTH).T @ dq
-        g["tell"] = x.reshape(-1, WIDTH).T @ dkv
+        np.matmul(x[:, _BACK:].reshape(-1, WIDTH).T, dq, out=g["ask"])
+        np.matmul(x.reshape(-1, WIDTH).T, dkv, out=g["tell"])
         dx = (dkv @ p["tell"].T).reshape(n, WINDOW, WIDTH)
         dx[:, _BACK:] += (dq @ p["ask"].T).reshape(n, STRIDE, WIDTH)
-        g["place"] = dx.sum(0)
+        dx.sum(0, out=g["place"])
         of_class = np.zeros((n * WINDOW, len(p["embed"])), np.float32)
         of_class.reshape(-1)[np.arange(n * WINDOW) * len(p["embed"]) + np.take(self.classes, seen).reshape(-1)] = 1
-        g["embed"] = of_class.T @ dx.reshape(-1, WIDTH)
+        np.matmul(of_class.T, dx.reshape(-1, WIDTH), out=g["embed"])
         self.step += 1
-        for name, grad in g.items():
-            m, s = self.moments[name]
-            m += np.float32(0.1) * (grad - m)
-            s += np.float32(0.01) * (grad * grad - s)
-            p[name] -= np.float32(rate / (1 - 0.9**self.step)) * m / (np.sqrt(s / np.float32(1 - 0.99**self.step)) + np.float32(1e-8))
+        m, v = self.moments
+        m += np.float32(0.1) * (self.grad - m)
+        v += np.float32(0.01) * (self.grad * self.grad - v)
+        self.all -= np.float32(rate / (1 - 0.9**self.step)) * m / (np.sqrt(v / np.float32(1 - 0.99**self.step)) + np.float32(1e-8))
         return float((result * mask).sum() * scale)
 
     def flat(self) -> np.ndarray:
-        return np.concatenate([self.p[k].reshape(-1) for k in self.NAMES])
+        return self.all.copy()
 
     def set_flat(self, flat: np.ndarray) -> None:
-        at = 0
-        for k in self.NAMES:
-            n = self.p[k].size
-            self.p[k] = np.asarray(flat[at : at + n], np.float32).reshape(self.p[k].shape)
-            at += n
+        self.all[:] = flat
 
 
 class Windows:
@@ -246,16 +249,14 @@ class Coded:
         words = _lower_words(texts)
         for w in words:
             w.append(END_WORD)
-        index = dict.fromkeys(chain.from_iterable(words))
-        index.pop(END_WORD, None)
-        self.distinct = list(index)
-        c = coder(VOCABULARY)
-        c.learn(self.distinct)
-        blobs = [*map(c.codes.__getitem__, self.distinct), np.array([END_ID], "<u4").tobytes()]
-        self.distinct.append(END_WORD)
-        index.update(zip(self.distinct, range(len(self.distinct))))
+        found = pa.array(chain.from_iterable(words), pa.binary()).dictionary_encode()
+        self.distinct, self.words = found.dictionary.to_pylist(), found.indices.to_numpy().astype(np.int64)
         self.n_words = np.fromiter(map(len, words), np.int64, len(words))
-        self.words = np.fromiter(map(index.__getitem__, chain.from_iterable(words)), np.int64, int(self.n_words.sum()))
+        end = int(self.words[-1]) if len(words) else -1
+        c = coder(VOCABULARY)
+        c.learn(self.distinct[:end] + self.distinct[end + 1 :])
+        end_ids = np.array([END_ID], "<u4").tobytes()
+        blobs = [end_ids if k == end else c.codes[w] for k, w in enumerate(self.distinct)]
         self.word_ids = np.frombuffer(b"".join(blobs), "<u4").astype(np.uint16)
         self.word_sizes = np.fromiter(map(len, blobs), np.int64, len(blobs)) // 4
 

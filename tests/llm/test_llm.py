@@ -409,10 +409,8 @@ def test_attention_gradient_by_differences():
     loss = lambda m: float((m.forward(seen, wanted).astype(float) * mask).sum() / mask.sum())
     for name in attention_lm.Attention.NAMES:
         m = fresh()
-        for k in m.moments:
-            m.moments[k][0][:] = 0
         m.train(seen, wanted, mask, 0.0)
-        got = -m.moments[name][0] * 10  # the first moment is a tenth of the loss's gradient
+        got = -m.g[name]
         place = np.unravel_index(int(np.abs(got).argmax()), got.shape)
         up, down = fresh(), fresh()
         up.p[name][place] += 0.01
