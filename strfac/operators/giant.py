@@ -16,8 +16,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from strfac.functions.shared import reliable
 from strfac.operators import native
-from strfac.operators.sharded import leftmost_lifting, reliable
+from strfac.operators.sharded import leftmost_lifting
 
 #: Ranks of a block at least, and block minima at most (8 MB).
 BLOCK = 1 << 16

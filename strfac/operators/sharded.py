@@ -10,16 +10,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from strfac.functions.shared import reliable
 from strfac.operators import native
 
 
-def reliable(df: DataFrame) -> DataFrame:
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/strfac-checkpoints")
-    return df.checkpoint(eager=True)
-
-
 def _at(df: DataFrame, column: str, target: DataFrame, take: list[str]) -> DataFrame:
     """``df`` with the target's columns at the position in ``column`` (prefix t_)."""
     side = target.select(F.col("str_id").alias("t_str"), F.col("i").alias("t_i"), *(F.col(c).alias(f"t_{c}") for c in take))
