@@ -10,6 +10,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from strfac.functions.shared import remove, shared_folder
 from strfac.llm import minhash_dedup, packing, pii, quality
 
 STAGES = [
@@ -24,13 +25,14 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``; what lies between them goes to the shared folder of spark.checkpoint.dir."""
-    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or "/tmp/strfac-checkpoints"
-    folder = f"{shared}/corpus-pipeline-{uuid.uuid4()}"
+    """All stages over ``documents``. What lies between them goes to the shared folder of spark.checkpoint.dir and is deleted once the next stage is written; the last one is read by the result."""
+    folder = f"{shared_folder(spark)}/corpus-pipeline-{uuid.uuid4()}"
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for k, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
             docs.write.parquet(f"{folder}/{k}-{name}")
             docs = spark.read.parquet(f"{folder}/{k}-{name}")
+            if k:
+                remove(spark, f"{folder}/{k - 1}-{STAGES[k - 1][0]}")
     return docs

@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from strfac.functions.shared import reliable as reliable
+
 #: The word pattern in regular-expression form, for SQL.
 WORD = r"[^\x20\x09-\x0D]+"
 #: Rows handed to a Python worker at a time; whole texts travel, so the default of 10,000 is too many.
@@ -44,25 +46,16 @@ def steady(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]])
     return quiet
 
 
-def reliable(df: DataFrame) -> DataFrame:
-    """Cuts lineage in the shared folder of spark.checkpoint.dir, so that a lost executor loses nothing."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        shared = sc.getConf().get("spark.checkpoint.dir")
-        sc.setCheckpointDir(shared or "/tmp/strfac-checkpoints")
-    return df.checkpoint(eager=True)
-
-
 def shuffle_parts(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
-def long_key(df: DataFrame, name: str) -> DataFrame:
-    return df.withColumn(name, F.col(name).cast("long"))
-
-
-def strings(column: pa.ChunkedArray | pa.Array) -> list[str | None]:
-    return column.to_pylist()
+def free_name(columns: list[str], name: str) -> str:
+    """``name``, longer by underscores until no column is called so, in any case."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def vocabulary_path(name: str) -> str:

@@ -1,12 +1,16 @@
 """Licence paragraphs: a trained n-gram classifier, with templates to confirm what it says.
 
-A paragraph (a line that holds an anchor word) is described by its distinct word unigrams and bigrams. Multinomial
-logistic regression with an L1 penalty, fitted on the driver, knows one class per family and one for paragraphs that
-only mention such words. Its probabilities are calibrated by a temperature chosen on held-out paragraphs; the best
-family is given if its probability reaches ``MIN_PROBABILITY``, else the paragraph is unknown. A prediction counts as
-confirmed only if the paragraph also shares at least ``MIN_OVERLAP`` of some template of that family (bigrams).
+A paragraph is a run of lines with words that ends at a blank line or with a line that closes a sentence, so a notice
+wrapped over lines is one paragraph. It is described by its distinct word unigrams and bigrams. Multinomial logistic
+regression with an L1 penalty, fitted on the driver, knows one class per family and one for paragraphs that aren't a
+notice. Its probabilities are calibrated by a temperature chosen on held-out paragraphs; the best family is given if its
+probability reaches ``MIN_PROBABILITY`` and the paragraph shares at least ``MIN_OVERLAP`` of some template of that family
+(bigrams), else the paragraph is unknown. Paragraphs that the classifier takes for no notice aren't listed.
 Training paragraphs are ``N_TRAINING`` variations of the templates below: words dropped, added, changed, cases mixed,
-and paragraphs without a licence made of the same words.
+prose around them, and paragraphs without a licence made of the same words.
+
+Only paragraphs that hold one of ``needed_words`` are classified. These words are derived from the templates so that no
+paragraph without any of them shares enough of a template: it could come out as unknown at best.
 
 The scan itself is built-in functions only; the sparse weights travel as one literal map of at most a few hundred
 n-grams.
@@ -50,7 +54,8 @@ TEMPLATES = {
 # Paragraphs that use such words without being a notice.
 MENTIONS = ["He lost his driving license on the road.", "The license plate was found under the car.", "They released the version in spring.", "Copyright law is taught at the public school.", "You need a fishing licence to do this work.", "The rights of the public are reserved for the court.", "Permission was granted to use the hall.", "The attribution of the painting is common.", "A software license costs a lot of money.", "We reserved a table in the domain of the king."]
 FILLER = "the of and to in is on for that with as it was by at from this an be are have not you all or we can more when there been one would who so out up about get which their time will other new some any only".split()
-ANCHOR = r"licen[cs]e|copyright|rights reserved|creative commons|public domain|permission is hereby|redistribution and use|waived all|reproduced without|\bcc0\b|\bcc by|\bgpl\b|\blgpl\b"
+PARAGRAPH = r"[^\S\n]*+\S[^\n]*+(?:(?<![.!?:;])(?<![.!?:;][\"')\]”»\s])\n[^\S\n]*+\S[^\n]*+)*+"
+EVERYDAY = "may free under form forms without source code public copy available author work this project text file part person international released distributed version no to use 1.0 2.0 3 4.0 2 4".split()
 WORDS = r"[a-z0-9]++(?:[.-][a-z0-9]++)*+"
 FAMILIES = [*TEMPLATES, "none"]
 
@@ -64,6 +69,20 @@ def bigrams(text: str) -> set[str]:
     return {g for g in grams(text) if " " in g}
 
 
+@lru_cache(1)
+def needed_words() -> list[str]:
+    """Words of the templates, rare ones first choice, such that of every template's bigrams fewer than the needed share lack all of them."""
+    wanted = [bigrams(t) for ts in TEMPLATES.values() for t in ts]
+    chosen: set[str] = set()
+    while open_ := [left for b in wanted if len(left := [g for g in b if not chosen & set(g.split())]) >= MIN_OVERLAP * len(b)]:
+        gain: dict[str, int] = {}
+        for left in open_:
+            for w in {w for g in left for w in g.split()}:
+                gain[w] = gain.get(w, 0) + 1
+        chosen.add(max(sorted(gain), key=lambda w: (w not in FILLER and w not in EVERYDAY, gain[w], len(w))))
+    return sorted(chosen)
+
+
 def training(n: int, seed: int) -> list[tuple[str, str]]:
     """Paragraphs and their families."""
     r, out = Random(seed), []
@@ -76,6 +95,8 @@ def training(n: int, seed: int) -> list[tuple[str, str]]:
         words = [w for w in words if r.random() > 0.04]
         for _ in range(r.choice([0, 0, 0, 1, 2, 6])):
             words.insert(r.choice([0, len(words)]), r.choice(FILLER))
+        if r.random() < 0.3:  # prose that a missing full stop joins to the paragraph
+            words = r.choices(FILLER + [w for m in MENTIONS for w in m.split()], k=r.randint(4, 25)) + words
         text = " ".join(words)
         out.append((text.upper() if r.random() < 0.05 else text, family))
     return out
@@ -164,10 +185,12 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     """One row per document: key and ``paragraphs``: start, end, text, family ("unknown" if not sure), probability, confirmed."""
     model = fitted()
     found = docs.select(F.col(id_col).cast("long").alias(id_col), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    found = found.withColumn("lines", spans.find("text", rf"(?md)^(?=[^\n]*?(?i:{ANCHOR}))[^\n]++", "license", 0, F.col("text").rlike(f"(?i){ANCHOR}")))
+    needed = rf"(?i)(?<![a-z0-9.-])(?:{'|'.join(re.escape(w) for w in needed_words())})(?![a-z0-9])"
+    found = found.withColumn("lines", spans.find("text", PARAGRAPH, "license", 0, F.col("text").rlike(needed), lambda s: s["text"].rlike(needed)))
     judged = F.transform("lines", lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["text"].alias("text"), classified(s["text"], model).alias("c")))
-    sure = lambda s: (s["c"]["probability"] >= MIN_PROBABILITY) & (s["c"]["family"] != "none") & s["c"]["confirmed"]
-    return found.select(id_col, F.transform(judged, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["text"].alias("text"), F.when(sure(s), s["c"]["family"]).otherwise("unknown").alias("family"), s["c"]["probability"].alias("probability"), s["c"]["confirmed"].alias("confirmed"))).alias("paragraphs"))
+    sure = lambda s: (s["c"]["probability"] >= MIN_PROBABILITY) & s["c"]["confirmed"]
+    listed = F.filter(judged, lambda s: s["c"]["family"] != "none")
+    return found.select(id_col, F.transform(listed, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["text"].alias("text"), F.when(sure(s), s["c"]["family"]).otherwise("unknown").alias("family"), s["c"]["probability"].alias("probability"), s["c"]["confirmed"].alias("confirmed"))).alias("paragraphs"))
 
 
 def op3_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strfac.llm import shingles
-from strfac.llm.common import reliable, small_batches, steady, table
+from strfac.llm.common import free_name, reliable, small_batches, steady, table
 from strfac.llm.graph import components
 
 SIMILARITY = 80  # per cent
@@ -199,12 +199,12 @@ def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents of which each group keeps the one with the least id; of rows with the same id one stays. The columns of ``docs``."""
-    found = near_duplicates(docs, words=5)
-    gone = found.where("NOT kept").select(F.col("doc_id").alias("gone__")).distinct()
-    left = docs.join(gone, F.col("doc_id") == F.col("gone__"), "left_anti")
+    """The documents of which each group keeps the one with the least id; of rows with the same id and text one stays, other texts under that id stay too. The columns of ``docs``."""
+    found, name = near_duplicates(docs, words=5), free_name(docs.columns, "gone")
+    gone = found.where("NOT kept").select(F.col("doc_id").alias(name)).distinct()
+    left = docs.join(gone, F.col("doc_id").cast("long") == F.col(name), "left_anti")
     if not docs.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").isEmpty():
-        left = left.where("doc_id IS NULL").unionByName(left.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"]))
+        left = left.where("doc_id IS NULL").unionByName(left.where("doc_id IS NOT NULL").dropDuplicates(["doc_id", "text"]))
     return left
 
 

@@ -3,9 +3,10 @@
 An example asks for three resources at once: tokens, segments and loss-bearing tokens. A sequence is filled by taking,
 again and again, the waiting piece that fits and whose demand has the largest dot product with what the sequence has
 left (both as shares of the limits). When nothing fits and cutting is allowed, the piece that ranks first is cut to
-the tokens left. Every task packs the rows that it reads, holding at most ``POOL`` pieces, so nothing is shuffled and
-a task's memory doesn't depend on the input; one sequence a task at most stays short. Where sequences of a power of
-two need no padding, that last one is dealt out into such sequences.
+the tokens left. Every task packs the rows that it reads, holding at most ``POOL`` pieces, so texts aren't shuffled and
+a task's memory doesn't depend on the input. What is left over in a task, less than a sequence, goes on with its ids:
+the rests of ``MERGED`` tasks are packed together, and the rests of that again, until one task is left. So at most one
+sequence of the whole table is short for want of tokens.
 
 Defined cases: a null text is an empty one (its only id is the end id); repeated rows are packed each on its own; a
 null key stays null; an empty table gives no rows; other columns aren't read.
@@ -15,6 +16,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -22,18 +24,19 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.llm.common import small_batches, steady, table
+from strfac.llm.common import reliable, shuffle_parts, small_batches, steady, table
 from strfac.llm.wordcode import coder
 
 MAX_TOKENS = 4096
 MAX_SEGMENTS = 512
 #: Pieces that wait in a task at most.
 POOL = 1024
-#: The shortest sequence of a power of two that a task's last, short sequence is dealt out into.
-LEAST_POWER = 1
+#: Tasks whose rests are packed together.
+MERGED = 64
 END_ID = 2
 VOCABULARY = "word_bpe_49k.json"
-TASK_SHIFT = 40
+#: A sequence's number: the round of merging, the task, the sequence in the task.
+ROUND_SHIFT, TASK_SHIFT = 60, 38
 
 
 class Piece:
@@ -77,6 +80,8 @@ class Packer:
         while len(self.pieces) > self.most:
             yield from self.fill(len(self.pieces) * 3 // 4)
 
+    pieces_wait = False
+
     def fill(self, down_to: int = 0) -> Iterator[list[Piece]]:
         """Sequences until at most ``down_to`` pieces wait."""
         while len(self.pieces) > down_to:
@@ -112,87 +117,104 @@ class Packer:
                     break
                 if not chosen:  # a piece that alone breaks a limit and can't be cut to it
                     raise ValueError("an example breaks a limit by itself")
+                self.pieces_wait = bool(waiting.any())
                 yield chosen
             self.pieces = [p for p, w in zip(pieces, waiting) if w]
 
 
-def powers(chosen: list[Piece], top: int, least: int) -> Iterator[list[Piece]]:
-    """Deals a short sequence out into sequences of powers of two, as far as these aren't too short."""
-    left = sum(len(p.ids) for p in chosen)
-    if left == top:
-        yield chosen
-        return
-    while left:
-        size = 1 << (left.bit_length() - 1)
-        size = left if size < least else size
-        own = []
-        while size:
-            piece = chosen[0]
-            if len(piece.ids) > size:
-                head, chosen[0] = piece.cut(size)
-            else:
-                head = chosen.pop(0)
-            own.append(head)
-            size -= len(head.ids)
-            left -= len(head.ids)
-        yield own
+PIECES = "start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long"
 
 
-PIECES = "start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, loss_tokens long"
+#: Of a rest: its ids and which of them bear loss (null: all do). Null in rows of a sequence.
+REST = "rest binary, rest_loss binary"
 
 
 class _Rows:
-    def __init__(self, id_col: str):
-        self.names = [id_col, *(x.split()[0] for x in PIECES.split(", "))]
-        self.base = (TaskContext.get().partitionId() if TaskContext.get() else 0) << TASK_SHIFT
+    def __init__(self, turn: int):
+        self.names = ["key", *(x.split()[0] for x in f"{PIECES}, {REST}".split(", "))]
+        self.kinds = [pa.int64()] * 8 + [pa.binary()] * 2
+        self.base = (turn << ROUND_SHIFT) + ((TaskContext.get().partitionId() if TaskContext.get() else 0) << TASK_SHIFT)
         self.n, self.rows = 0, []
 
-    def put(self, sequence: list[Piece]) -> None:
+    def put(self, sequence: list[Piece], rest: bool = False) -> None:
         offset = 0
         for p in sequence:
-            self.rows.append((p.key, p.start, len(p.ids), zlib.crc32(p.ids.tobytes()), p.total, self.base + self.n, offset, p.demand()[2]))
+            more = (p.ids.tobytes(), None if p.loss is None else p.loss.astype("u1").tobytes()) if rest else (None, None)
+            self.rows.append((p.key, p.start, len(p.ids), zlib.crc32(p.ids.tobytes()), p.total, self.base + self.n, offset, p.demand()[2], *more))
             offset += len(p.ids)
         self.n += 1
 
+    def finish(self, packer: Packer, last: bool) -> None:
+        """Packs what waits; the sequence that stays short is a rest unless this is the last task."""
+        top = int(packer.limits[0])
+        for sequence in packer.fill():
+            self.put(sequence, not last and not packer.pieces_wait and sum(len(p.ids) for p in sequence) < top)
+
     def batch(self) -> pa.RecordBatch:
         cols = list(zip(*self.rows)) or [()] * len(self.names)
         self.rows = []
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], self.names)
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, self.kinds)], self.names)
+
+
+def _merged(first: DataFrame, tasks: int, id_col: str, limits: tuple[int, int, int], cutting: bool) -> DataFrame:
+    """The sequences of the first round, and those of the rests, round by round."""
+    turn, written = 0, reliable(first)
+    done = [written.where("rest IS NULL")]
+    while tasks > 1:
+        turn, tasks = turn + 1, -(-tasks // MERGED)
+        last = tasks == 1
+
+        def run(batches: Iterator[pa.RecordBatch], turn: int = turn, last: bool = last) -> Iterator[pa.RecordBatch]:
+            packer, rows = Packer(limits, cutting), _Rows(turn)
+            for batch in batches:
+                for row in batch.to_pylist():
+                    loss = None if row["rest_loss"] is None else np.frombuffer(row["rest_loss"], "u1").astype(bool)
+                    for sequence in packer.add(Piece(row["key"], row["start"], np.frombuffer(row["rest"], "<u4"), loss, row["doc_tokens"])):
+                        rows.put(sequence)
+            rows.finish(packer, last)
+            yield rows.batch()
+
+        rests = written.where("rest IS NOT NULL").withColumn("group", F.shiftright(F.col("sequence_id"), TASK_SHIFT) % tasks).repartition(tasks, "group").sortWithinPartitions("sequence_id", "offset").drop("group")
+        written = rests.mapInArrow(steady(run), f"key long, {PIECES}, {REST}")
+        written = written if last else reliable(written)
+        done.append(written.where("rest IS NULL"))
+    names = [x.split()[0] for x in PIECES.split(", ")]
+    return reduce(DataFrame.unionByName, done).select(F.col("key").alias(id_col), *names)
 
 
-def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limits: tuple[int, int, int] = (MAX_TOKENS, MAX_SEGMENTS, MAX_TOKENS), vocabulary: str = VOCABULARY, end_id: int = END_ID, cutting: bool = True, least_power: int | None = LEAST_POWER) -> DataFrame:
+def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", limits: tuple[int, int, int] = (MAX_TOKENS, MAX_SEGMENTS, MAX_TOKENS), vocabulary: str = VOCABULARY, end_id: int = END_ID, cutting: bool = True) -> DataFrame:
     """One row per piece of a text: where it starts in its document's ids, how long it is, the CRC-32 of its ids, its sequence and its place there."""
     small_batches(docs.sparkSession)
     end = np.array([end_id], "<u4").tobytes()
+    source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
+    tasks = source.rdd.getNumPartitions()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        packer, rows = Packer(limits, cutting), _Rows(id_col)
+        packer, rows = Packer(limits, cutting), _Rows(0)
         for batch in batches:
             for key, packed in zip(batch.column(0).to_pylist(), coder(vocabulary).texts(batch.column(1).to_pylist())):
                 ids = np.frombuffer(packed + end, "<u4")
                 for sequence in packer.add(Piece(key, 0, ids, None, len(ids))):
                     rows.put(sequence)
             yield rows.batch()
-        for sequence in packer.fill():
-            for part in powers(sequence, limits[0], least_power) if cutting and least_power and sum(len(p.ids) for p in sequence) < limits[0] else [sequence]:
-                rows.put(part)
+        rows.finish(packer, tasks <= 1)
         yield rows.batch()
 
-    source = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).cast("string").alias("text"))
-    return source.mapInArrow(steady(run), f"{id_col} long, {PIECES}")
+    return _merged(source.mapInArrow(steady(run), f"key long, {PIECES}, {REST}"), tasks, id_col, limits, cutting)
 
 
 def pack_conversations(turns: DataFrame, id_col: str = "conv_id", limits: tuple[int, int, int] = (MAX_TOKENS, 32, 3072), vocabulary: str = VOCABULARY, end_id: int = END_ID, teacher: str = "assistant") -> DataFrame:
-    """Instruction data: one example per conversation, turns in order, an end id after each; the teacher's turns bear loss. Examples are cut only where one alone breaks a limit.
+    """Instruction data: one example per conversation, turns in order, an end id after each; the teacher's turns bear loss. Examples are cut only where one alone breaks a limit, or to fill a sequence.
 
     The turns of a conversation meet in one task; conversations are examples, so each must fit there.
     """
     small_batches(turns.sparkSession)
-    end = np.array([end_id], "<u4")
-    examples = turns.groupBy(F.col(id_col).cast("long").alias("key")).agg(F.array_sort(F.collect_list(F.struct(F.col("turn").cast("long"), F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")))).alias("turns"))
+    end, tasks = np.array([end_id], "<u4"), shuffle_parts(turns.sparkSession)
+    rows_ = turns.select(F.col(id_col).cast("long").alias("key"), F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    examples = rows_.repartition(tasks, "key").groupBy("key").agg(F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        packer, rows = Packer(limits), _Rows(id_col)
+        packer, rows = Packer(limits), _Rows(0)
         for batch in batches:
             for key, turns in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 parts = [np.concatenate([np.frombuffer(x, "<u4"), end]) for x in coder(vocabulary).texts([t["text"] for t in turns])]
@@ -201,11 +223,10 @@ def pack_conversations(turns: DataFrame, id_col: str = "conv_id", limits: tuple[
                 for sequence in packer.add(Piece(key, 0, ids, loss, len(ids))):
                     rows.put(sequence)
             yield rows.batch()
-        for sequence in packer.fill():
-            rows.put(sequence)
+        rows.finish(packer, tasks <= 1)
         yield rows.batch()
 
-    return examples.mapInArrow(steady(run), f"{id_col} long, {PIECES}")
+    return _merged(examples.mapInArrow(steady(run), f"key long, {PIECES}, {REST}"), tasks, id_col, limits, True)
 
 
 def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -214,3 +235,7 @@ def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return pack(docs)
+
+
+def conversation_packs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack_conversations(table(spark, sf_dir, "conversations"))

@@ -1,8 +1,9 @@
 """Personal data: known forms, and identifiers found by bootstrapped contexts.
 
 The known forms (e-mail, IP address, card, phone) are the seeds. A lexical pattern is the two words that stand before
-an identifier, in lower case. The occurrences of seeds and of candidates (tokens with at least ``MIN_DIGITS`` digits
-that lie in no seed) make a bipartite graph of patterns and instances. It is scored in rounds: a pattern's confidence
+an identifier, in lower case, however far back they stand. The occurrences of seeds and of candidates (tokens of at least
+``MIN_LENGTH`` characters with a digit, an underscore or an at sign, with the groups of digits that follow them, apart
+from seeds) make a bipartite graph of patterns and instances. It is scored in rounds: a pattern's confidence
 is the mean score of its distinct instances, shrunk by ``PRIOR``, and needs ``MIN_SUPPORT`` instances that are seeds or
 accepted; an instance that isn't a seed scores one minus the product of what its patterns leave open. After
 ``ROUNDS`` rounds, candidates that stand behind a pattern of at least ``MIN_CONFIDENCE`` are found.
@@ -11,7 +12,7 @@ Built-in functions only. Distinct (pattern, instance) pairs are counted before a
 a document and frequent patterns cost no more than their distinct pairs.
 
 Defined cases: a null text is an empty one; repeated rows give a row each; other columns aren't read; an empty table
-gives no rows; a null key is kept, and nothing is discovered for it.
+gives no rows; a null key is kept and searched like any other.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ ROUNDS = 3
 MIN_SUPPORT = 3
 MIN_CONFIDENCE = 0.7
 PRIOR = 0.5
-MIN_DIGITS = 4
+MIN_LENGTH = 3
 
 # The known forms.
 EMAIL = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
@@ -34,11 +35,11 @@ IP = r"(?:\G|(?<![0-9]))[0-9]++(?:\.[0-9]++){3}"
 IP_PARTS = r"^0*+(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])(?:\.0*+(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])){3}$"
 CARD = r"[0-9](?:[\x20-]?[0-9])++"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-CANDIDATE = r"(?<![A-Za-z0-9._/@+=-])(?=[A-Za-z._/@+=-]*+[0-9])[A-Za-z0-9._/@+=-]{5,}+"
+CANDIDATE = r"(?<![A-Za-z0-9._/@+=-])(?=@|[A-Za-z./+=-]*+[0-9_@])@?[A-Za-z0-9]++(?:[._/@+=-]++[A-Za-z0-9]++)*+(?:\x20[0-9]{2,}+(?![A-Za-z0-9_/@]))*+"
 KINDS = ("email", "ip", "card", "phone")
-#: Code points before an identifier that are searched for its two words.
-REACH = 80
-CONTEXT = r"(\S+)\s+(\S+)\s*+$"
+#: Code points before an identifier that are searched for its two words: few, more if these don't show both in full, then all.
+REACHES = (80, 2000, 2**30)
+CONTEXT = r"(\S++)\s++(\S++)\s*+$"
 
 
 def _digits(text: Column) -> Column:
@@ -64,10 +65,21 @@ def base_spans(text: str) -> Column:
 def _with_context(text: Column, found: Column) -> Column:
     """Adds to each span the two words before it; an empty string where there are fewer."""
 
+    def words(piece: Column, cut: Column) -> Column:
+        # where the first word may be cut, white space must stand before it
+        split = lambda at: F.when(cut, F.regexp_extract(piece, r"\s" + CONTEXT, at)).otherwise(F.regexp_extract(piece, r"(?:^|\s)" + CONTEXT, at))
+        return spans.let(F.struct(split(1).alias("a"), split(2).alias("b")), lambda w: F.when(w["b"] == "", F.lit("")).otherwise(F.lower(F.concat_ws(" ", w["a"], w["b"]))))
+
+    def within(s: Column, reach: int, wider: Column) -> Column:
+        begin = F.greatest(s["start"] - reach, F.lit(0)).cast("int")
+        near = words(F.substring(text, begin + 1, s["start"].cast("int") - begin), begin > 0)
+        return spans.let(near, lambda w: F.when((w != "") | (s["start"] <= reach), w).otherwise(wider))
+
     def pattern(s: Column) -> Column:
-        before = F.substring(text, F.greatest(s["start"] - REACH, F.lit(0)).cast("int") + 1, F.least(s["start"], F.lit(REACH)).cast("int"))
-        words = F.struct(F.regexp_extract(before, CONTEXT, 1).alias("a"), F.regexp_extract(before, CONTEXT, 2).alias("b"))
-        return F.when(words["b"] == "", F.lit("")).otherwise(F.lower(F.concat_ws(" ", words["a"], words["b"])))
+        out = F.lit("")
+        for reach in reversed(REACHES):
+            out = within(s, reach, out)
+        return out
 
     return F.transform(found, lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["text"].alias("instance"), pattern(s).alias("pattern")))
 
@@ -75,9 +87,9 @@ def _with_context(text: Column, found: Column) -> Column:
 def found_spans(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """Key, text, base spans and the candidates apart from them."""
     out = docs.select(F.col(id_col).cast("long").alias(id_col), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    digit = F.col("text").rlike("[0-9@]")
+    digit = F.col("text").rlike("[0-9@_]")
     out = out.withColumn("base", F.when(digit, base_spans("text")).otherwise(spans.none()))
-    free = F.filter(spans.apart(spans.find("text", CANDIDATE, "context", 4), F.col("base")), lambda s: _digits(s["text"]) >= MIN_DIGITS)
+    free = spans.apart(spans.find("text", CANDIDATE, "context", 4, keep=lambda s: F.length(s["text"]) >= MIN_LENGTH), F.col("base"))
     return out.withColumn("cands", F.when(digit, free).otherwise(spans.none()))
 
 
@@ -123,7 +135,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_t
     found = found_spans(docs, id_col, text_col)
     _, per_doc = discover(found, id_col)
     kept = found.select(id_col, *["text"] * with_text, "base", F.xxhash64("text").alias("text_hash"))
-    joined = kept.join(per_doc, (F.col(id_col) == F.col("hit_id")) & (F.col("text_hash") == F.col("hit_hash")), "left")
+    joined = kept.join(per_doc, F.col(id_col).eqNullSafe(F.col("hit_id")) & (F.col("text_hash") == F.col("hit_hash")), "left")
     return joined.select(id_col, *["text"] * with_text, "base", F.coalesce(F.col("hits").cast(f"array<{spans.SPAN}>"), spans.none()).alias("extra"))
 
 
@@ -157,9 +169,14 @@ def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, identifiers masked and n_chars brought up to date; the columns of ``docs``."""
     found = found_spans(docs, "doc_id", "text")
     _, per_doc = discover(found, "doc_id")
-    plain = docs.withColumn("text__hash", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    joined = plain.join(per_doc.select(F.col("hit_id").alias("hit__id"), F.col("hit_hash").alias("hit__hash"), F.col("hits").cast(f"array<{spans.SPAN}>").alias("hits__")), (F.col("doc_id") == F.col("hit__id")) & (F.col("text__hash") == F.col("hit__hash")), "left")
-    base = F.when(F.col("text").rlike("[0-9@]"), base_spans("text")).otherwise(spans.none())
-    joined = joined.withColumn("spans__", F.concat(base, F.coalesce("hits__", spans.none()))).withColumn("masked__", masked(F.col("text"), F.col("spans__")))
-    out = {"text": F.col("masked__"), "n_chars": F.when(F.size("spans__") > 0, F.length("masked__")).otherwise(F.col("n_chars")).cast(docs.schema["n_chars"].dataType) if "n_chars" in docs.columns else None}
-    return joined.select(*(out[c].alias(c) if c in out else F.col(f"`{c}`") for c in docs.columns))
+    # the input's columns go by their places, so that no name of theirs meets one of these
+    at = {c: f"c{i}" for i, c in enumerate(docs.columns)}
+    key, text = F.col(at["doc_id"]), F.col(at["text"])
+    plain = docs.toDF(*at.values()).withColumn("text_hash", F.xxhash64(F.coalesce(text.cast("string"), F.lit(""))))
+    joined = plain.join(per_doc.select("hit_id", "hit_hash", F.col("hits").cast(f"array<{spans.SPAN}>").alias("hits")), key.cast("long").eqNullSafe(F.col("hit_id")) & (F.col("text_hash") == F.col("hit_hash")), "left")
+    base = F.when(text.rlike("[0-9@]"), base_spans(at["text"])).otherwise(spans.none())
+    joined = joined.withColumn("spans", F.concat(base, F.coalesce("hits", spans.none()))).withColumn("masked", masked(text, F.col("spans")))
+    out = {"text": F.col("masked")}
+    if "n_chars" in at:
+        out["n_chars"] = F.when(F.size("spans") > 0, F.length("masked")).otherwise(F.col(at["n_chars"])).cast(docs.schema["n_chars"].dataType)
+    return joined.select(*(out.get(c, F.col(at[c])).alias(c) for c in docs.columns))

@@ -36,9 +36,15 @@ SYMBOLS = "#*$%&|<>"
 CLOSING = ".!?:;,\"')]}…”»’%"
 MARKS = "!?#*$%&|<>~^=\\"
 SEPARATORS = "|»›·•>"
-# Whole lines that are menu entries, and phrases of boilerplate, in lower case.
+# Whole lines that are menu entries, and phrases of boilerplate, in lower case; English, French, Spanish, German.
 MENU = "home|menu|login|log in|log out|sign in|sign up|register|subscribe|next|previous|back|search|share|read more|more|contact|contact us|about|about us|sitemap|skip to content"
+MENU += "|accueil|connexion|se connecter|s'inscrire|suivant|précédent|retour|rechercher|partager|lire la suite|plan du site|nous contacter"
+MENU += "|inicio|menú|iniciar sesión|registrarse|siguiente|anterior|volver|buscar|compartir|leer más|contacto|mapa del sitio"
+MENU += "|startseite|menü|anmelden|abmelden|registrieren|weiter|zurück|suche|suchen|teilen|weiterlesen|kontakt|impressum"
 BOILERPLATE = "all rights reserved|terms of use|terms of service|privacy policy|cookie policy|use cookies|enable javascript|lorem ipsum|licensed under|released under the|powered by|click here|copyright ©|copyright [(]c[)]"
+BOILERPLATE += "|tous droits réservés|mentions légales|politique de confidentialité|conditions d.utilisation|utilise des cookies|cliquez ici"
+BOILERPLATE += "|todos los derechos reservados|aviso legal|política de privacidad|política de cookies|términos de uso|utiliza cookies|haga clic aquí"
+BOILERPLATE += "|alle rechte vorbehalten|datenschutzerklärung|nutzungsbedingungen|verwendet cookies|klicken sie hier"
 
 _SPACE = "\t\n\x0b\f\r "
 _ASCII_LOWER = {c: c + 32 for c in range(65, 91)}
@@ -183,8 +189,8 @@ lv AS (
     (n < {FRAGMENT_WORDS} AND NOT contains('{_quoted(CLOSING)}', s[-1]))
     OR 100 * len(regexp_extract_all(s, '{_quoted(_class(MARKS))}')) > {MAX_MARKS} * n
     OR (len(regexp_extract_all(s, '{_quoted(_class(SEPARATORS))}')) >= {MIN_SEPARATORS} AND 100 * len(regexp_extract_all(s, '{_quoted(_class(SEPARATORS))}')) > {MAX_SEPARATORS} * n)
-    OR (length(s) <= 20 AND regexp_full_match(translate(s, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '({MENU})[.:>»]?'))
-    OR regexp_matches(translate(s, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{BOILERPLATE}') AS bad
+    OR (length(s) <= 20 AND regexp_full_match(translate(s, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '({_quoted(MENU)})[.:>»]?'))
+    OR regexp_matches(translate(s, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{_quoted(BOILERPLATE)}') AS bad
   FROM lw),
 la AS (SELECT r, count(*) FILTER (WHERE dup) AS n_dup, count(*) FILTER (WHERE bad) AS n_bad, coalesce(sum(size) FILTER (WHERE bad), 0) AS lost, sum(size) AS total FROM lv GROUP BY r),
 g AS (SELECT r, i, ws[i] AS a, ws[i + 1] AS b, ws[i + 2] AS c FROM (SELECT r, ws, unnest(range(1, len(ws) - 1)) AS i FROM w WHERE len(ws) > 2)),

@@ -14,6 +14,7 @@ def queries():
         "op7_main_text": html_extract.op7_main_text,
         "op8_pii_scan": pii.op8_pii_scan,
         "op9_near_duplicates": minhash_dedup.op9_near_duplicates,
+        "pack_conversations": packing.conversation_packs,
         "op10_vector_duplicates": lattice_dedup.op10_vector_duplicates,
     }
 

@@ -4,12 +4,17 @@ The known forms are assignments, access keys and hexadecimal runs. Beside them,
 the base-64 alphabets that holds a letter and a digit is a candidate. Its encoding is inferred from the characters it
 uses, and three tests ask whether it could have been drawn at random from that alphabet: chi-squared uniformity of the
 characters, runs above and below the middle of the alphabet, serial correlation of neighbours. Fisher's method joins
-the three. Among random strings the joint p-values are uniform, so in each class of length the candidates with p above
-one half tell how many random ones there are, and what the bins hold beyond that is not random. Per class, the lowest
-p-value is accepted at which the estimated share of candidates that aren't random stays within ``MAX_FALSE``.
+the three into one p-value, which is uniform for random strings.
 
-Built-in functions only. The thresholds come from a histogram of at most ``len(CLASSES) * BINS`` rows over all
-candidates of all documents, and go to the documents as one row.
+A discovery is a candidate whose p-value reaches its class's threshold; it is false if the string isn't random. How
+often strings that aren't random reach a threshold is measured on runs of the same alphabets without any digit (words,
+paths, names) in all documents, to which ``PRIOR`` made-up identifiers are added. In each class of length the least
+threshold is taken at which the expected number of false discoveries, were no candidate random, stays within
+``MAX_FALSE`` of the discoveries made. A random string is missed with the threshold's probability; a class that would
+need more than ``MAX_MISS`` yields nothing, so a class without secrets comes out empty.
+
+Built-in functions only. The thresholds come from two histograms of at most ``len(CLASSES) * BINS`` rows each over all
+documents, and go to the documents as one row.
 
 Defined cases: a null text is an empty one (no spans; the hash is that of an empty string); repeated rows give a row
 each; other columns aren't read; an empty table gives no rows.
@@ -17,14 +22,17 @@ each; other columns aren't read; an empty table gives no rows.
 
 from __future__ import annotations
 
+from random import Random
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from strfac.llm import spans
 from strfac.llm.common import table
 
-MAX_FALSE = 0.1
-BINS = 20
+MAX_FALSE, MAX_MISS = 0.1, 0.5
+BINS = 50
+PRIOR = 600
 #: Least lengths of the classes in which false discoveries are controlled.
 CLASSES = (16, 20, 24, 32, 48, 96)
 
@@ -34,6 +42,9 @@ ASSIGN_HEAD = r"""^(?i)(?:password|passwd|secret|token|api_?key)["']?\x20*+[:=]\
 ACCESS = "AKIA[A-Z0-9]++"
 HEX = "[0-9a-f]{16,}+"
 CANDIDATE = "(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*+[0-9])(?=[0-9+/_=-]*+[A-Za-z])[A-Za-z0-9+/_=-]{16,}+"
+PLAIN = "(?<![A-Za-z0-9+/_=-])(?=[+/_=-]*+[A-Za-z])[A-Za-z+/_=-]{16,}+(?![0-9])"
+# Parts of made-up identifiers.
+PARTS = "user build release report image module static assets config backup session customer invoice archive index update version draft final summary north level sensor"
 # Alphabets, in the order in which they are tried.
 ALPHABETS = {
     "hex": ("^[0-9a-f]*$", "0123456789abcdef"),
@@ -56,37 +67,66 @@ def upper_tail(z: Column) -> Column:
     return 1 / (1 + F.exp(F.least(F.greatest(1.5976 * z + 0.07056 * z * z * z, F.lit(-60.0)), F.lit(60.0))))
 
 
+def _struct(**fields: Column) -> Column:
+    return F.struct(*(v.alias(k) for k, v in fields.items()))
+
+
+def _placed(m: Column) -> Column:
+    """Size of the alphabet and the characters' places in it."""
+    return _struct(k=F.length(m["letters"]).cast("double"), x=F.transform(F.filter(F.split(m["bare"], ""), lambda c: c != ""), lambda c: F.call_function("instr", m["letters"], c).cast("double") - 1))
+
+
+def _measured(m: Column) -> Column:
+    return _struct(k=m["k"], x=m["x"], n=F.size(m["x"]).cast("double"), mean=F.aggregate(m["x"], F.lit(0.0), lambda s, v: s + v) / F.size(m["x"]), high=F.transform(m["x"], lambda v: v * 2 >= m["k"]))
+
+
+def _counted(m: Column) -> Column:
+    """Squares of the characters' counts, characters of the upper half, changes between halves, squares and neighbours' products about the mean."""
+    x, apart = m["x"], F.transform(m["x"], lambda v: v - m["mean"])
+    behind = lambda y: F.slice(y, 2, F.size(x))
+    front = lambda y: F.slice(y, 1, F.size(x) - 1)
+    return _struct(
+        k=m["k"],
+        n=m["n"],
+        squares=F.aggregate(F.array_distinct(x), F.lit(0.0), lambda s, c: s + F.pow(F.size(F.filter(x, lambda y: y == c)).cast("double"), 2)),
+        high=F.size(F.filter(m["high"], lambda v: v)).cast("double"),
+        changes=F.size(F.filter(F.zip_with(front(m["high"]), behind(m["high"]), lambda a, b: a != b), lambda v: v)),
+        total=F.aggregate(apart, F.lit(0.0), lambda s, v: s + v * v),
+        lag=spans.let(apart, lambda y: F.aggregate(F.zip_with(front(y), behind(y), lambda a, b: a * b), F.lit(0.0), lambda s, v: s + v)),
+    )
+
+
+def _deviations(m: Column) -> Column:
+    """Standard deviations by which the three tests are off: chi-squared (by the cube root), runs, neighbours."""
+    k, n, high = m["k"], m["n"], m["high"]
+    both = 2 * high * (n - high)
+    slope = 2 / (9 * (k - 1))
+    chi = (F.cbrt(F.greatest(m["squares"] * k / n - n, F.lit(0.0)) / (k - 1)) - (1 - slope)) / F.sqrt(slope)
+    spread = F.greatest(both * (both - n) / (n * n * (n - 1)), F.lit(1e-9))
+    runs = F.when((high == 0) | (high == n), F.lit(9.0)).otherwise(F.abs(m["changes"] - both / n) / F.sqrt(spread))
+    near = F.when(m["total"] == 0, F.lit(9.0)).otherwise(F.abs(m["lag"] / m["total"] + 1 / n) * F.sqrt(n))
+    return _struct(chi=chi, runs=runs, near=near)
+
+
+def _half(m: Column) -> Column:
+    """Half of Fisher's statistic."""
+    ps = [upper_tail(m["chi"]), F.least(2 * upper_tail(m["runs"]), F.lit(1.0)), F.least(2 * upper_tail(m["near"]), F.lit(1.0))]
+    return sum((-F.ln(F.greatest(p, F.lit(1e-12))) for p in ps), F.lit(0.0))
+
+
 def randomness(token: Column) -> Column:
     """Joint p-value of the three tests; near 0 if the string isn't random."""
-    bare = F.regexp_replace(F.translate(token, "-_", "+/"), "=", "")
-    alphabet = F.lit(ALPHABETS["base64"][1])
-    for pattern, letters in reversed([v for v in ALPHABETS.values() if v[0]]):
-        alphabet = F.when(bare.rlike(pattern), F.lit(letters)).otherwise(alphabet)
-
-    def joined(made: Column) -> Column:
-        k, x = made["k"].cast("double"), made["x"]
-        n = F.size(x).cast("double")
-        squares = F.aggregate(F.array_distinct(x), F.lit(0.0), lambda s, c: s + F.pow(F.size(F.filter(x, lambda y: y == c)).cast("double"), 2))
-        chi, df = squares * k / n - n, k - 1
-        z_chi = (F.cbrt(F.greatest(chi, F.lit(0.0)) / df) - (1 - 2 / (9 * df))) / F.sqrt(2 / (9 * df))
-        high = F.transform(x, lambda v: v * 2 >= k)
-        n_high = F.size(F.filter(high, lambda v: v)).cast("double")
-        n_low = n - n_high
-        runs = 1 + F.size(F.filter(F.zip_with(F.slice(high, 1, F.size(high) - 1), F.slice(high, 2, F.size(high)), lambda a, b: a != b), lambda v: v))
-        expected = 1 + 2 * n_high * n_low / n
-        spread = F.greatest(2 * n_high * n_low * (2 * n_high * n_low - n) / (n * n * (n - 1)), F.lit(1e-9))
-        z_runs = F.when((n_high == 0) | (n_low == 0), F.lit(9.0)).otherwise(F.abs(runs - expected) / F.sqrt(spread))
-        mean = F.aggregate(x, F.lit(0.0), lambda s, v: s + v) / n
-        total = F.aggregate(x, F.lit(0.0), lambda s, v: s + (v - mean) * (v - mean))
-        lag = F.aggregate(F.zip_with(F.slice(x, 1, F.size(x) - 1), F.slice(x, 2, F.size(x)), lambda a, b: (a - mean) * (b - mean)), F.lit(0.0), lambda s, v: s + v)
-        z_serial = F.when(total == 0, F.lit(9.0)).otherwise(F.abs(lag / total + 1 / n) * F.sqrt(n))
-        ps = [upper_tail(z_chi), F.least(2 * upper_tail(z_runs), F.lit(1.0)), F.least(2 * upper_tail(z_serial), F.lit(1.0))]
-        half = sum((-F.ln(F.greatest(p, F.lit(1e-12))) for p in ps), F.lit(0.0))
-        return F.exp(-half) * (1 + half + half * half / 2)  # upper tail of chi-squared, 6 degrees of freedom
-
-    made = F.struct(F.length(alphabet).alias("k"), F.transform(F.filter(F.split(bare, ""), lambda c: c != ""), lambda c: F.call_function("instr", alphabet, c).cast("double") - 1).alias("x"))
-    # one pass over a one-element array names the struct inside the expression
-    return F.transform(F.array(made), joined)[0]
+
+    def inferred(bare: Column) -> Column:
+        letters = F.lit(ALPHABETS["base64"][1])
+        for pattern, own in reversed([v for v in ALPHABETS.values() if v[0]]):
+            letters = F.when(bare.rlike(pattern), F.lit(own)).otherwise(letters)
+        return _struct(bare=bare, letters=letters)
+
+    found = F.regexp_replace(F.translate(token, "-_", "+/"), "=", "")
+    for step in (inferred, _placed, _measured, _counted, _deviations, _half):
+        found = spans.let(found, step)
+    return spans.let(found, lambda half: F.exp(-half) * (1 + half + half * half / 2))  # upper tail of chi-squared, 6 degrees of freedom
 
 
 def length_class(n: Column) -> Column:
@@ -102,14 +142,35 @@ def candidates(text: str, base: str) -> Column:
     return F.transform(free, lambda s: F.struct(s.alias("span"), length_class(F.length(s["text"])).alias("size_class"), randomness(s["text"]).alias("p")))
 
 
+def identifiers(n: int = PRIOR) -> list[str]:
+    """Names, paths and numbered identifiers of all lengths, as nobody draws them at random."""
+    r, words = Random(17), PARTS.split()
+    out = []
+    for _ in range(n):
+        sign, least = r.choice("-_/"), r.choice(CLASSES) + r.randint(0, 6)
+        text = ""
+        while len(text) < least:
+            part = r.choice(words) if r.random() < 0.7 else r.choice([f"{r.randint(2000, 2029)}", f"{r.randint(1, 12):02d}", f"{r.randint(0, 999):03d}", f"v{r.randint(1, 9)}"])
+            text += (part.capitalize() if r.random() < 0.2 else part) + sign
+        out.append(text.rstrip(sign))
+    return out
+
+
+def _binned(p: Column) -> Column:
+    return F.least((p * BINS).cast("int"), F.lit(BINS - 1))
+
+
 def thresholds(found: DataFrame) -> DataFrame:
     """One row: size class -> least accepted p-value. Classes with nothing to accept are absent."""
-    bins = found.select(F.explode("cands").alias("c")).select("c.size_class", F.least((F.col("c.p") * BINS).cast("int"), F.lit(BINS - 1)).alias("bin"))
-    counted = bins.groupBy("size_class", "bin").agg(F.count("*").alias("n"))
-    per_class = counted.groupBy("size_class").agg(F.collect_list(F.struct("bin", "n")).alias("bins"))  # BINS entries at most
-    above = lambda b: F.aggregate(F.filter("bins", lambda x: x["bin"] >= b), F.lit(0).cast("bigint"), lambda s, x: s + x["n"])
-    uniform = above(F.lit(BINS // 2)) * 2.0
-    fit = F.filter(F.sequence(F.lit(1), F.lit(BINS // 2)), lambda b: (above(b) > 0) & (above(b) - uniform * (1 - b / F.lit(float(BINS))) <= MAX_FALSE * above(b)))
+    cands = found.select(F.explode("cands").alias("c")).select(F.lit("cand").alias("side"), "c.size_class", _binned(F.col("c.p")).alias("bin"))
+    plain = found.select(F.explode(F.expr(f"regexp_extract_all(text, {spans._sql(PLAIN)}, 0)")).alias("t"))
+    made = found.sparkSession.createDataFrame([(t,) for t in identifiers()], "t string").coalesce(1)
+    null = plain.unionByName(made).select(F.lit("null").alias("side"), length_class(F.length("t")).alias("size_class"), _binned(randomness(F.col("t"))).alias("bin"))
+    counted = cands.unionByName(null).groupBy("side", "size_class", "bin").agg(F.count("*").alias("n"))
+    per_class = counted.groupBy("size_class").agg(F.collect_list(F.struct("side", "bin", "n")).alias("bins"))  # twice BINS entries at most
+    reach = lambda side, b: F.aggregate(F.filter("bins", lambda x: (x["side"] == side) & (x["bin"] >= b)), F.lit(0.0), lambda s, x: s + x["n"])
+    share = lambda b: (reach("null", b) + 1) / (reach("null", F.lit(0)) + 1)
+    fit = F.filter(F.sequence(F.lit(1), F.lit(int(BINS * MAX_MISS))), lambda b: (reach("cand", b) > 0) & (reach("cand", F.lit(0)) * share(b) <= MAX_FALSE * reach("cand", b)))
     least = per_class.select("size_class", (F.array_min(fit) / F.lit(float(BINS))).alias("least")).where(F.col("least").isNotNull())
     return least.groupBy().agg(F.map_from_entries(F.collect_list(F.struct("size_class", "least"))).alias("accept"))  # len(CLASSES) entries at most
 
@@ -119,7 +180,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     found = docs.select(F.col(id_col).cast("long").alias(id_col), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     found = found.withColumn("base", base_spans("text"))
     found = found.withColumn("cands", candidates("text", "base"))
-    accept = thresholds(found.where(F.col("text").rlike(CANDIDATE)))
+    accept = thresholds(found.where(F.col("text").rlike(f"{CANDIDATE}|{PLAIN}")))
     joined = found.withColumn("one", F.lit(1)).join(F.broadcast(accept.withColumn("one", F.lit(1))), "one", "left")  # one row
     extra = F.transform(F.filter("cands", lambda c: c["p"] >= F.coalesce(F.element_at("accept", c["size_class"]), F.lit(2.0))), lambda c: c["span"])
     return joined.select(id_col, "text", "base", extra.alias("extra"))
