@@ -22,6 +22,7 @@ each; other columns aren't read; an empty table gives no rows.
 
 from __future__ import annotations
 
+import json
 from random import Random
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -162,11 +163,12 @@ def _binned(p: Column) -> Column:
 
 def thresholds(found: DataFrame) -> DataFrame:
     """One row: size class -> least accepted p-value. Classes with nothing to accept are absent."""
-    cands = found.select(F.explode("cands").alias("c")).select(F.lit("cand").alias("side"), "c.size_class", _binned(F.col("c.p")).alias("bin"))
-    plain = found.select(F.explode(F.expr(f"regexp_extract_all(text, {spans._sql(PLAIN)}, 0)")).alias("t"))
-    made = found.sparkSession.createDataFrame([(t,) for t in identifiers()], "t string").coalesce(1)
-    null = plain.unionByName(made).select(F.lit("null").alias("side"), length_class(F.length("t")).alias("size_class"), _binned(randomness(F.col("t"))).alias("bin"))
-    counted = cands.unionByName(null).groupBy("side", "size_class", "bin").agg(F.count("*").alias("n"))
+    token = lambda side, size, p: F.struct(F.lit(side).alias("side"), length_class(size).alias("size_class"), _binned(p).alias("bin"))
+    plain = F.expr(f"regexp_extract_all(text, {spans._sql(PLAIN)}, 0)")
+    tokens = F.concat(F.transform("cands", lambda c: token("cand", F.length(c["span"]["text"]), c["p"])), F.transform(plain, lambda t: token("null", F.length(t), randomness(t))))
+    made = F.transform(F.from_json(F.lit(json.dumps(identifiers())), "array<string>"), lambda t: token("null", F.length(t), randomness(t)))
+    both = found.select(F.explode(tokens).alias("t")).unionByName(found.sparkSession.range(0, 1, 1, 1).select(F.explode(made).alias("t")))
+    counted = both.select("t.*").groupBy("side", "size_class", "bin").agg(F.count("*").alias("n"))
     per_class = counted.groupBy("size_class").agg(F.collect_list(F.struct("side", "bin", "n")).alias("bins"))  # twice BINS entries at most
     reach = lambda side, b: F.aggregate(F.filter("bins", lambda x: (x["side"] == side) & (x["bin"] >= b)), F.lit(0.0), lambda s, x: s + x["n"])
     share = lambda b: (reach("null", b) + 1) / (reach("null", F.lit(0)) + 1)
