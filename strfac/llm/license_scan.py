@@ -55,7 +55,7 @@ TEMPLATES = {
 MENTIONS = ["He lost his driving license on the road.", "The license plate was found under the car.", "They released the version in spring.", "Copyright law is taught at the public school.", "You need a fishing licence to do this work.", "The rights of the public are reserved for the court.", "Permission was granted to use the hall.", "The attribution of the painting is common.", "A software license costs a lot of money.", "We reserved a table in the domain of the king."]
 FILLER = "the of and to in is on for that with as it was by at from this an be are have not you all or we can more when there been one would who so out up about get which their time will other new some any only".split()
 PARAGRAPH = r"[^\S\n]*+\S[^\n]*+(?:(?<![.!?:;])(?<![.!?:;][\"')\]”»\s])\n[^\S\n]*+\S[^\n]*+)*+"
-EVERYDAY = "may free under form forms without source code public copy available author work this project text file part person international released distributed version no to use 1.0 2.0 3 4.0 2 4".split()
+EVERYDAY = "mit may free under form forms without source code public copy available author work this project text file part person international released distributed version no to use 1.0 2.0 3 4.0 2 4".split()
 WORDS = r"[a-z0-9]++(?:[.-][a-z0-9]++)*+"
 FAMILIES = [*TEMPLATES, "none"]
 
@@ -156,9 +156,12 @@ def fitted(n: int = N_TRAINING, seed: int = SEED) -> Model:
 
 def classified(paragraph: Column, model: Model) -> Column:
     """A struct (family, probability, confirmed) of a paragraph's text."""
-    lookup = F.from_json(F.lit(_json(model.weights)), "map<string,array<double>>")
+    # a map of literals is worked out by the optimizer; a parsed one would be parsed again for every paragraph
+    listed = lambda ws: f"array({','.join(f'{w}D' for w in ws)})"
+    lookup = F.expr(f"map({','.join(f'{spans._sql(g)},{listed(ws)}' for g, ws in model.weights.items())})")
     kinds = F.array(*(F.lit(f) for f in FAMILIES))
-    templates = F.from_json(F.lit(_json({f: [sorted(bigrams(t)) for t in ts] for f, ts in TEMPLATES.items()})), "map<string,array<array<string>>>")
+    words = lambda ws: f"array({','.join(map(spans._sql, sorted(ws)))})"
+    templates = F.expr(f"map({','.join(f'{spans._sql(f)},array({chr(44).join(words(bigrams(t)) for t in ts)})' for f, ts in TEMPLATES.items())})")
 
     def judged(s: Column) -> Column:
         words = s["words"]
@@ -175,12 +178,6 @@ def classified(paragraph: Column, model: Model) -> Column:
     return F.transform(F.array(made), judged)[0]
 
 
-def _json(value) -> str:
-    import json
-
-    return json.dumps(value)
-
-
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: key and ``paragraphs``: start, end, text, family ("unknown" if not sure), probability, confirmed."""
     model = fitted()
