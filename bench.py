@@ -49,9 +49,9 @@ def main() -> None:
         query()
         seconds[name] = round(time.perf_counter() - began, 3)
     arms = {}
-    for workload, df in (("dna", dna), ("pages_1024", lambda: pages(1024)), ("run", lambda: T.generated(spark, "run", [4096]))):
+    for workload, df in (("dna", dna), ("pages", pages), ("run", lambda: T.generated(spark, "run", [4096]))):
         for arm in local.ARMS:
-            if arm == "P10" or (workload == "run" and arm in ("P7", "P8")):
+            if arm == "P10":
                 continue
             rows = local.measure(df(), arm, max_hops=200_000 if workload == "run" else None).groupBy("stage").agg(F.sum("seconds").alias("s"), F.max(F.col("peak_bytes") / F.col("n")).alias("b"), F.sum("hops").alias("h"), F.max("status").alias("status")).collect()
             sort = sum(r.s for r in rows if r.stage == "suffix_sort")

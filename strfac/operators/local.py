@@ -85,7 +85,10 @@ def arrays(df: DataFrame, builder: str = "neighbour_lean", links: str = "leftmos
         split = lambda x: b.split(x)
         return ids, [len(s) for s in strings], split(length), [_nullable(x) for x in split(b.own(src))], split(d_len), [_nullable(x) for x in split(b.own(d_src))]
 
-    return _run(df, kernel, ARRAYS)
+    found = _run(df, kernel, ARRAYS)
+    names = [x.strip().split(" ", 1) for x in ARRAYS.split(",")]
+    missing = df.where("s IS NULL").select(*(F.col(n).cast(k) if n == "str_id" else F.lit(None).cast(k).alias(n) for n, k in names))
+    return found.unionByName(missing)
 
 
 def _factor_rows(ids, strings, found: K.Parse):
@@ -301,3 +304,21 @@ def hop_counts(df: DataFrame) -> DataFrame:
         return list(zip(*out))
 
     return _run(df, kernel, "str_id long, n long, repair_hops long, shrink_hops_rightmost long, shrink_hops_leftmost long")
+
+
+def family_hops(df: DataFrame) -> DataFrame:
+    """Links passed over by the repair from left to right on strings of growing runs, where the first letter of a run is linked to the first of the run before and all others to the first of their own."""
+
+    def kernel(ids, strings):
+        out = []
+        for m, s in zip(ids, strings):
+            b = K.Batch([s]).sort_suffixes()
+            length, _ = b.neighbour_lean()
+            begins = np.concatenate([[0], np.flatnonzero(b.codes != ord("a")) + 1])  # behind each separator
+            run = np.searchsorted(begins, np.arange(b.n), "right") - 1
+            own = begins[run]
+            given = np.where(length > 0, np.where(own == np.arange(b.n), begins[np.maximum(run - 1, 0)], own), K.NONE)
+            out.append((m, int(K.repair_hops(given, K.leftmost_lifting(length, given)).sum())))
+        return list(zip(*out))
+
+    return _run(df, kernel, "str_id long, repair_hops long")

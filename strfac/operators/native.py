@@ -5,7 +5,7 @@ Long form: (str_id, i, overlap_len, src, disjoint_len, disjoint_src), a row per
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
@@ -49,8 +49,8 @@ def shrink_columns(long: DataFrame) -> DataFrame:
     return found.select(
         "str_id",
         "i",
-        F.when(n == 0, 0).when(j + n <= i, n).when(longer, F.least(n, "t_overlap_len")).otherwise(i - j).cast("int").alias("disjoint_len"),
-        F.when(n == 0, None).when(j + n <= i, j).when(longer, F.col("t_src")).otherwise(j).cast("int").alias("disjoint_src"),
+        F.when(n == 0, n).when(j + n <= i, n).when(longer, F.least(n, "t_overlap_len")).otherwise(i - j).cast(long.schema["overlap_len"].dataType).alias("disjoint_len"),
+        F.when(n == 0, None).when(j + n <= i, j).when(longer, F.col("t_src")).otherwise(j).cast(long.schema["src"].dataType).alias("disjoint_src"),
     )
 
 
@@ -80,6 +80,29 @@ def min_period(df: DataFrame) -> DataFrame:
     return df.where(F.length("s") > 0).select("str_id", F.expr("array_min(filter(sequence(1, length(s)), p -> substring(s, p + 1) = left(s, length(s) - p)))").alias("min_period"))
 
 
+def is_period(s: str, p: str) -> Column:
+    """Whether every symbol of a non-empty string equals the one p places on (0 < p <= length)."""
+    return F.expr(f"{p} > 0 AND {p} <= length({s}) AND substring({s}, {p} + 1) = left({s}, length({s}) - {p})")
+
+
+def gcd(a: str, b: str) -> Column:
+    """Greatest common divisor of positive columns, by a fold over Euclid's steps (at most 1.45 log2 of the lesser)."""
+    return F.expr(f"aggregate(sequence(1, 92), named_struct('a', cast({a} as bigint), 'b', cast({b} as bigint)), (x, i) -> if(x.b = 0, x, named_struct('a', x.b, 'b', x.a % x.b)), x -> x.a)")
+
+
+def common_periods(df: DataFrame) -> DataFrame:
+    """(str_id, p, q, g): pairs of periods p < q with p + q - gcd <= length, and their divisor, which is a period again. For short strings."""
+    rows = df.where(F.length("s") > 0).select("str_id", "s", F.expr("filter(sequence(1, length(s)), p -> substring(s, p + 1) = left(s, length(s) - p))").alias("ps"))
+    pairs = rows.select("str_id", "s", F.explode("ps").alias("p"), "ps").select("str_id", "s", "p", F.explode(F.filter("ps", lambda q: q > F.col("p"))).alias("q"))
+    return pairs.withColumn("g", gcd("p", "q").cast("int")).where(F.col("p") + F.col("q") - F.col("g") <= F.length("s")).select("str_id", "p", "q", "g", is_period("s", "g").alias("holds"))
+
+
+def alphabet(df: DataFrame) -> DataFrame:
+    """Distinct symbols of each string and the most frequent count among them."""
+    symbols = df.select("str_id", F.explode(F.filter(F.split("s", ""), lambda c: c != "")).alias("sym"))
+    return symbols.groupBy("str_id", "sym").agg(F.count("*").alias("n")).groupBy("str_id").agg(F.count("*").alias("n_symbols"), F.max("n").alias("most"))
+
+
 def suffix_order(df: DataFrame) -> DataFrame:
     """Ranks of suffixes by a window over the suffixes themselves, for short strings."""
     suffix = positions(df).select("str_id", "i", F.expr("substring(s, i + 1)").alias("suffix"), F.expr("if(i > 0, substring(s, i, 1), NULL)").alias("bwt"))

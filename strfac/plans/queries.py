@@ -29,7 +29,7 @@ STRINGS = {
     "orders": "SELECT o_custkey AS str_id, string_agg(o_orderstatus, '' ORDER BY o_orderdate, o_orderkey) AS s FROM orders GROUP BY o_custkey",
     "conversations": "SELECT conv_id AS str_id, string_agg(coalesce(text, ''), chr(10) ORDER BY turn) AS s FROM conversations GROUP BY conv_id",
 }
-SOURCES: dict[str, Callable] = {"docs": T.documents, "pages": T.pages, "dna": T.nucleotides, "protein": T.residues, "events": T.user_events, "orders": T.order_status, "conversations": T.conversations}
+SOURCES: dict[str, Callable] = {"docs": T.documents, "english": T.english, "pages": T.pages, "dna": T.nucleotides, "protein": T.residues, "events": T.user_events, "orders": T.order_status, "conversations": T.conversations}
 
 
 def strings(name: str) -> Callable[[SparkSession, str], DataFrame]:
@@ -37,7 +37,7 @@ def strings(name: str) -> Callable[[SparkSession, str], DataFrame]:
 
     def source(spark: SparkSession, d: str) -> DataFrame:
         rows = SOURCES[name](spark, d)
-        return planner.route(rows, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))) if name in ("docs", "pages") else rows
+        return planner.route(rows, max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))) if name in ("docs", "english", "pages") else rows
 
     return source
 
@@ -97,8 +97,7 @@ def _factors(name: str, which: str = "disjoint", **options) -> Query:
 
 
 def _workload(spark: SparkSession, d: str, name: str) -> DataFrame:
-    sizes = [16, 64, 256, 1024]
-    return T.generated(spark, name, sizes) if name in ("run", "run_b") else strings(name)(spark, d)
+    return T.generated(spark, name, RUN_SIZES) if name in ("run", "run_b") else strings(name)(spark, d)
 
 
 def _long(spark: SparkSession, d: str, links: str) -> DataFrame:
@@ -126,17 +125,16 @@ def _certified(name: str, kind: str, parse: Callable[[DataFrame], DataFrame]) ->
     return query, f"SELECT {key} AS str_id, length({source})::BIGINT AS n_symbols, 0::BIGINT AS n_wrong FROM {table} WHERE {source} <> ''"
 
 
-FIG_SIZES = (1, 2, 3, 4, 8, 16)
-#: Arms whose steps follow the longest string one symbol at a time; long texts are left to the others.
-STEPWISE_ARMS = ("P6", "P8")
+FIG_SIZES = (1, 2, 3, 4, 8, 16, 64)
+RUN_SIZES = [16, 64, 256, 1024, 4096]
 
 
 def _arm_counts(spark: SparkSession, d: str) -> DataFrame:
     """Factors of every arm on every workload; times and bytes are ``bench.py``'s."""
     out = None
-    for name in ("docs", "pages", "dna", "protein", "run", "run_b"):
+    for name in ("english", "pages", "dna", "protein", "run", "run_b"):
         for arm in local.ARMS:
-            if arm == "P10" or (name in ("docs", "pages") and arm in STEPWISE_ARMS):
+            if arm == "P10":
                 continue
             counts = local.measure(_workload(spark, d, name), arm).groupBy("str_id").agg(F.max("n_factors").alias("n"))
             row = counts.agg(F.sum("n").alias("n_factors")).select(F.lit(name).alias("workload"), F.lit(arm).alias("arm"), "n_factors")
@@ -148,7 +146,7 @@ def _disagreements(spark: SparkSession, d: str) -> DataFrame:
     """Rows of whole-text parses in which arms differ; no rows are expected."""
     whole = T.documents(spark, d)
     base = _plain(local.factors(whole))
-    others = {"fast": local.factors(whole, builder="neighbour_fast"), "unrepaired": local.factors(whole, links="as_built"), "two_minima": local.factors(whole, disjoint="range_min_two")}
+    others = {"interval": local.factors(whole, builder="interval"), "fast": local.factors(whole, builder="neighbour_fast"), "unrepaired": local.factors(whole, links="as_built"), "one_minimum": local.factors(whole, disjoint="range_min"), "two_minima": local.factors(whole, disjoint="range_min_two"), "direct": local.direct(whole)}
     out = None
     for name, other in others.items():
         rows = native.agree(base, _plain(other)).withColumn("arm", F.lit(name))
@@ -215,6 +213,25 @@ def _hops(spark: SparkSession, d: str) -> DataFrame:
     return local.hop_counts(T.generated(spark, "run", [16, 32, 64, 128])).select("str_id", "repair_hops", "shrink_hops_rightmost", "shrink_hops_leftmost")
 
 
+def _run_b_hops(spark: SparkSession, d: str) -> DataFrame:
+    return local.hop_counts(T.generated(spark, "run_b", [16, 32, 64, 128])).select("str_id", "shrink_hops_rightmost", "shrink_hops_leftmost")
+
+
+def _figure_one(spark: SparkSession, d: str) -> DataFrame:
+    """The run of sixteen letters with leftmost and with rightmost links."""
+    rows = T.generated(spark, "run", [16])
+    out = None
+    for links in ("leftmost", "rightmost"):
+        part = native.to_long(local.arrays(rows, links=links)).select(F.lit(links).alias("links"), "i", "overlap_len", F.coalesce("src", F.lit(-1)).alias("src"), "disjoint_len")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _family_hops(spark: SparkSession, d: str) -> DataFrame:
+    """Links passed over by the repair when every position starts with its nearest earlier copy among runs, m runs."""
+    return local.family_hops(T.generated(spark, "separators", list(FIG_SIZES)))
+
+
 def _family(spark: SparkSession, d: str) -> DataFrame:
     return native.to_long(local.arrays(T.generated(spark, "separators", list(FIG_SIZES)))).select("str_id", "i", "overlap_len", F.coalesce("src", F.lit(-1)).alias("src"), "disjoint_len")
 
@@ -290,6 +307,22 @@ _REGISTRY: dict[str, tuple[Query, str | None]] = {
       SELECT str_id, i::INT AS i, n::INT AS overlap_len, CASE WHEN n > 0 THEN list_min(list_filter(range(0, i), lambda k: substr(s, k + 1, n) = substr(s, i + 1, n))) ELSE -1 END::INT AS src, m::INT AS disjoint_len FROM a""",
     ),
     "run_hops": (_hops, "SELECT n AS str_id, n - 2 AS repair_hops, (n // 2 - 1) * (n // 2 - 1) AS shrink_hops_rightmost, 0::BIGINT AS shrink_hops_leftmost FROM (SELECT unnest([16::BIGINT, 32, 64, 128]) AS n)"),
+    "run_b_hops": (_run_b_hops, "SELECT n AS str_id, (n // 2 - 1) * (n // 2 - 1) AS shrink_hops_rightmost, 0::BIGINT AS shrink_hops_leftmost FROM (SELECT unnest([16::BIGINT, 32, 64, 128]) AS n)"),
+    "run_arrays": (_figure_one, "SELECT links, i::INT AS i, (CASE WHEN i > 0 THEN 16 - i ELSE 0 END)::INT AS overlap_len, (CASE WHEN i = 0 THEN -1 WHEN links = 'leftmost' THEN 0 ELSE i - 1 END)::INT AS src, least(i, 16 - i)::INT AS disjoint_len FROM (SELECT unnest(['leftmost', 'rightmost']) AS links), (SELECT unnest(range(16)) AS i)"),
+    "family_hops": (_family_hops, "SELECT m AS str_id, ((m - 1) * m * (m + 1) // 6)::BIGINT AS repair_hops FROM (SELECT unnest([" + ", ".join(f"{m}::BIGINT" for m in FIG_SIZES) + "]) AS m)"),
+    "factor_stats": (lambda s, d: native.stats(local.factors(strings("dna")(s, d))), parse_sql("dna", tail=f"SELECT str_id, count(*) AS n_factors, sum(len)::BIGINT AS n_symbols, max(len)::INT AS max_len, count(*) FILTER (WHERE NOT {_COPY}) AS n_fresh FROM f GROUP BY str_id")),
+    "moving_density": (
+        lambda s, d: relational.moving_density(local.factors(strings("events")(s, d)), 20),
+        parse_sql("events", tail="SELECT str_id, k::INT AS k, pos::INT AS pos, count(*) OVER (PARTITION BY str_id ORDER BY pos RANGE BETWEEN 19 PRECEDING AND CURRENT ROW) AS n_near FROM f"),
+    ),
+    "having_copy": (lambda s, d: relational.having_copy(strings("orders")(s, d), local.factors(strings("orders")(s, d)), 5).select("str_id"), parse_sql("orders", tail=f"SELECT DISTINCT str_id FROM f WHERE len >= 5 AND {_COPY}")),
+    "lacking_copy": (lambda s, d: relational.having_copy(strings("orders")(s, d), local.factors(strings("orders")(s, d)), 5, True).select("str_id"), parse_sql("orders", tail=f"SELECT str_id FROM c WHERE str_id NOT IN (SELECT str_id FROM f WHERE len >= 5 AND {_COPY})")),
+    "alphabet": (lambda s, d: native.alphabet(strings("docs")(s, d)), _with("docs", "x AS (SELECT str_id, unnest(string_split(s, '')) AS ch FROM c WHERE s <> ''), y AS (SELECT str_id, ch, count(*) AS n FROM x GROUP BY ALL) SELECT str_id, count(*) AS n_symbols, max(n) AS most FROM y GROUP BY str_id")),
+    "common_periods": (
+        lambda s, d: native.common_periods(strings("orders")(s, d)),
+        _with("orders", """p AS (SELECT str_id, s, unnest(range(1, length(s) + 1)) AS p FROM c), q AS (SELECT str_id, s, p FROM p WHERE substr(s, p + 1) = substr(s, 1, length(s) - p))
+      SELECT a.str_id, a.p::INT AS p, b.p::INT AS q, gcd(a.p, b.p)::INT AS g, true AS holds FROM q a JOIN q b ON a.str_id = b.str_id AND a.p < b.p WHERE a.p + b.p - gcd(a.p, b.p) <= length(a.s)"""),
+    ),
     "parse_ratio": (_ratio, _with("dna", _BOTH)),
     "parse_ratio_by_lang": (_ratio_by_language, None),
     "density_by_label": (_by_label, None),
@@ -306,12 +339,12 @@ _REGISTRY: dict[str, tuple[Query, str | None]] = {
     "factor_lengths": (lambda s, d: relational.length_histogram(local.factors(strings("dna")(s, d))), parse_sql("dna", tail=f"SELECT CASE WHEN {_COPY} THEN len ELSE 0 END::INT AS copied, count(*) AS n_factors FROM f GROUP BY 1")),
     "factor_cover": (lambda s, d: relational.cover(native.positions(strings("events")(s, d)).select("str_id", "i"), local.factors(strings("events")(s, d))), parse_sql("events", tail="SELECT str_id, unnest(range(pos, pos + len))::INT AS i, k::INT AS k FROM f")),
     "factor_starts": (lambda s, d: relational.starts(local.factors(strings("dna")(s, d))), parse_sql("dna", tail="SELECT str_id, k::INT AS k, pos::BIGINT AS start FROM f")),
-    "parse_common": (lambda s, d: relational.common(local.factors(strings("dna")(s, d)), local.factors(strings("dna")(s, d), "overlap")), None),
+    "parse_common": (lambda s, d: relational.common(local.factors(strings("dna")(s, d)), local.factors(strings("dna")(s, d), "overlap")), _with("dna", _BOTH.split("u AS (")[0].rstrip().rstrip(",") + " SELECT str_id, pos::INT AS pos, len::INT AS len FROM f INTERSECT SELECT str_id, pos::INT, len::INT FROM g")),
     "shared_factors": (
         lambda s, d: relational.shared_factors(local.factors(strings("protein")(s, d)), strings("protein")(s, d), 3),
         parse_sql("protein", tail=f"SELECT factor, count(*) AS n_strings, min(str_id) AS first_id FROM (SELECT DISTINCT str_id, substr(s, pos + 1, len) AS factor FROM f WHERE len >= 3 AND {_COPY}) GROUP BY factor HAVING count(*) > 1"),
     ),
-    "arm_agreement": (_disagreements, None),
+    "arm_agreement": (_disagreements, "SELECT 0::BIGINT AS str_id, 0 AS k, 0 AS pos, 0 AS len, '' AS side, '' AS arm WHERE false"),
     "arm_counts": (_arm_counts, None),
     "min_period": (lambda s, d: native.min_period(strings("dna")(s, d)), _with("dna", "x AS (SELECT 1) SELECT str_id, list_min(list_filter(range(1, length(s) + 1), lambda p: substr(s, p + 1) = substr(s, 1, length(s) - p)))::INT AS min_period FROM c WHERE length(s) > 0")),
     "suffix_order": (lambda s, d: local.suffix_index(strings("dna")(s, d)).select("str_id", "rank", "pos"), _with("dna", _SUFFIXES + "i::INT AS pos FROM p")),

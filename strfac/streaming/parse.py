@@ -13,8 +13,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-FACTORS = "key long, pos int, len int, src int"
-STATE = "text string, pos int"
+FACTORS = "key long, pos long, len int, src long"
+#: Symbols forgotten, the text since, and where the open factor starts in it.
+STATE = "base long, text string, pos int"
 
 
 def close_factors(text: str, pos: int) -> tuple[list[tuple[int, int, int | None]], int]:
@@ -33,18 +34,19 @@ def close_factors(text: str, pos: int) -> tuple[list[tuple[int, int, int | None]
 
 
 def parse(events: DataFrame, key: str, time: str, tie: str, symbol: str, window_symbols: int | None = None) -> DataFrame:
-    """A stream of (key, pos, len, src). ``window_symbols`` bounds the state: older symbols are forgotten, and the parse is no longer exact."""
-    rows = events.select(F.col(key).cast("long").alias("key"), F.col(time).alias("at"), F.col(tie).alias("tie"), F.col(symbol).alias("sym"))
+    """A stream of (key, pos, len, src). ``window_symbols`` bounds the state: older symbols are forgotten, and the parse is no longer exact. Places count from the key's first symbol; null symbols and keys without any are left out."""
+    rows = events.select(F.col(key).cast("long").alias("key"), F.col(time).alias("at"), F.col(tie).alias("tie"), F.col(symbol).alias("sym")).where("sym IS NOT NULL")
 
     def step(keys, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        text, pos = state.get if state.exists else ("", 0)
+        base, text, pos = state.get if state.exists else (0, "", 0)
         pdf = pd.concat(list(frames)).sort_values(["at", "tie"])
         text += "".join(pdf["sym"])
         found, pos = close_factors(text, pos)
+        out = pd.DataFrame({"key": keys[0], "pos": [base + f[0] for f in found], "len": [f[1] for f in found], "src": pd.array([None if f[2] is None else base + f[2] for f in found], dtype="Int64")})
         if window_symbols is not None and pos > window_symbols:
-            text, pos = text[pos - window_symbols :], window_symbols
-        state.update((text, pos))
-        yield pd.DataFrame({"key": keys[0], "pos": [f[0] for f in found], "len": [f[1] for f in found], "src": pd.array([f[2] for f in found], dtype="Int32")})
+            base, text, pos = base + pos - window_symbols, text[pos - window_symbols :], window_symbols
+        state.update((base, text, pos))
+        yield out
 
     return rows.groupBy("key").applyInPandasWithState(step, FACTORS, STATE, "append", "NoTimeout")
 

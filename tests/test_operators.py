@@ -23,7 +23,7 @@ def factors_of(df):
 def test_nulls_and_empty_strings(spark):
     df = frame(spark, ROWS)
     got = {r.str_id: r for r in local.arrays(df).collect()}
-    assert 2 not in got and got[3].overlap_len == [] and got[4].disjoint_len == [0, 0, 2, 2, 1]
+    assert got[2].n is None and got[2].overlap_len is None and got[3].overlap_len == [] and got[4].disjoint_len == [0, 0, 2, 2, 1]
     assert {r[0] for r in factors_of(local.factors(df))} == {1, 4, 5, 6}
 
 
@@ -97,3 +97,37 @@ def test_joins_on_the_long_form(spark):
         assert native.agree(want, got).isEmpty()
     left = native.to_long(local.arrays(df)).select("str_id", "i", "src")
     assert native.agree(left, sharded.leftmost_lifting(right)).isEmpty()
+
+
+def test_certify_finds_every_kind_of_fault(spark):
+    """A parse that is wrong anywhere must be counted: each single change to a right one."""
+    df = frame(spark, [(1, "abaababaabaabxabaab"), (2, "aaaaaaab")])
+    for kind, parse_ in (("disjoint", local.factors), ("overlap", lambda x: local.factors(x, "overlap")), ("mirrored", local.mirrored)):
+        rows = [r.asDict() for r in parse_(df).collect()]
+        wrong = lambda rows, kind=kind: sum(r.n_wrong for r in local.certify(spark.createDataFrame(rows, local.FACTORS), df, kind).collect())
+        assert wrong(rows) == 0
+        longest = max(range(len(rows)), key=lambda k: rows[k]["len"])
+        fresh = next(k for k, r in enumerate(rows) if r["is_fresh"])
+        for k, change in ((longest, {"len": rows[longest]["len"] - 1}), (longest, {"src": rows[longest]["src"] + 1}), (longest, {"pos": rows[longest]["pos"] + 1}), (fresh, {"literal": "?"}), (longest, {"src": None, "literal": "a", "is_fresh": True})):
+            assert wrong([{**r, **change} if i == k else r for i, r in enumerate(rows)]) > 0, (kind, change)
+        last = max(range(len(rows)), key=lambda k: (rows[k]["str_id"], rows[k]["k"]))
+        assert wrong(rows[:last] + rows[last + 1 :]) > 0
+
+
+def test_periods(spark):
+    got = {(r.p, r.q): (r.g, r.holds) for r in native.common_periods(frame(spark, [(1, "abab" * 4)])).collect()}
+    assert got[4, 6] == (2, True) and got[2, 8] == (2, True) and all(h for _, h in got.values())
+
+
+def test_bounded_state_keeps_positions():
+    from strfac.streaming.parse import close_factors
+
+    text = "abcab" * 40
+    pos, base, kept, seen = 0, 0, "", []
+    for c in text:
+        kept += c
+        found, pos = close_factors(kept, pos)
+        seen += [(base + p, n) for p, n, _ in found]
+        if pos > 16:
+            base, kept, pos = base + pos - 16, kept[pos - 16 :], 16
+    assert [p for p, _ in seen] == sorted({p for p, _ in seen}) and all(a + n == b for (a, n), (b, _) in zip(seen, seen[1:]))
