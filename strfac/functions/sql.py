@@ -84,6 +84,27 @@ def _counts(texts):
     return [len(w) for w in K.walk(b, length)]
 
 
+class FactorTable:
+    """Table function: a string's disjoint factors, a row each; none for null."""
+
+    def eval(self, s: str):
+        if s:
+            for k, f in enumerate(_factors("disjoint")([s])[0]):
+                yield k, f["pos"], f["len"], f["src"], f["literal"]
+
+
+factor_table = F.udtf(FactorTable, returnType="k int, pos int, len int, src int, literal string")
+
+
+def _symbol_string(order: pd.Series, symbol: pd.Series) -> str:
+    return "".join(symbol.iloc[np.argsort(order.to_numpy(), kind="stable")].dropna())
+
+
+def symbol_string():
+    """Aggregate function (order, symbol): the symbols of a group in order, null ones left out. It takes a group whole; ``sources.tables.symbol_strings`` does the same without Python."""
+    return F.pandas_udf(_symbol_string, "string")
+
+
 def register(spark: SparkSession) -> None:
     def decode_factors(a: pd.Series) -> pd.Series:
         return pd.Series([None if x is None else K.decode([(f["len"], f["src"], f["literal"]) for f in x]) for x in a])
@@ -100,3 +121,5 @@ def register(spark: SparkSession) -> None:
         ("decode_factors", decode_factors, "string"),
     ):
         spark.udf.register(name, F.pandas_udf(run, kind))
+    spark.udf.register("symbol_string", symbol_string())
+    spark.udtf.register("factor_table", factor_table)

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from strfac.operators import local
 
 #: Strings up to this many symbols go through the arrays; longer ones take the index of the direct method, which holds less.
 ARRAY_SYMBOLS = 1 << 24
+#: Peak bytes a symbol, as measured: the arrays, and the index of the direct method.
+ARRAY_BYTES, DIRECT_BYTES = 120, 26
 SIZE_CLASSES = (64, 1024, 16_384, 262_144, 4_194_304)
 
 
@@ -24,6 +26,12 @@ def route(df: DataFrame, partitions: int) -> DataFrame:
     return size_class(df).repartition(partitions, "size_class", F.pmod(F.xxhash64("str_id"), F.lit(partitions)))
 
 
+def choice(task_bytes: int, length: str = "length(s)") -> Column:
+    """The method for a string, by the memory that a task may take: "arrays", "direct", or "giant" where no task holds it; null for null strings."""
+    fits = lambda each: F.expr(f"cast({length} as long) * {each} <= {task_bytes}")
+    return F.when(F.expr(length).isNull(), F.lit(None)).when(fits(ARRAY_BYTES), "arrays").when(fits(DIRECT_BYTES), "direct").otherwise("giant")
+
+
 def factorize(df: DataFrame, strategy: str = "auto", array_symbols: int = ARRAY_SYMBOLS) -> DataFrame:
     """Disjoint factors. "auto": arrays with repaired links up to ``array_symbols``, the direct method beyond; null strings give nothing."""
     if strategy == "arrays":

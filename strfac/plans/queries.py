@@ -12,7 +12,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from strfac.operators import local, native, relational, sharded
+from strfac.functions import sql
+from strfac.operators import local, longform, native, relational, sharded
 from strfac.plans import planner
 from strfac.sources import tables as T
 
@@ -257,6 +258,58 @@ _BOTH = f"""f(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHE
         g(str_id, s, pos, len) AS (SELECT str_id, s, 0, 1::BIGINT FROM c WHERE length(s) > 0 UNION ALL SELECT str_id, s, pos, greatest(1, {_longest("substr(s, 1, pos + # - 1)", "pos")}) FROM (SELECT str_id, s, (pos + len)::INT AS pos FROM g WHERE pos + len < length(s))),
         u AS (SELECT str_id, count(*) AS n FROM f GROUP BY str_id), v AS (SELECT str_id, count(*) AS n FROM g GROUP BY str_id)
       SELECT str_id, u.n AS disjoint_factors, v.n AS overlap_factors FROM u JOIN v USING (str_id)"""
+_RANKS = _SUFFIXES + "i::INT AS pos FROM p"
+_SIX = "WINDOW w AS (PARTITION BY str_id ORDER BY rank ROWS BETWEEN 3 PRECEDING AND 2 FOLLOWING)"
+_SESSIONS = """WITH a AS (SELECT user_id, event_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 1 DAY THEN 0 ELSE 1 END AS fresh FROM events WHERE user_id IS NOT NULL AND ts IS NOT NULL),
+      b AS (SELECT user_id, event_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS g FROM a)
+      SELECT user_id, event_id, count(*) OVER (PARTITION BY user_id, g) AS n_events FROM b"""
+
+
+def _ranks(spark: SparkSession, d: str, name: str = "events") -> DataFrame:
+    return local.suffix_index(strings(name)(spark, d))
+
+
+def _in_session(spark: SparkSession, d: str) -> DataFrame:
+    rows = T.table(spark, d, "events").select("user_id", "event_id", "ts")
+    return longform.in_session(rows, longform.sessions(rows, "user_id", "ts", "1 day"), "user_id", "ts").select("user_id", "event_id", "n_events")
+
+
+def _occurs(spark: SparkSession, d: str) -> DataFrame:
+    rows = strings("events")(spark, d).select("str_id", "s", F.explode(F.expr("CASE WHEN length(s) > 0 THEN sequence(0, length(s) - 1) END")).alias("i"))
+    return rows.select("str_id", "i", *(longform.occurs_before("s", "i", 3, overlap).alias(name) for name, overlap in (("disjoint", False), ("overlapping", True))))
+
+
+def _builders_agree(spark: SparkSession, d: str) -> DataFrame:
+    rows = lambda builder: native.to_long(local.arrays(strings("dna")(spark, d), builder=builder))
+    return longform.differences(rows("neighbour_lean"), rows("interval"), "src")
+
+
+def _choices(spark: SparkSession, d: str) -> DataFrame:
+    return strings("docs")(spark, d).select("str_id", planner.choice(150_000).alias("method"))
+
+
+def _lengths_from_map(spark: SparkSession, d: str) -> DataFrame:
+    found = longform.length_map(local.factors(strings("dna")(spark, d)))
+    return found.select("str_id", F.size("lengths").alias("n_lengths"), F.array_max(F.map_keys("lengths")).alias("longest"), F.coalesce(F.try_element_at("lengths", F.lit(1)), F.lit(0)).alias("n_single"))
+
+
+def _factor_table(spark: SparkSession, d: str) -> DataFrame:
+    return strings("orders")(spark, d).lateralJoin(sql.factor_table(F.col("s").outer())).select("str_id", "k", "pos", "len")
+
+
+def _symbol_strings(spark: SparkSession, d: str) -> DataFrame:
+    rows = T.table(spark, d, "orders")
+    place = F.unix_timestamp(F.col("o_orderdate").cast("timestamp")) * 2**31 + F.col("o_orderkey")
+    return rows.groupBy(F.col("o_custkey").alias("str_id")).agg(sql.symbol_string()(place, F.col("o_orderstatus")).alias("s"))
+
+
+def _years(spark: SparkSession, d: str) -> DataFrame:
+    """Parses of the strings that order states make by customer and year."""
+    rows = T.table(spark, d, "orders").withColumn("of_year", F.col("o_custkey").cast("long") * 10_000 + F.year("o_orderdate"))
+    found = native.stats(local.factors(T.symbol_strings(rows, "of_year", ["o_orderdate", "o_orderkey"], F.col("o_orderstatus"))))
+    return found.groupBy((F.col("str_id") % 10_000).cast("int").alias("year")).agg(F.sum("n_factors").alias("n_factors"), F.sum("n_symbols").alias("n_symbols"))
+
+
 _CUSTOMER = "f JOIN customer ON c_custkey = f.str_id"
 
 _REGISTRY: dict[str, tuple[Query, str | None]] = {
@@ -359,6 +412,48 @@ _REGISTRY: dict[str, tuple[Query, str | None]] = {
       SELECT str_id, rank::INT AS rank, coalesce(list_max(list_filter(range(1, least(length(t), length(u)) + 1), lambda l: substr(t, 1, l) = substr(u, 1, l))), 0)::INT AS lcp FROM r""",
         ),
     ),
+    "occurs_before": (_occurs, _with("events", "p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c) SELECT str_id, i::INT AS i, i + 3 <= length(s) AND contains(substr(s, 1, i), substr(s, i + 1, 3)) AS disjoint, i + 3 <= length(s) AND contains(substr(s, 1, i + 2), substr(s, i + 1, 3)) AS overlapping FROM p")),
+    "followed_links": (
+        lambda s, d: longform.follow(_long(s, d, "leftmost"), "overlap_len"),
+        _with("events", f"""p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, s, i, {_longest("substr(s, 1, i + # - 1)")} AS n FROM p),
+      l AS (SELECT str_id, i, n, list_min(list_filter(range(0, i), lambda k: substr(s, k + 1, n) = substr(s, i + 1, n))) AS src FROM a WHERE n > 0)
+      SELECT l.str_id, l.i::INT AS i, l.src::INT AS src, a.n::INT AS src_overlap_len FROM l JOIN a ON a.str_id = l.str_id AND a.i = l.src"""),
+    ),
+    "builders_agree": (_builders_agree, _with("dna", "x AS (SELECT 1) SELECT str_id, length(s)::BIGINT AS n_positions, 0::BIGINT AS n_differ FROM c WHERE length(s) > 0")),
+    "length_extremes": (
+        lambda s, d: longform.class_extremes(native.to_long(local.arrays(strings("dna")(s, d))), "disjoint_len"),
+        _with("dna", f"p AS (SELECT str_id, s, unnest(range(length(s))) AS i FROM c), a AS (SELECT str_id, i, {_longest('substr(s, 1, i)')}::INT AS disjoint_len FROM p) SELECT str_id, disjoint_len, min(i)::INT AS first_i, max(i)::INT AS last_i, count(*) AS n_positions FROM a GROUP BY ALL"),
+    ),
+    "source_order": (
+        lambda s, d: longform.source_order(_long(s, d, "leftmost")),
+        f"WITH a AS ({source_sql('events', 'min')}) SELECT str_id, i, (row_number() OVER (PARTITION BY str_id ORDER BY CASE WHEN src >= 0 THEN src END ASC NULLS LAST, i))::INT AS place FROM a",
+    ),
+    "rank_neighbours": (lambda s, d: longform.rank_neighbours(_ranks(s, d)), f"WITH r AS ({_with('events', _RANKS)}) SELECT str_id, rank, pos, lag(pos) OVER w AS before, lead(pos) OVER w AS after FROM r WINDOW w AS (PARTITION BY str_id ORDER BY rank)"),
+    "rank_extremes": (lambda s, d: longform.range_extremes(_ranks(s, d), "pos", 3, 2), f"WITH r AS ({_with('events', _RANKS)}) SELECT str_id, rank, min(pos) OVER w AS least, max(pos) OVER w AS greatest FROM r {_SIX}"),
+    "earlier_neighbours": (
+        lambda s, d: longform.earlier_neighbours(_ranks(s, d)),
+        f"""WITH r AS ({_with('events', _RANKS)}) SELECT a.str_id, a.rank, a.pos, arg_max(b.pos, b.rank) FILTER (WHERE b.rank < a.rank) AS before, arg_min(b.pos, b.rank) FILTER (WHERE b.rank > a.rank) AS after
+      FROM r a LEFT JOIN r b ON a.str_id = b.str_id AND b.pos < a.pos GROUP BY a.str_id, a.rank, a.pos""",
+    ),
+    "numbered_factors": (lambda s, d: longform.number_factors(local.factors(strings("dna")(s, d))), parse_sql("dna")),
+    "edge_factors": (
+        lambda s, d: longform.edge_factors(local.factors(strings("dna")(s, d))),
+        parse_sql("dna", tail="SELECT str_id, (min(len) FILTER (WHERE k = 0))::INT AS first_len, (min(len) FILTER (WHERE k = 1))::INT AS second_len, arg_max(len, k)::INT AS last_len FROM f GROUP BY str_id"),
+    ),
+    "distinct_factors": (lambda s, d: longform.distinct_factors(local.factors(strings("dna")(s, d)), strings("dna")(s, d)), parse_sql("dna", tail="SELECT str_id, count(*) AS n_factors, count(DISTINCT substr(s, pos + 1, len)) AS n_distinct FROM f GROUP BY str_id")),
+    "factor_page": (lambda s, d: longform.page(local.factors(strings("dna")(s, d)), 2, 50), parse_sql("dna", tail="SELECT str_id, pos::INT AS pos, len::INT AS len FROM f ORDER BY str_id, pos LIMIT 50 OFFSET 100")),
+    "factors_json": (lambda s, d: longform.as_json(local.factors(strings("orders")(s, d))), parse_sql("orders", tail="""SELECT str_id, k::INT AS k, '{"pos":' || pos || ',"len":' || len || '}' AS factor FROM f""")),
+    "factors_json_read": (lambda s, d: longform.from_json(longform.as_json(local.factors(strings("orders")(s, d)))), parse_sql("orders")),
+    "factor_length_map": (_lengths_from_map, parse_sql("dna", tail="SELECT str_id, count(DISTINCT len)::INT AS n_lengths, max(len)::INT AS longest, count(*) FILTER (WHERE len = 1) AS n_single FROM f GROUP BY str_id")),
+    "parse_only": (lambda s, d: relational.only(local.factors(strings("dna")(s, d)), local.factors(strings("dna")(s, d), "overlap")), _with("dna", _BOTH.split("u AS (")[0].rstrip().rstrip(",") + " SELECT str_id, pos::INT AS pos, len::INT AS len FROM f EXCEPT ALL SELECT str_id, pos::INT, len::INT FROM g")),
+    "in_session": (_in_session, _SESSIONS),
+    "plan_choice": (_choices, "SELECT doc_id AS str_id, CASE WHEN length(text) * 120 <= 150000 THEN 'arrays' WHEN length(text) * 26 <= 150000 THEN 'direct' WHEN text IS NOT NULL THEN 'giant' END AS method FROM documents"),
+    "factor_table": (_factor_table, parse_sql("orders")),
+    "symbol_strings": (_symbol_strings, STRINGS["orders"]),
+    "factors_by_year": (
+        _years,
+        parse_sql("orders", tail="SELECT (str_id % 10000)::INT AS year, count(*) AS n_factors, sum(len)::BIGINT AS n_symbols FROM f GROUP BY 1").replace(STRINGS["orders"], "SELECT o_custkey * 10000 + year(o_orderdate::DATE) AS str_id, string_agg(o_orderstatus, '' ORDER BY o_orderdate, o_orderkey) AS s FROM orders GROUP BY 1"),
+    ),
     "backward_search_count": (lambda s, d: local.search_counts(strings("docs")(s, d), _PATTERNS), _with("docs", f"q AS (SELECT unnest({_PATTERNS}) AS pattern) SELECT str_id, pattern, ((length(s) - length(replace(s, pattern, ''))) // length(pattern))::BIGINT AS n_found FROM c, q WHERE s IS NOT NULL")),
 }
 
