@@ -131,3 +131,12 @@ def test_bounded_state_keeps_positions():
         if pos > 16:
             base, kept, pos = base + pos - 16, kept[pos - 16 :], 16
     assert [p for p, _ in seen] == sorted({p for p, _ in seen}) and all(a + n == b for (a, n), (b, _) in zip(seen, seen[1:]))
+
+
+def test_certify_reads_on_over_batches(spark):
+    """Strings whose factors come in several Arrow batches, repeated ids, factors without a string, and null ids."""
+    df = frame(spark, [(1, "".join(chr(0x4E00 + k) for k in range(12_000))), (2, "abab"), (2, "abab"), (3, ""), (None, "ab")])
+    rows = local.factors(df.where("str_id = 1")).unionByName(local.factors(frame(spark, [(2, "abab"), (7, "zz"), (None, "ab")])))
+    assert sorted(local.certify(rows, df).collect(), key=str) == [(1, 12_000, 0), (2, 4, 0), (2, 4, 0), (None, 0, 1)]
+    text = local.certify(rows, df)._jdf.queryExecution().optimizedPlan().toString()
+    assert "collect_list" not in text  # no string's factors are gathered in a row
