@@ -140,3 +140,13 @@ def test_certify_reads_on_over_batches(spark):
     assert sorted(local.certify(rows, df).collect(), key=str) == [(1, 12_000, 0), (2, 4, 0), (2, 4, 0), (None, 0, 1)]
     text = local.certify(rows, df)._jdf.queryExecution().optimizedPlan().toString()
     assert "collect_list" not in text  # no string's factors are gathered in a row
+
+
+def test_arm_differences_are_those_of_the_rows(spark):
+    df = frame(spark, [*ROWS, (7, "abcab" * 50), (8, "ab" * 30 + "ba" * 30)])
+    others = {"interval": "P1", "fast": "P4", "unrepaired": "P3", "one_minimum": "P6", "two_minima": "P8", "direct": "P7"}
+    assert local.arm_differences(df, "P5", others).isEmpty()
+    plain = lambda x: x.select("str_id", "k", "pos", "len")
+    wanted = native.agree(plain(local.factors(df)), plain(local.mirrored(df)))
+    found = local.arm_differences(df, "P5", {**others, "turned": "P10"}).where("arm = 'turned'").drop("arm")
+    assert sorted(found.collect()) == sorted(wanted.collect()) and not wanted.isEmpty()
