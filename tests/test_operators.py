@@ -150,3 +150,12 @@ def test_arm_differences_are_those_of_the_rows(spark):
     wanted = native.agree(plain(local.factors(df)), plain(local.mirrored(df)))
     found = local.arm_differences(df, "P5", {**others, "turned": "P10"}).where("arm = 'turned'").drop("arm")
     assert sorted(found.collect()) == sorted(wanted.collect()) and not wanted.isEmpty()
+
+
+def test_arm_factors_count_every_batch(spark):
+    """Batches that begin with the same id all count, for each arm."""
+    arms = [a for a in local.ARMS if a != "P10"]
+    df = frame(spark, [(1, "abaababaabaab")]).unionByName(frame(spark, [(1, "aaaaaaab"), (2, "x")])).unionByName(frame(spark, [(3, None), (4, "")]))
+    wanted = local.factors(df).count()
+    found = local.arm_factors(df, arms).groupBy("arm").agg(F.sum("n_factors").alias("n")).collect()
+    assert sorted((r.arm, r.n) for r in found) == [(a, wanted) for a in arms]
