@@ -159,3 +159,16 @@ def test_arm_factors_count_every_batch(spark):
     wanted = local.factors(df).count()
     found = local.arm_factors(df, arms).groupBy("arm").agg(F.sum("n_factors").alias("n")).collect()
     assert sorted((r.arm, r.n) for r in found) == [(a, wanted) for a in arms]
+
+
+def test_recursion_beyond_the_limits_of_a_session(spark):
+    """More rows and more steps than a session allows by default."""
+    kept = {k: spark.conf.get(k) for k in ("spark.sql.cteRecursionLevelLimit", "spark.sql.cteRecursionRowLimit")}
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "1000")
+    try:
+        distinct = "".join(chr(0x4E00 + k) for k in range(110))
+        df = frame(spark, [(k, "abcdefgh") for k in range(200)] + [(200, distinct)])
+        assert factors_of(native.recursive_factors(df)) == factors_of(local.factors(df))
+    finally:
+        for k, v in kept.items():
+            spark.conf.set(k, v)
