@@ -172,3 +172,21 @@ def test_recursion_beyond_the_limits_of_a_session(spark):
     finally:
         for k, v in kept.items():
             spark.conf.set(k, v)
+
+
+def test_families_are_made_of_events(spark, tmp_path):
+    """Runs and separated runs come from a table, with a string for each user, also for odd and single counts."""
+    users = {1: 1, 2: 2, 3: 7, 4: 64, 5: 67}
+    spark.createDataFrame([(u,) for u, n in users.items() for _ in range(n)], "user_id long").write.parquet(str(tmp_path / "events.parquet"))
+    rows = lambda name: {tuple(r)[0]: tuple(r)[1:] for r in entry.queries()[name](spark, str(tmp_path)).collect()}
+    half = lambda n: ((n + 1) // 2 - 1) * (n // 2 - 1)
+    assert rows("run_hops") == {u: (max(0, n - 2), half(n), 0) for u, n in users.items()}
+    assert rows("run_b_hops") == {u: (half(n), 0) for u, n in users.items()}
+    many = {u: 1 + n % 64 for u, n in users.items()}
+    assert rows("family_hops") == {u: ((m - 1) * m * (m + 1) // 6,) for u, m in many.items()}
+    arrays = entry.queries()["run_arrays"](spark, str(tmp_path)).where("links = 'rightmost' AND str_id = 3").orderBy("i").collect()
+    assert [(r.overlap_len, r.src, r.disjoint_len) for r in arrays] == [(0 if i == 0 else 7 - i, i - 1, min(i, 7 - i)) for i in range(7)]
+    found = {u: 0 for u in users}
+    for r in entry.queries()["family_arrays"](spark, str(tmp_path)).collect():
+        found[r.str_id] += 1
+    assert found == {u: m * (m + 3) // 2 for u, m in many.items()}
