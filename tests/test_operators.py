@@ -3,6 +3,7 @@
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from strfac.functions import kernels as K
 from strfac.functions import sql
 from strfac.operators import local, native
 from strfac.plans import planner
@@ -161,6 +162,38 @@ def test_arm_factors_count_every_batch(spark):
     assert sorted((r.arm, r.n) for r in found) == [(a, wanted) for a in arms]
 
 
+def test_arms_do_nothing_twice(monkeypatch):
+    """One call of each builder and one walk for all arms; few lengths are tried for a symbol."""
+    calls = dict.fromkeys(("interval_sweep", "neighbour_fast", "neighbour_lean", "walk"), 0)
+    tried = []
+
+    def counting(owner, name):
+        plain = getattr(owner, name)
+
+        def counted(*args):
+            calls[name] += 1
+            return plain(*args)
+
+        monkeypatch.setattr(owner, name, counted)
+
+    for name in calls:
+        counting(K if name == "walk" else K.Batch, name)
+    feasible = K.Batch.feasible
+    monkeypatch.setattr(K.Batch, "feasible", lambda b, *args: (tried.append(len(args[-1])), feasible(b, *args))[1])
+    strings = [" ".join(f"word{k * k % 97} and {k % 7}" for k in range(300)), "abcab" * 40]
+    parses = dict(local._parses(strings, [a for a in local.ARMS if a != "P10"]))
+    assert set(calls.values()) == {1} and len({tuple(p.length) for p in parses.values()}) == 1
+    assert sum(tried) < 5 * sum(map(len, strings))  # by both baselines; about twice that without the neighbours' prefixes
+
+
+def test_arm_counts_waits_for_no_broadcast(spark):
+    """A broadcast fails after five minutes, which the arms may take."""
+    found = entry.queries()["arm_counts"](spark, "/root/testdata/sf0.001")
+    assert " Join " not in found._jdf.queryExecution().optimizedPlan().toString()
+    rows = found.collect()
+    assert len(rows) == 48 and all(len({r.n_factors for r in rows if r.workload == w}) == 1 for w in {r.workload for r in rows})
+
+
 def test_recursion_beyond_the_limits_of_a_session(spark):
     """More rows and more steps than a session allows by default."""
     kept = {k: spark.conf.get(k) for k in ("spark.sql.cteRecursionLevelLimit", "spark.sql.cteRecursionRowLimit")}
