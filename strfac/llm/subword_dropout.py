@@ -19,6 +19,7 @@ the space mark itself) become bytes; repeated rows give a row each; other column
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -41,7 +42,9 @@ BLOCK = 131_072
 LONG = 48
 SPACE = "▁"
 _U = np.uint64
-_NONE = np.int64(2**62)
+_NONE = np.int32(2**31 - 1)
+#: The space mark counts as such; texts with the mark itself or a zero take the long way.
+_UNITS = re.compile(f"{SPACE}+[^{SPACE}\n]*|\n|[^{SPACE}\n]+").findall
 
 
 def _mix(x):
@@ -76,15 +79,18 @@ class Merger:
         plain = [i for i in range(self.size) if not (sp.is_byte(i) or sp.is_control(i) or sp.is_unknown(i) or sp.is_unused(i))]
         ids = {self.pieces[i]: i for i in plain}
         self.byte_ids = [sp.piece_to_id(f"<0x{b:02X}>") for b in range(256)]
-        self.byte_of = {i: b for b, i in enumerate(self.byte_ids)}
         order = {i: k for k, i in enumerate(sorted(plain, key=lambda i: (-sp.get_score(i), i)))}
         single = sorted((ord(p), i) for p, i in ids.items() if len(p) == 1)
         self.codes, self.code_ids = np.array([c for c, _ in single]), np.array([i for _, i in single])
         pairs = sorted((ids[p[:k]] * self.size + ids[p[k:]], order[i], i) for p, i in ids.items() for k in range(1, len(p)) if p[:k] in ids and p[k:] in ids)
-        self.pair_keys = np.array([x[0] for x in pairs] + [2**62])
-        self.pair_order = np.array([x[1] for x in pairs] + [_NONE])
-        self.pair_merged = np.array([x[2] for x in pairs] + [0])
-        self.texts = [p.replace(SPACE, " ") for p in self.pieces]
+        self.kind = np.int32 if self.size**2 < 2**31 - 2 else np.int64  # narrow keys are found faster
+        self.no_pair = np.iinfo(self.kind).max - 1
+        self.pair_keys = np.array([x[0] for x in pairs] + [self.no_pair + 1], self.kind)
+        self.pair_order = np.array([x[1] for x in pairs] + [_NONE], np.int32)
+        self.pair_merged = np.array([x[2] for x in pairs] + [0], self.kind)
+        self.raw = [p.replace(SPACE, " ").encode() for p in self.pieces]
+        for b, i in enumerate(self.byte_ids):
+            self.raw[i] = bytes([b])
         self.known: dict[int, dict[str, bytes]] = {}
         self._piece_merges()
         self.forget()
@@ -120,7 +126,7 @@ class Merger:
         n = len(self.pieces[a])
         return [*merges[a], *((x + n, y + n, z + n) for x, y, z in merges[b]), (0, n, len(self.pieces[piece]))]
 
-    finals: dict | None = None
+    finals: list | None = None
 
     def forget(self) -> None:
         """Empties the list of units and what is kept by it."""
@@ -151,7 +157,8 @@ class Merger:
         return _mix(np.repeat(text, sizes) + inner.astype(_U) * _U(0xD1B54A32D192ED03))
 
     def orders(self, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        key = np.where((left < 0) | (right < 0), np.int64(2**62) - 1, left * self.size + right)
+        left, right = left.astype(self.kind, copy=False), right.astype(self.kind, copy=False)
+        key = np.where((left | right) < 0, self.kind(self.no_pair), left * self.kind(self.size) + right)
         at = np.searchsorted(self.pair_keys, key)
         hit = self.pair_keys[at] == key
         return np.where(hit, self.pair_order[at], _NONE), self.pair_merged[at]
@@ -168,10 +175,10 @@ class Merger:
             order[some[_skips(keys[r], _places(start[r, a], start[r, a + 1], end), self.rate)]] = _NONE
         return order, merged
 
-    def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray, noted: dict | None = None, which: list[int] | None = None) -> list[bytes]:
-        """Merges units of equally many symbols: one merge a step in every row, and only the pairs beside it are looked up again. ``noted`` takes the pieces and starts of the units by their numbers ``which``."""
+    def same_length(self, units: list[str], ids: np.ndarray, keys: np.ndarray, noted: list | None = None, which: np.ndarray | None = None) -> list[bytes]:
+        """Merges units of equally many symbols: one merge a step in every row, and only the pairs beside it are looked up again. ``noted`` takes the units' numbers (from ``which``), pieces and starts, those with equally many pieces together."""
         n, length = ids.shape
-        start = np.broadcast_to(np.arange(length), ids.shape)
+        ids, start = ids.astype(self.kind), np.broadcast_to(np.arange(length, dtype=np.uint8), ids.shape)
         out: list[bytes] = [b""] * n
         rows = np.arange(n)
         row, left = np.repeat(rows, length - 1), np.tile(np.arange(length - 1), n)
@@ -183,22 +190,21 @@ class Merger:
             ended = np.flatnonzero(done)
             if len(ended):
                 if noted is not None:
-                    noted.update((which[r], (i, s)) for r, i, s in zip(rows[ended].tolist(), ids[ended], start[ended]))
+                    noted.append((which[rows[ended]], ids[ended], start[ended]))
                 packed, strange = ids[ended].astype("<i4").tobytes(), (ids[ended] < 0).any(1)
                 for k, (r, odd) in enumerate(zip(rows[ended].tolist(), strange.tolist())):
                     out[r] = self.with_bytes(units[r], ids[ended[k]], start[ended[k]]) if odd else packed[4 * width * k : 4 * width * (k + 1)]
             go = np.flatnonzero(~done)
             if not len(go):
                 break
-            best, m, line = best[go], len(go), np.arange(len(go))
-            ids, start, rows, keys, order, merged = ids[go], start[go], rows[go], keys[go], order[go], merged[go]
+            if len(go) < len(rows):
+                best, ids, start, rows, keys, order, merged = (x[go] for x in (best, ids, start, rows, keys, order, merged))
+            line, column = np.arange(len(go)), np.arange(width - 1)
             ids[line, best] = merged[line, best]
-            keep = np.ones((m, width), bool)
-            keep[line, best + 1] = False
-            ids, start = ids[keep].reshape(m, -1), start[keep].reshape(m, -1)
-            keep = np.ones((m, width - 1), bool)
-            keep[line, best] = False
-            order, merged = order[keep].reshape(m, -1), merged[keep].reshape(m, -1)
+            kept = column <= best[:, None]
+            ids, start = np.where(kept, ids[:, :-1], ids[:, 1:]), np.where(kept, start[:, :-1], start[:, 1:])
+            kept = column[:-1] < best[:, None]
+            order, merged = np.where(kept, order[:, :-1], order[:, 1:]), np.where(kept, merged[:, :-1], merged[:, 1:])
             row, left = np.concatenate([line[best > 0], line[best < width - 2]]), np.concatenate([best[best > 0] - 1, best[best < width - 2]])
             if len(row):
                 order[row, left], merged[row, left] = self.pair_orders(ids, start, keys, row, left, length)
@@ -255,10 +261,14 @@ class Merger:
     def merge(self, units: list[str], keys: np.ndarray) -> list[bytes]:
         """The ids of units, each with the skipped merges of its key."""
         out: list[bytes] = [b""] * len(units)
-        by_length: dict[int, list[int]] = {}
-        for k, u in enumerate(units):
-            by_length.setdefault(0 if u[0] == "\x00" else min(len(u), LONG + 1), []).append(k)
-        for length, group in by_length.items():
+        if not units:
+            return out
+        sizes = np.minimum(np.fromiter(map(len, units), np.int64, len(units)), LONG + 1)
+        if "\x00" in "".join(units):
+            sizes[[u[0] == "\x00" for u in units]] = 0
+        by_length, ends = np.argsort(sizes.astype(np.uint8), kind="stable"), np.cumsum(np.bincount(sizes, minlength=LONG + 2))
+        for length, (begin, end) in enumerate(zip([0, *ends.tolist()], ends.tolist())):
+            group = by_length[begin:end].tolist()
             if length == 0 or length > LONG:
                 for k in group:
                     out[k] = self.plain_bytes(units[k][1:], int(keys[k])) if length == 0 else self.with_bytes(units[k], *self.one_long(self.symbols(units[k]), int(keys[k])))
@@ -266,7 +276,7 @@ class Merger:
             for at in range(0, len(group), 8192):
                 part = group[at : at + 8192]
                 own = [units[k] for k in part]
-                for k, ids in zip(part, self.same_length(own, self.symbols_of(own, length), keys[part], self.finals, part)):
+                for k, ids in zip(part, self.same_length(own, self.symbols_of(own, length), keys[part], self.finals, np.array(part))):
                     out[k] = ids
         return out
 
@@ -283,12 +293,11 @@ class Merger:
             special = np.array([u[0] == "\x00" or len(u) > LONG for u in new])
             usual = np.flatnonzero(~special)
             packed = [b""] * len(new)
-            ids, starts, sizes = self.merge_plain([new[k] for k in usual.tolist()])
+            ids, flat, at, sizes = self.merge_plain([new[k] for k in usual.tolist()])
             for k, p in zip(usual.tolist(), ids):
                 packed[k] = p
             self.plain += packed
-            flat, whose = np.concatenate([np.empty(0, np.int64), *starts[0]]), np.repeat(usual, sizes)
-            at = np.concatenate([np.empty(0, np.int64), *starts[1]])
+            whose = np.repeat(usual, sizes)
             known = flat >= 0
             flat, whose, at = flat[known], whose[known], at[known]
             size = self.piece_size[flat]
@@ -303,16 +312,22 @@ class Merger:
             self.n_places += len(places)
         return np.fromiter(map(self.index.__getitem__, units), np.int64, len(units))
 
-    def merge_plain(self, units: list[str]) -> tuple[list[bytes], tuple[list[np.ndarray], list[np.ndarray]], np.ndarray]:
-        """Units without dropout: packed ids, and pieces (-1 for characters that become bytes) with their starts, and how many each unit has."""
+    def merge_plain(self, units: list[str]) -> tuple[list[bytes], np.ndarray, np.ndarray, np.ndarray]:
+        """Units without dropout: packed ids; pieces (-1 for characters that become bytes) with their starts, unit after unit; how many each unit has."""
         rate, self.rate = self.rate, 0.0
-        self.finals = finals = {}
+        self.finals = finals = []
         try:
             packed = self.merge(units, np.zeros(len(units), _U))
         finally:
             self.rate, self.finals = rate, None
-        ids, starts = ([finals[k][j] for k in range(len(units))] for j in (0, 1))
-        return packed, (ids, starts), np.fromiter(map(len, ids), np.int64, len(ids))
+        sizes = np.zeros(len(units), np.int64)
+        for which, found, _ in finals:
+            sizes[which] = found.shape[1]
+        begin, ids, starts = np.cumsum(sizes) - sizes, np.empty(int(sizes.sum()), np.int64), np.empty(int(sizes.sum()), np.int64)
+        for which, found, at in finals:
+            place = begin[which][:, None] + np.arange(found.shape[1])
+            ids[place], starts[place] = found, at
+        return packed, ids, starts, sizes
 
     def segment(self, units: list[str], keys: np.ndarray) -> list[bytes]:
         """The ids of occurrences: the plain segmentation where no merge of it is skipped; the others are merged now."""
@@ -342,6 +357,8 @@ class Merger:
         """Runs that no merge crosses; spaces show as marks at the front of the next run."""
         if not text:
             return []
+        if SPACE not in text and "\x00" not in text:
+            return _UNITS(SPACE + text.replace(" ", SPACE))
         out, marks = [], ""
         for part in text.split(" "):
             marks += SPACE
@@ -380,17 +397,16 @@ class Merger:
         head = np.array([self.byte_ids[b] for b in unit[:n].encode("utf-8")], "<i4").tobytes()
         return head if n == len(unit) else head + self.with_bytes(unit[n:], *self.one_long(self.symbols(unit[n:]), key))
 
+    def decoded(self, packed: bytes) -> bytes:
+        """The text's bytes behind the space that leads every text."""
+        return b"".join(map(self.raw.__getitem__, np.frombuffer(packed, "<i4").tolist()))
+
     def decode(self, packed: bytes) -> str:
-        ids = np.frombuffer(packed, "<i4")
-        if not len(ids):
-            return ""
-        raw = (ids >= self.byte_ids[0]) & (ids <= self.byte_ids[255])
-        if not raw.any():
-            text = "".join(map(self.texts.__getitem__, ids.tolist()))
-        else:
-            parts: list[bytes] = [bytes([self.byte_of[i]]) if r else self.texts[i].encode() for i, r in zip(ids.tolist(), raw.tolist())]
-            text = b"".join(parts).decode("utf-8", errors="replace")
-        return text[1:]
+        return self.decoded(packed).decode("utf-8", errors="replace")[1:]
+
+    def gives_back(self, packed: bytes, text: str) -> bool:
+        """Whether decoding gives the text, compared in bytes."""
+        return self.decoded(packed) == (" " + text).encode("utf-8") if text else not packed
 
 
 @lru_cache(4)
@@ -409,7 +425,7 @@ def encode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", file
             packed = m.encode(texts, keys)
             ids = [pa.array([np.frombuffer(p, "<i4") for p in packed], pa.list_(pa.int32()))] if with_ids else []
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), *ids, pa.array([len(p) // 4 for p in packed], pa.int64()), pa.array([zlib.crc32(p) for p in packed], pa.int64()), pa.array([m.decode(p) == (t or "") for p, t in zip(packed, texts)], pa.bool_())],
+                [batch.column(0), *ids, pa.array([len(p) // 4 for p in packed], pa.int64()), pa.array([zlib.crc32(p) for p in packed], pa.int64()), pa.array([m.gives_back(p, t or "") for p, t in zip(packed, texts)], pa.bool_())],
                 [id_col, *["ids"] * with_ids, "n_ids", "ids_crc32", "lossless"],
             )
 

@@ -329,6 +329,17 @@ def test_merge_dropout(docs):
     assert all(r.lossless for r in subword_dropout.encode(docs).collect())
 
 
+def test_merge_dropout_works_on_narrow_tables_and_bytes():
+    """Keys of pairs of pieces in 32 bits; units by one pattern; texts compared in bytes, wrong ids told apart."""
+    m = subword_dropout.merger()
+    assert m.pair_keys.dtype == np.int32
+    assert m.units("a  b\n\n c \nd ") == ["▁a", "▁▁b", "\n", "\n", "▁c", "▁", "\n", "d", "▁"]
+    assert m.units("▁a") != m.units(" a") and m.units("") == []
+    for text in ("", " ", "plain words twice, plain words", "▁ mark", "\x00\n\x00", "ünïcode \U0001f600 \n\n", "x" * 200, "a\tb\r\n"):
+        (packed,) = m.encode([text], [5])
+        assert m.decode(packed) == text and m.gives_back(packed, text) and not m.gives_back(packed, text + "x")
+
+
 def test_merge_dropout_is_drawn_for_each_occurrence():
     unit, n = "▁international", 2000
     m = subword_dropout.Merger(subword_dropout.MODEL, 0.1, 1)
