@@ -8,6 +8,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from strfac.llm import attention_lm, html_extract, lattice_dedup, license_scan, minhash_dedup, packing, pii, quality, secret_scan, shingles, subword_dropout
@@ -583,3 +584,35 @@ def test_all_training_texts_are_learnt_from(spark):
     for i in range(50):
         assert (one[i].n_known, one[i].base_score) == (other[i].n_known, other[i].base_score)
         assert one[i].n_known == (1 if attention_lm.held_out(i) else 4)
+
+
+def test_planned_steps():
+    """Classes predicted by groups: chances add up to one, batches planned together equal single ones."""
+    rng = np.random.default_rng(8)
+    classes = rng.integers(0, attention_lm.CLASSES, attention_lm.N_IDS).astype(np.uint8)
+    model, other = (attention_lm.Attention(classes, np.log(np.full((attention_lm.N_IDS, attention_lm.CLASSES), 1 / attention_lm.CLASSES))) for _ in range(2))
+    n, stride = attention_lm.CLASSES, attention_lm.STRIDE
+    seen = np.repeat(rng.integers(0, attention_lm.N_IDS, (1, attention_lm.WINDOW)), n, axis=0)
+    wanted = np.repeat(np.arange(n, dtype=np.uint8)[:, None], stride, axis=1)
+    assert np.allclose(np.exp(model.forward(seen, wanted)).sum(0), 1, atol=1e-4)
+    seen, wanted = rng.integers(0, attention_lm.N_IDS, (50, attention_lm.WINDOW)), rng.integers(0, n, (50, stride)).astype(np.uint8)
+    mask = rng.random((50, stride)) < 0.8
+    for k, plan in enumerate(model.plans(seen, wanted, 20)):
+        part = slice(20 * k, 20 * k + 20)
+        assert np.isclose(model.learn(plan, mask[part], 0.01), other.train(seen[part], wanted[part], mask[part], 0.01))
+    assert np.allclose(model.all, other.all)
+
+
+def test_words_of_slices():
+    """Words and ids of chunks cut out of batches are those of the texts; pairs are numbered in order."""
+    texts = ["x a\x1cb \x85x y  ", None, "", " \t\n\x0b\x0c\r", "Éİx. ǅ!! don't. 'S abc|| ..,, a.b. 12 Ünï,", "The the, THE", "q" * 300 + "!!"] * 3
+    batch = pa.record_batch([pa.array(range(len(texts)), pa.int64()), pa.array(texts, pa.string())], ["key", "text"])
+    (rows,) = attention_lm._chunks(iter([batch.slice(0, 4), batch.slice(4, 9), batch.slice(13)]))
+    coded = attention_lm.Coded(rows.column(1))
+    words = [(t or "").encode().lower().split() for t in texts]
+    assert [coded.distinct[k] for k in coded.words] == [w for x in words for w in [*x, b" "]] and coded.n_words.tolist() == [len(x) + 1 for x in words]
+    ids, sizes = attention_lm.spelled(coded.words, coded.n_words, coded.word_ids, coded.word_sizes)
+    whole = [np.frombuffer(b, "<u4").tolist() + [attention_lm.END_ID] for b in attention_lm.coder(attention_lm.VOCABULARY).texts([b" ".join(x).decode() for x in words])]
+    assert ids.tolist() == [i for x in whole for i in x] and sizes.tolist() == list(map(len, whole))
+    pairs = attention_lm.id_pairs(ids)
+    assert all(np.array_equal(a, b) for a, b in zip(attention_lm.numbered(pairs), np.unique(pairs, return_inverse=True)))
